@@ -121,12 +121,19 @@ _IS_BLANK = np.zeros(256, bool)
 _IS_BLANK[[9, 10, 11, 12, 13, 32]] = True
 
 
-def word_hashes(raw: np.ndarray, off: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """64-bit hashes of all words (A-Z lower-cased, cut at blanks) and where each row's words begin."""
+_IS_MARK = np.ones(256, bool)
+_IS_MARK[[*range(48, 58), *range(65, 91), *range(97, 123), *range(128, 256)]] = False
+
+
+def word_hashes(raw: np.ndarray, off: np.ndarray, marks: bool = False) -> tuple[np.ndarray, np.ndarray]:
+    """64-bit hashes of all words (A-Z lower-cased, cut at blanks) and where each row's words begin.
+
+    ``marks``: words are cut at all ASCII but letters and digits.
+    """
     n = len(raw)
     if not n:
         return np.zeros(0, np.uint64), np.zeros(len(off), np.int64)
-    inside = ~_IS_BLANK[raw]
+    inside = ~(_IS_MARK if marks else _IS_BLANK)[raw]
     edge = np.zeros(n + 1, bool)
     edge[off] = True
     first, last = inside.copy(), inside.copy()

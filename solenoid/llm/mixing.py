@@ -117,48 +117,90 @@ def route(supplies: dict[tuple, int], quotas: dict, repeats: int = REPEATS) -> d
     return out
 
 
-def _order(seed: int) -> Column:
-    return F.xxhash64(F.col("doc_id"), F.lit(seed))
+def _planned(docs: DataFrame, weights, sources: Column | None, repeats: int, seed: int, total: float) -> tuple[DataFrame, DataFrame, list[dict]]:
+    """Sizes of all rows (written once), the same rows with their pattern's plan, and the plan, a row for each pattern.
 
-
-def mix(docs: DataFrame, weights=None, sources: Column | None = None, repeats: int = REPEATS, seed: int = 17, total: float = 1.0) -> DataFrame:
-    """doc_id, size, source_size, target and taken for each row.
-
-    ``sources``: an array of a row's sources; ``source`` alone by default. ``weights``: from the ordered list of sources
-    to a list of weights, 1, 2, 3 in turn by default. ``total``: the mix's size as a part of all sizes. For a row of
-    several sources source_size and target are sums over them.
+    A plan: ``whole`` uses of every row, ``rest`` further words, of which ``before`` go to buckets below ``edge``.
     """
-    given = sources if sources is not None else F.array(F.col("source"))
-    sized = docs.select("doc_id", count_words(whole_text()).alias("size"), F.array_sort(F.array_distinct(given)).alias("pattern"), F.crc32(whole_text().cast("binary")).alias("crc"))
-    sized = durable(sized.withColumn("h", _order(seed)).withColumn("bucket", F.pmod("h", F.lit(BUCKETS)).cast("int")), "sized")
-    by_pattern = sized.groupBy("pattern").agg(F.sum("size").alias("size")).limit(MOST_PATTERNS + 1).collect()
+    spark = docs.sparkSession
+    sized = durable(docs.select(*_keys(sources, seed)), "sized")
+    by_pattern = sized.groupBy("key").agg(F.first("pattern").alias("pattern"), F.sum("size").alias("size")).limit(MOST_PATTERNS + 1).collect()
     if len(by_pattern) > MOST_PATTERNS:
         raise ValueError(f"more than {MOST_PATTERNS} membership patterns; merge sources first")
     supplies = {tuple(r.pattern): int(r.size) for r in by_pattern}
+    keys = {tuple(r.pattern): r.key for r in by_pattern}
     names = sorted({s for p in supplies for s in p}, key=lambda s: (s is None, [ord(c) for c in s or ""]))
     size_of = {s: sum(n for p, n in supplies.items() if s in p) for s in names}
     scale = sum(supplies.values()) / max(1, sum(size_of.values())) * total
     share = list(weights(names)) if weights else [1.0 + i % 3 for i in range(len(names))]
-    base = [scale * size_of[s] for s in names]
-    target = dict(zip(names, capped_targets(base, share, repeats / scale if scale else repeats), strict=True))
-    plan = route(supplies, {s: round(t) for s, t in target.items()}, repeats)
-    keyed = sorted(supplies, key=repr)
-    spent = {p: sum(plan[p].values()) for p in keyed}
-    rows = [(i, spent[p] // supplies[p] if supplies[p] else 0, spent[p] % supplies[p] if supplies[p] else 0, sum(size_of[s] for s in p), float(sum(target[s] for s in p))) for i, p in enumerate(keyed)]
-    spark = docs.sparkSession
-    table = spark.createDataFrame([(list(p), *r) for p, r in zip(keyed, rows, strict=True)], "pattern array<string>, p int, whole long, rest long, source_size long, target double") if rows else spark.createDataFrame([], "pattern array<string>, p int, whole long, rest long, source_size long, target double")
-    match = F.transform("pattern", lambda s: F.coalesce(F.concat(F.lit("s"), s), F.lit("n")))
-    placed = sized.withColumn("key", match).drop("pattern").join(F.broadcast(table.withColumn("key", match).drop("pattern")), "key").drop("key")
-    ahead = placed.groupBy("p", "rest", "bucket").agg(F.sum("size").alias("n")).withColumn("before", F.sum("n").over(Window.partitionBy("p").orderBy("bucket")) - F.col("n"))
-    edge = {r.p: (r.bucket, r.before) for r in ahead.filter("before <= rest AND rest < before + n").select("p", "bucket", "before").collect()}
-    at = F.broadcast(spark.createDataFrame([(i, *edge.get(i, (BUCKETS, 0))) for i in range(len(keyed))], "p int, edge int, before long"))
-    ready = placed.join(at, "p")
+    target = dict(zip(names, capped_targets([scale * size_of[s] for s in names], share, repeats / scale if scale else repeats), strict=True))
+    flow = route(supplies, {s: round(t) for s, t in target.items()}, repeats)
+    plan = []
+    for p in sorted(supplies, key=repr):
+        whole, rest = divmod(sum(flow[p].values()), supplies[p]) if supplies[p] else (0, 0)
+        plan.append({"key": keys[p], "whole": whole, "rest": rest, "source_size": sum(size_of[s] for s in p), "target": float(sum(target[s] for s in p))})
+    table = _small(spark, plan, "key string, whole long, rest long, source_size long, target double")
+    placed = sized.drop("pattern").join(table, "key")
+    ahead = placed.groupBy("key", "rest", "bucket").agg(F.sum("size").alias("n")).withColumn("before", F.sum("n").over(Window.partitionBy("key").orderBy("bucket")) - F.col("n"))
+    edge = {r.key: (r.bucket, r.before) for r in ahead.filter("before <= rest AND rest < before + n").select("key", "bucket", "before").collect()}
+    for p in plan:
+        p["edge"], p["before"] = edge.get(p["key"], (BUCKETS, 0))
+    return sized, placed.join(_small(spark, plan, "key string, edge int, before long"), "key"), plan
+
+
+def _keys(sources: Column | None, seed: int) -> list[Column]:
+    pattern = F.array_sort(F.array_distinct(sources if sources is not None else F.array(F.col("source"))))
+    crc = F.crc32(whole_text().cast("binary"))
+    order = F.xxhash64(F.col("doc_id"), F.lit(seed))
+    key = F.array_join(F.transform(pattern, lambda s: F.coalesce(F.concat(F.length(s), F.lit(":"), s), F.lit("-"))), ",")
+    return [F.col("doc_id"), count_words(whole_text()).alias("size"), pattern.alias("pattern"), key.alias("key"), crc.alias("crc"), order.alias("h"), F.pmod(order, F.lit(BUCKETS)).cast("int").alias("bucket")]
+
+
+def _small(spark: SparkSession, rows: list[dict], schema: str) -> DataFrame:
+    """A row for each pattern, hence of bounded size, to be broadcast."""
+    names = [x.split()[0] for x in schema.split(", ")]
+    return F.broadcast(spark.createDataFrame([tuple(r[n] for n in names) for r in rows], schema))
+
+
+def _ahead_inside() -> Column:
+    """Words of the rows before a row in the bucket where its pattern's spending ends."""
+    upto = F.sum("size").over(Window.partitionBy("key").orderBy("h", "doc_id", "crc", "size").rowsBetween(Window.unboundedPreceding, -1))
+    return F.col("rest") - F.col("before") - F.coalesce(upto, F.lit(0))
+
+
+def mix(docs: DataFrame, weights=None, sources: Column | None = None, repeats: int = REPEATS, seed: int = 17, total: float = 1.0) -> DataFrame:
+    """doc_id, size, source_size, target and taken for each row.
+
+    ``sources``: an array of a row's sources; ``source`` alone by default. ``weights``: from the ordered list of sources
+    to a list of weights, 1, 2, 3 in turn by default. ``total``: the mix's size as a part of all sizes. For a row of
+    several sources source_size and target are sums over them.
+    """
+    _, ready, _ = _planned(docs, weights, sources, repeats, seed, total)
     sure = ready.filter("bucket <> edge").withColumn("more", F.when(F.col("bucket") < F.col("edge"), F.col("size")).otherwise(F.lit(0)))
-    upto = F.sum("size").over(Window.partitionBy("p").orderBy("h", "doc_id", "crc", "size").rowsBetween(Window.unboundedPreceding, -1))
-    split = ready.filter("bucket = edge").withColumn("more", F.greatest(F.lit(0), F.least(F.col("size"), F.col("rest") - F.col("before") - F.coalesce(upto, F.lit(0)))))
+    split = ready.filter("bucket = edge").withColumn("more", F.greatest(F.lit(0), F.least(F.col("size"), _ahead_inside())))
     return sure.unionByName(split).select("doc_id", "size", "source_size", "target", (F.col("whole") * F.col("size") + F.col("more")).cast("long").alias("taken"))
 
 
+def mixed_rows(docs: DataFrame, weights=None, sources: Column | None = None, repeats: int = REPEATS, seed: int = 17, total: float = 1.0) -> DataFrame:
+    """The mix itself: rows of ``docs`` with their own columns, each as often as it is used; rows not used go.
+
+    A row whose last use is partial is used whole. Decisions reach the rows as one broadcast line for each pattern, so
+    texts are neither shuffled nor copied before they are repeated.
+    """
+    _, ready, plan = _planned(docs, weights, sources, repeats, seed, total)
+    last = ready.filter("bucket = edge").withColumn("need", _ahead_inside()).filter("need > 0")
+    cut = {r.key: r.cut for r in last.groupBy("key").agg(F.max(F.struct("h", "doc_id", "crc")).alias("cut")).collect()}
+    for p in plan:
+        c = cut.get(p["key"])
+        p |= {"some": c is not None, "ch": c and c.h, "ci": c and c.doc_id, "cc": c and c.crc}
+    table = _small(docs.sparkSession, plan, "key string, whole long, edge int, some boolean, ch long, ci long, cc long")
+    own = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("_row"), *_keys(sources, seed)).join(table, "key")
+    within = F.col("some") & (F.struct("h", F.col("doc_id").cast("long").alias("doc_id"), "crc") <= F.struct(F.col("ch").alias("h"), F.col("ci").alias("doc_id"), F.col("cc").alias("crc")))
+    more = F.when(F.col("size") == 0, F.lit(0)).when(F.col("bucket") < F.col("edge"), F.lit(1)).when((F.col("bucket") == F.col("edge")) & within, F.lit(1)).otherwise(F.lit(0))
+    uses = F.when(F.col("size") == 0, F.lit(0)).otherwise(F.col("whole") + more)
+    return own.withColumn("_uses", uses.cast("int")).filter("_uses > 0").select("_row", F.explode(F.array_repeat(F.lit(1), F.col("_uses")))).select("_row.*")
+
+
 def op5_source_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mix(documents(spark, sf_dir))
 
