@@ -43,9 +43,13 @@ def scratch_path(spark: SparkSession, name: str) -> str:
 
 
 def durable(df: DataFrame, name: str) -> DataFrame:
-    """``df`` written to the shared folder and read back: later plans start there, whatever executors are lost."""
+    """``df`` written to the shared folder and read back: later plans start there, whatever executors are lost.
+
+    What was shuffled to make it is of no more use; Spark frees such files when the driver's JVM collects its garbage.
+    """
     path = scratch_path(df.sparkSession, name)
     df.write.parquet(path)
+    df.sparkSession._jvm.System.gc()
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 

@@ -6,10 +6,10 @@ Which strings can repeat is found by anchors, and whether they do by suffix arra
    at ties), so equal windows hold equal anchors at equal places. A text has about one anchor in 150 bytes. An anchor
    travels as hashes: of the gram, and of its context, the bytes that any window around it can reach.
 2. A context that occurs twice is repeated as a whole: settled by counting, with map-side combine, however many copies.
-3. Contexts that share only their gram are fetched once each (one join with the texts that have such contexts) and
-   grouped by gram. A group's contexts are cut wherever two of them begin or cease to agree, cuts are named by content,
-   and a suffix array by linear grouping over the names (suffix_sort) gives each place's longest match in another
-   context; matches of ``LENGTH`` bytes or more are covered.
+3. Contexts that share only their gram are fetched once each (one join with the texts) and grouped by gram. Each becomes
+   the string of the places where it parts from others of its group, and a suffix array by linear grouping over these
+   strings (suffix_sort) gives each place's longest match in another context; matches of ``LENGTH`` bytes or more are
+   covered.
 4. Covered intervals join the texts and are cut out.
 
 Null text: no bytes. Texts shorter than ``LENGTH`` lose nothing. Equal rows are each other's repeats. A null id is an id
@@ -108,117 +108,139 @@ def _contexts(docs: DataFrame, wanted: DataFrame, gram: int) -> DataFrame:
     return docs.select(*_identity(docs), "text").join(by_text, ["d", "t"]).select("text", "want").mapInArrow(cut, "g long, c long, lo int, context binary")
 
 
-class _Group:
-    """Contexts that share a gram, cut where any two of them begin or cease to agree."""
-
-    def __init__(self, los: list[int], texts: list[bytes], gram: int) -> None:
-        right = [x[lo:] for lo, x in zip(los, texts, strict=True)]
-        left = [x[:lo][::-1] for lo, x in zip(los, texts, strict=True)]
-        self.los, self.texts = los, texts
-        ends = {0, *(len(x) for x in right)} | self._agreements(right)
-        starts = {-len(x) for x in left} | {-a for a in self._agreements(left)}
-        self.cuts = sorted(starts | {0} | {e for e in ends if e >= gram} | {gram})
-
-    @staticmethod
-    def _agreements(parts: list[bytes]) -> set[int]:
-        out, last = set(), None
-        for x in sorted(set(parts)):
-            if last is not None:
-                n = min(len(x), len(last))
-                a = np.frombuffer(x, np.uint8, n) != np.frombuffer(last, np.uint8, n)
-                out.add(int(a.argmax()) if a.any() else n)
-            last = x
-        return out
-
-    def strings(self, names: dict[tuple, int], serial: int) -> list[list[int]]:
-        """Each context as names of its pieces; a piece that a context lacks gets a name that no other has."""
-        spans, out = list(zip(self.cuts, self.cuts[1:], strict=False)), []
-        for lo, x in zip(self.los, self.texts, strict=True):
-            line = []
-            for k, (a, b) in enumerate(spans):
-                key = (serial, k, x[lo + a : lo + b]) if lo + a >= 0 and lo + b <= len(x) else (serial, k, len(names))
-                line.append(names.setdefault(key, len(names) + 2))
-            out.append(line)
-        return out
+def _agreement(x: bytes, y: bytes) -> int:
+    """Length of the common prefix, by halving."""
+    lo, hi = 0, min(len(x), len(y))
+    if x[:hi] == y[:hi]:
+        return hi
+    while hi - lo > 1:
+        mid = (lo + hi) // 2
+        if x[lo:mid] == y[lo:mid]:
+            lo = mid
+        else:
+            hi = mid
+    return lo
 
 
-def covered(groups: list[tuple[list[int], list[bytes]]], length: int = LENGTH, gram: int = GRAM) -> list[list[tuple[int, int] | None]]:
-    """For each context of each group the bytes around its gram's begin that matches of ``length`` cover, or None.
+def _branches(parts: list[bytes]) -> tuple[list[list[int]], list[int]]:
+    """For each part the branching points it passes in the trie of all parts (deepest last), and the points' depths.
 
-    One suffix array serves all groups of the call; names are distinct between groups.
+    A point stands for the bytes from the root to it, so two parts pass the same point if they agree so far.
     """
-    names: dict[tuple, int] = {}
-    line: list[int] = []
-    where: list[tuple[int, int, int]] = []
-    made = [_Group(los, texts, gram) for los, texts in groups]
-    out: list[list[tuple[int, int] | None]] = [[None] * len(g.los) for g in made]
-    for serial, g in enumerate(made):
-        for i, symbols in enumerate(g.strings(names, serial)):
-            where.append((len(line), serial, i))
-            line += [*symbols, 1]
-    order = suffix_array(line)
-    common = [*common_prefixes(line, order), 0]
-    longest = [0] * len(line)
+    order = sorted(range(len(parts)), key=parts.__getitem__)
+    depth, parent, stack, leaf = [0], [0], [0], [0] * len(parts)
     for r, i in enumerate(order):
-        longest[i] = max(common[r], common[r + 1])
-    for begin, serial, i in where:
-        cuts, lo, hi = made[serial].cuts, None, None
-        for k in range(len(cuts) - 1):
-            end = min(k + longest[begin + k], len(cuts) - 1)
-            if cuts[end] - cuts[k] >= length:
-                lo, hi = cuts[k] if lo is None else lo, cuts[end] if hi is None else max(hi, cuts[end])
-        if lo is not None:
-            out[serial][i] = (lo, hi)
-    return out
-
-
-def _match_groups(batches: Iterator[pa.RecordBatch], length: int, gram: int) -> Iterator[pa.RecordBatch]:
-    """Rows arrive sorted by gram; suffix arrays are built over runs of whole groups."""
-    ready: list[tuple[int, list[int], list[int], list[bytes]]] = []
-    size = 0
-
-    def solve() -> pa.RecordBatch:
-        g, c, a, b = [], [], [], []
-        for (key, ids, _, _), spans in zip(ready, covered([(los, texts) for _, _, los, texts in ready], length, gram), strict=True):
-            for one, span in zip(ids, spans, strict=True):
-                if span:
-                    g.append(key)
-                    c.append(one)
-                    a.append(span[0])
-                    b.append(span[1])
-        return pa.RecordBatch.from_arrays([pa.array(g, pa.int64()), pa.array(c, pa.int64()), pa.array(a, pa.int32()), pa.array(b, pa.int32())], names=["g", "c", "a", "b"])
+        same = _agreement(parts[order[r - 1]], parts[i]) if r else 0
+        last = None
+        while depth[stack[-1]] > same:
+            last = stack.pop()
+        if depth[stack[-1]] < same:
+            depth.append(same)
+            parent.append(stack[-1])
+            stack.append(len(depth) - 1)
+            if last is None:
+                leaf[order[r - 1]] = stack[-1]
+            else:
+                parent[last] = stack[-1]
+        leaf[i] = stack[-1]
+    paths = []
+    for k in leaf:
+        path = []
+        while k:
+            path.append(k)
+            k = parent[k]
+        paths.append(path[::-1])
+    return paths, depth
+
+
+class _Line:
+    """Groups of contexts as one string of symbols, for one suffix array.
+
+    A context reads: the branching points of its bytes before the gram from the farthest to the nearest, the gram, the
+    points after it from the nearest to the farthest, an end mark. Symbols are distinct between groups. A context whose
+    best agreements on both sides together fall short of ``length`` agrees with no other and is left out.
+    """
+
+    def __init__(self, length: int, gram: int) -> None:
+        self.length, self.gram = length, gram
+        self.symbols: list[int] = []
+        self.made: list[tuple] = []
+        self.used = 1
+
+    def add(self, key: int, ids: list[int], los: list[int], texts: list[bytes]) -> None:
+        left, dl = _branches([x[:lo][::-1] for lo, x in zip(los, texts, strict=True)])
+        right, dr = _branches([x[lo + self.gram :] for lo, x in zip(los, texts, strict=True)])
+        mark, a, b = self.used + 1, self.used + 1, self.used + 1 + len(dl)
+        for one, p, q in zip(ids, left, right, strict=True):
+            if (dl[p[-1]] if p else 0) + (dr[q[-1]] if q else 0) >= self.length - self.gram:
+                self.made.append((key, one, len(self.symbols), [dl[k] for k in reversed(p)] + [0], [0] + [dr[k] for k in q]))
+                self.symbols += [a + k for k in reversed(p)]
+                self.symbols.append(mark)
+                self.symbols += [b + k for k in q]
+                self.symbols.append(1)
+        self.used = b + len(dr)
+
+    def covered(self) -> list[tuple[int, int, int, int]]:
+        """(gram, context, begin, end): the bytes around the gram's begin that matches of ``length`` or more cover."""
+        order = suffix_array(self.symbols)
+        common = [*common_prefixes(self.symbols, order), 0]
+        longest = [0] * len(self.symbols)
+        for r, i in enumerate(order):
+            longest[i] = common[r] if common[r] > common[r + 1] else common[r + 1]
+        out = []
+        for key, one, begin, before, after in self.made:
+            lo = hi = -1
+            for k, l in enumerate(before):
+                passed = longest[begin + k] - (len(before) - k)  # points after the gram that the match reaches
+                if passed >= 0:
+                    r = after[min(passed, len(after) - 1)]
+                    if l + self.gram + r >= self.length:
+                        lo, hi = max(lo, l), max(hi, r)
+            if lo >= 0:
+                out.append((key, one, -lo, self.gram + hi))
+        return out
+
+
+def _match_groups(batches: Iterator[pa.RecordBatch], length: int, gram: int, most: int = 100_000) -> Iterator[pa.RecordBatch]:
+    """Rows arrive sorted by gram; a suffix array is built for runs of whole groups of about ``most`` symbols."""
+    line, key, ids, los, texts = _Line(length, gram), None, [], [], []
+
+    def solved() -> pa.RecordBatch:
+        rows = line.covered()
+        return pa.RecordBatch.from_arrays([pa.array([r[k] for r in rows], pa.int64() if k < 2 else pa.int32()) for k in range(4)], names=["g", "c", "a", "b"])
 
     for batch in batches:
         for g, c, lo, x in zip(*(batch.column(k).to_pylist() for k in ("g", "c", "lo", "context")), strict=True):
-            if not ready or ready[-1][0] != g:
-                if size > 4000:
-                    yield solve()
-                    ready, size = [], 0
-                ready.append((g, [], [], []))
-            _, ids, los, texts = ready[-1]
+            if g != key:
+                if ids:
+                    line.add(key, ids, los, texts)
+                key, ids, los, texts = g, [], [], []
+                if len(line.symbols) > most:
+                    yield solved()
+                    line = _Line(length, gram)
             if not ids or ids[-1] != c:
                 ids.append(c)
                 los.append(lo)
                 texts.append(x)
-                size += 1
-    if ready:
-        yield solve()
+    if ids:
+        line.add(key, ids, los, texts)
+    if line.symbols:
+        yield solved()
 
 
 def repeated_spans(docs: DataFrame, length: int = LENGTH, gram: int = GRAM) -> DataFrame:
     """(d, t, spans): for each text the covered intervals of bytes, not merged."""
-    found = durable(anchor_table(docs, length, gram), "anchors")
-    contexts = found.groupBy("g", "c").agg(F.count("*").alias("n"), F.min(F.struct("d", "t", "pos", "lo", "hi")).alias("one"))
-    contexts = durable(contexts, "contexts")
-    several = contexts.groupBy("g").agg(F.count("*").alias("m")).filter("m > 1").select("g")
-    unsettled = durable(contexts.join(several, "g").select("g", "c", "n", "one.*"), "unsettled")
+    every = durable(anchor_table(docs, length, gram), "anchors")
+    again = every.groupBy("g").agg(F.count("*").alias("n"), F.min("c").alias("c0"), F.max("c").alias("c1")).filter("n > 1").select("g", (F.col("c0") < F.col("c1")).alias("differ"))
+    found = durable(every.join(again, "g"), "shared-anchors")
+    contexts = durable(found.groupBy("g", "c").agg(F.count("*").alias("n"), F.min(F.struct("d", "t", "pos", "lo", "hi")).alias("one"), F.first("differ").alias("differ")), "contexts")
     parts = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    fetched = _contexts(docs, unsettled.drop("n"), gram).repartition(parts, "g").sortWithinPartitions("g", "c")
-    matched = fetched.mapInArrow(lambda b: _match_groups(b, length, gram), "g long, c long, a int, b int")
-    partial = matched.join(unsettled.filter("n = 1"), ["g", "c"]).select("d", "t", (F.col("pos") + F.col("a")).alias("s"), (F.col("pos") + F.col("b")).alias("e"))
+    fetched = _contexts(docs, contexts.filter("differ").select("g", "c", "one.*"), gram).repartition(parts, "g").sortWithinPartitions("g", "c")
+    matched = durable(fetched.mapInArrow(lambda b: _match_groups(b, length, gram), "g long, c long, a int, b int"), "matched")
+    partial = matched.join(contexts.filter("n = 1").select("g", "c", "one.*"), ["g", "c"]).select("d", "t", (F.col("pos") + F.col("a")).alias("s"), (F.col("pos") + F.col("b")).alias("e"))
     copies = contexts.filter((F.col("n") > 1) & (F.col("one.lo") + F.col("one.hi") >= length - gram)).select("g", "c")
     whole = found.join(copies, ["g", "c"]).select("d", "t", (F.col("pos") - F.col("lo")).alias("s"), (F.col("pos") + gram + F.col("hi")).alias("e"))
-    return partial.unionByName(whole).groupBy("d", "t").agg(F.collect_set(F.struct("s", "e")).alias("spans"))
+    return durable(partial.unionByName(whole).groupBy("d", "t").agg(F.collect_set(F.struct("s", "e")).alias("spans")), "spans")
 
 
 def without_repeats(docs: DataFrame, length: int = LENGTH, gram: int = GRAM) -> DataFrame:
