@@ -112,6 +112,8 @@ class Bank:
         runs, begin = shingles(words, at, self.least)
         first = np.searchsorted(self.seeds, runs)
         hit = np.flatnonzero(self.seeds[np.minimum(first, len(self.seeds) - 1)] == runs)
+        if not len(hit):
+            return
         row = np.searchsorted(begin, hit, "right") - 1
         pos = hit - begin[row]
         rows, ahead = np.unique(row, return_index=True)
