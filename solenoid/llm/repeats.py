@@ -2,14 +2,14 @@
 
 Which strings can repeat is found by anchors, and whether they do by suffix arrays:
 
-1. Winnowing: in every window of ``LENGTH`` bytes the ``GRAM``-byte string of the least hash is an anchor (all of them
-   at ties), so equal windows hold equal anchors at equal places. A text has about one anchor in 150 bytes. An anchor
-   travels as hashes: of the gram, and of its context, the bytes that any window around it can reach.
+1. Winnowing: of every window of ``LENGTH`` bytes the first ``GRAM``-byte string of the least hash is the anchor, so
+   equal windows have equal anchors at equal places. A text has about one anchor in 150 bytes. An anchor travels as
+   hashes: of the gram, and of its context, the union of the windows that it is the anchor of.
 2. A context that occurs twice is repeated as a whole: settled by counting, with map-side combine, however many copies.
 3. Contexts that share only their gram are fetched once each (one join with the texts) and grouped by gram. Each becomes
-   the string of the places where it parts from others of its group, and a suffix array by linear grouping over these
-   strings (suffix_sort) gives each place's longest match in another context; matches of ``LENGTH`` bytes or more are
-   covered.
+   the string of the places where it parts from others of its group, and the suffix array of these strings, by linear
+   grouping (suffix_sort), puts each place's longest match in another context next to it; matches of ``LENGTH`` bytes
+   or more are covered.
 4. Covered intervals join the texts and are cut out.
 
 Null text: no bytes. Texts shorter than ``LENGTH`` lose nothing. Equal rows are each other's repeats. A null id is an id
@@ -27,7 +27,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from solenoid.llm.common import documents, durable, mixed, pieces, powers, text_bytes
-from solenoid.llm.suffix_sort import common_prefixes, suffix_array
+from solenoid.llm.suffix_sort import suffix_array
 
 LENGTH, GRAM = 400, 100
 
@@ -45,7 +45,10 @@ def _sliding(x: np.ndarray, width: int, ufunc, pad: int) -> np.ndarray:
 
 
 def anchors(raw: np.ndarray, off: np.ndarray, length: int = LENGTH, gram: int = GRAM) -> tuple[np.ndarray, ...]:
-    """(row, position, gram hash, context hash, bytes before, bytes after) of the anchors of each row."""
+    """(row, position, gram hash, context hash, bytes before, bytes after) of the anchors of each row.
+
+    A context is the union of the windows whose anchor it is: a window's anchor is its first gram of the least hash.
+    """
     n, reach = len(raw), length - gram
     none = (np.zeros(0, np.int64),) * 6
     if n < length or np.diff(off).max() < length:
@@ -54,20 +57,16 @@ def anchors(raw: np.ndarray, off: np.ndarray, length: int = LENGTH, gram: int =
     total = np.zeros(n + 1, np.uint64)
     np.cumsum((raw.astype(np.uint64) + np.uint64(1)) * up[:n], out=total[1:])
     hashes = mixed((total[gram:] - total[:-gram]) * down[: n - gram + 1])
-    order = np.full(n, 0xFFFFFFFF, np.uint32)
-    order[: n - gram + 1] = (hashes >> np.uint64(33)).astype(np.uint32) + np.uint32(1)
-    least = _sliding(order, reach + 1, np.minimum, 0xFFFFFFFF)
-    inside = np.zeros(n + 1, np.int8)  # 1 where a window that begins here ends in its own text
-    room = np.maximum(np.diff(off) - length + 1, 0)
-    np.add.at(inside, off[:-1], (room > 0).astype(np.int8))
-    np.add.at(inside, off[:-1] + room, -(room > 0).astype(np.int8))
-    least = np.where(np.cumsum(inside[:n], dtype=np.int8) > 0, least, np.uint32(0))
-    best = _sliding(least[::-1], reach + 1, np.maximum, 0)[::-1]
-    at = np.flatnonzero((best == order) & (order != 0xFFFFFFFF))
-    row = np.searchsorted(off, at, "right") - 1
-    lo = np.minimum(at - off[row], reach)
-    hi = np.minimum(off[row + 1] - at - gram, reach)
-    context = mixed(((total[at + gram + hi] - total[at - lo]) * down[at - lo]) ^ mixed((lo * 4096 + hi).astype(np.uint64)))
+    starts = np.maximum(np.diff(off) - length + 1, 0)  # windows of each row
+    begin = np.repeat(off[:-1] - (np.cumsum(starts) - starts), starts) + np.arange(starts.sum())
+    order = np.full(n, 0xFFFFFFFFFFFFFFFF, np.uint64)  # hash, then place: the first of the least wins
+    order[: n - gram + 1] = (hashes & np.uint64(0xFFFFFFFF00000000)) | np.arange(n - gram + 1, dtype=np.uint64)
+    least = (_sliding(order, reach + 1, np.minimum, 0xFFFFFFFFFFFFFFFF)[begin] & np.uint64(0xFFFFFFFF)).astype(np.int64)
+    row = np.repeat(np.arange(len(starts)), starts)
+    new = np.flatnonzero(np.concatenate([[True], (least[1:] != least[:-1]) | (row[1:] != row[:-1])]))
+    at, row, first, last = least[new], row[new], begin[new], begin[np.append(new[1:], len(begin)) - 1]
+    lo, hi = at - first, last + length - gram - at
+    context = mixed(((total[last + length] - total[first]) * down[first]) ^ mixed((lo * 4096 + hi).astype(np.uint64)))
     return row, at - off[row], hashes[at].view(np.int64), context.view(np.int64), lo, hi
 
 
@@ -122,85 +121,121 @@ def _agreement(x: bytes, y: bytes) -> int:
     return lo
 
 
-def _branches(parts: list[bytes]) -> tuple[list[list[int]], list[int]]:
-    """For each part the branching points it passes in the trie of all parts (deepest last), and the points' depths.
-
-    A point stands for the bytes from the root to it, so two parts pass the same point if they agree so far.
-    """
-    order = sorted(range(len(parts)), key=parts.__getitem__)
-    depth, parent, stack, leaf = [0], [0], [0], [0] * len(parts)
-    for r, i in enumerate(order):
-        same = _agreement(parts[order[r - 1]], parts[i]) if r else 0
-        last = None
-        while depth[stack[-1]] > same:
-            last = stack.pop()
-        if depth[stack[-1]] < same:
-            depth.append(same)
-            parent.append(stack[-1])
-            stack.append(len(depth) - 1)
-            if last is None:
-                leaf[order[r - 1]] = stack[-1]
-            else:
-                parent[last] = stack[-1]
-        leaf[i] = stack[-1]
-    paths = []
-    for k in leaf:
-        path = []
-        while k:
-            path.append(k)
-            k = parent[k]
-        paths.append(path[::-1])
-    return paths, depth
+class _Trie:
+    """Branching points of a set of strings; a point stands for the bytes from the root to it, so two strings pass the
+    same point if they agree so far. ``order``: the strings sorted; ``same``: how far each agrees with the one before."""
+
+    def __init__(self, parts: list[bytes]) -> None:
+        self.order = sorted(range(len(parts)), key=parts.__getitem__)
+        self.depth, self.parent, self.leaf, self.same = [0], [0], [0] * len(parts), [-1]
+        depth, parent, leaf, stack, before = self.depth, self.parent, self.leaf, [0], -1
+        for i in self.order:
+            if before >= 0:
+                same = _agreement(parts[before], parts[i])
+                self.same.append(same)
+                last = None
+                while depth[stack[-1]] > same:
+                    last = stack.pop()
+                if depth[stack[-1]] < same:
+                    depth.append(same)
+                    parent.append(stack[-1])
+                    stack.append(len(depth) - 1)
+                    if last is None:
+                        leaf[before] = stack[-1]
+                    else:
+                        parent[last] = stack[-1]
+                leaf[i] = stack[-1]
+            before = i
 
 
 class _Line:
     """Groups of contexts as one string of symbols, for one suffix array.
 
-    A context reads: the branching points of its bytes before the gram from the farthest to the nearest, the gram, the
-    points after it from the nearest to the farthest, an end mark. Symbols are distinct between groups. A context whose
-    best agreements on both sides together fall short of ``length`` agrees with no other and is left out.
+    On one side of the gram a context reads as the branching points of its bytes from the farthest to the gram's own
+    mark; then a symbol for its rank among the group's contexts by the bytes of the other side. Suffixes that begin with
+    the same point thus stand together, ordered by the other side, and a suffix's longest match is a neighbour: it
+    agrees up to the point on the one side, and on the other as far as the ranks between them do. The side with fewer
+    branching points is spelt. Symbols are distinct between groups. A context whose best agreements on both sides
+    together fall short of ``length`` agrees with no other and is left out.
     """
 
     def __init__(self, length: int, gram: int) -> None:
         self.length, self.gram = length, gram
         self.symbols: list[int] = []
-        self.made: list[tuple] = []
+        self.spelt: list[int] = []  # bytes from the gram to the point where a suffix begins; -1: not a begin
+        self.owner: list[int] = []
+        self.made: list[tuple[int, int, bool]] = []
+        self.rank: list[int] = []
+        self.same: list[int] = []
         self.used = 1
 
     def add(self, key: int, ids: list[int], los: list[int], texts: list[bytes]) -> None:
-        left, dl = _branches([x[:lo][::-1] for lo, x in zip(los, texts, strict=True)])
-        right, dr = _branches([x[lo + self.gram :] for lo, x in zip(los, texts, strict=True)])
-        mark, a, b = self.used + 1, self.used + 1, self.used + 1 + len(dl)
-        for one, p, q in zip(ids, left, right, strict=True):
-            if (dl[p[-1]] if p else 0) + (dr[q[-1]] if q else 0) >= self.length - self.gram:
-                self.made.append((key, one, len(self.symbols), [dl[k] for k in reversed(p)] + [0], [0] + [dr[k] for k in q]))
-                self.symbols += [a + k for k in reversed(p)]
-                self.symbols.append(mark)
-                self.symbols += [b + k for k in q]
-                self.symbols.append(1)
-        self.used = b + len(dr)
+        left = _Trie([x[:lo][::-1] for lo, x in zip(los, texts, strict=True)])
+        right = _Trie([x[lo + self.gram :] for lo, x in zip(los, texts, strict=True)])
+        backwards = len(left.depth) <= len(right.depth)
+        one, two = (left, right) if backwards else (right, left)
+        points, base, place = self.used + 1, self.used + 1 + len(one.depth), [0] * len(ids)
+        for r, i in enumerate(two.order):
+            place[i] = r
+        ahead, need = len(self.same), self.length - self.gram
+        self.same += two.same
+        for i, name in enumerate(ids):
+            k = one.leaf[i]
+            if one.depth[k] + two.depth[two.leaf[i]] < need:
+                continue
+            count = 0
+            while True:
+                self.symbols.append(points + k)
+                self.spelt.append(one.depth[k])
+                count += 1
+                if not k:
+                    break
+                k = one.parent[k]
+            self.symbols.append(base + place[i])
+            self.spelt.append(-1)
+            self.owner += [len(self.made)] * (count + 1)
+            self.made.append((key, name, backwards))
+            self.rank.append(ahead + place[i])
+        self.used = base + len(ids)
 
     def covered(self) -> list[tuple[int, int, int, int]]:
         """(gram, context, begin, end): the bytes around the gram's begin that matches of ``length`` or more cover."""
-        order = suffix_array(self.symbols)
-        common = [*common_prefixes(self.symbols, order), 0]
-        longest = [0] * len(self.symbols)
-        for r, i in enumerate(order):
-            longest[i] = common[r] if common[r] > common[r + 1] else common[r + 1]
+        order = np.array(suffix_array(self.symbols), np.int64)
+        symbols, spelt, owner, rank = (np.array(x, np.int64) for x in (self.symbols, self.spelt, self.owner, self.rank))
+        a, b = order[:-1], order[1:]
+        pair = (symbols[a] == symbols[b]) & (spelt[a] >= 0)
+        a, b = a[pair], b[pair]
+        x, y = rank[owner[a]], rank[owner[b]]
+        agree = _least_between(np.array(self.same, np.int64), np.minimum(x, y) + 1, np.maximum(x, y))
+        reach = np.full(len(symbols), -1, np.int64)
+        np.maximum.at(reach, a, agree)
+        np.maximum.at(reach, b, agree)
+        good = np.flatnonzero((spelt >= 0) & (reach >= 0) & (spelt + reach >= self.length - self.gram))
+        near, far = np.full(len(self.made), -1), np.full(len(self.made), -1)
+        np.maximum.at(near, owner[good], spelt[good])
+        np.maximum.at(far, owner[good], reach[good])
         out = []
-        for key, one, begin, before, after in self.made:
-            lo = hi = -1
-            for k, l in enumerate(before):
-                passed = longest[begin + k] - (len(before) - k)  # points after the gram that the match reaches
-                if passed >= 0:
-                    r = after[min(passed, len(after) - 1)]
-                    if l + self.gram + r >= self.length:
-                        lo, hi = max(lo, l), max(hi, r)
-            if lo >= 0:
-                out.append((key, one, -lo, self.gram + hi))
+        for k in np.flatnonzero(near >= 0).tolist():
+            key, name, backwards = self.made[k]
+            before, after = (near[k], far[k]) if backwards else (far[k], near[k])
+            out.append((key, name, -int(before), self.gram + int(after)))
         return out
 
 
+def _least_between(x: np.ndarray, first: np.ndarray, last: np.ndarray) -> np.ndarray:
+    """min(x[first : last + 1]) for many ranges, from minima over powers of two."""
+    out, size = np.zeros(len(first), np.int64), last - first + 1
+    level, table = 0, x
+    while len(first):
+        mine = (size >> level) == 1
+        out[mine] = np.minimum(table[first[mine]], table[last[mine] - (1 << level) + 1])
+        if not (size >> (level + 1)).any():
+            break
+        table = np.minimum(table[: -(1 << level)], table[1 << level :])
+        level += 1
+    return out
+
+
 def _match_groups(batches: Iterator[pa.RecordBatch], length: int, gram: int, most: int = 100_000) -> Iterator[pa.RecordBatch]:
     """Rows arrive sorted by gram; a suffix array is built for runs of whole groups of about ``most`` symbols."""
     line, key, ids, los, texts = _Line(length, gram), None, [], [], []

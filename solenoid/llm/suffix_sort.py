@@ -10,28 +10,30 @@ next smaller suffix it is take the next free places of their groups. No renaming
 
 from __future__ import annotations
 
+from array import array
 
-def lyndon_groups(s: list[int]) -> tuple[list[int], list[int]]:
+#: Longer strings keep their integers packed: 8 bytes each instead of 40, a little slower.
+PACKED = 400_000
+
+
+def lyndon_groups(s: list[int]) -> tuple:
     """For each position the first rank of its final group, and its previous smaller suffix (-1: none).
 
     ``s`` ends with a symbol smaller than all others.
     """
     n = len(s)
     order = sorted(range(n), key=s.__getitem__)
-    rank, head, size = [0] * n, [0] * n, [0] * n
+    order, rank, head, size, before = _ints(n, order), _ints(n, [0]) * n, _ints(n, [0]) * n, _ints(n, [0]) * n, _ints(n, [-1]) * n
     begin = 0
     for r, i in enumerate(order):
         if s[i] != s[order[begin]]:
             begin = r
         rank[i], head[i] = r, begin
         size[begin] += 1
-    before = [-1] * n
     top = n - 1
     while top > 0:
         low = head[order[top]]
-        members = order[low : top + 1]
-        if len(members) > 1:
-            members.sort()
+        members = sorted(order[low : top + 1])
         copies: dict[int, int] = {}
         for i in members:
             p = i - 1
@@ -69,18 +71,22 @@ def suffix_array(symbols: list[int]) -> list[int]:
     s = [*symbols, 0]
     head, before = lyndon_groups(s)
     n = len(s)
-    free, placed = list(range(n)), [False] * n
-    out = [0] * n
-    out[0], placed[n - 1] = n - 1, True
+    free, placed = _ints(n, range(n)), bytearray(n)
+    out = _ints(n, [0]) * n
+    out[0], placed[n - 1] = n - 1, 1
     for r in range(n):
         i = out[r] - 1
         while i >= 0 and not placed[i]:
             g = head[i]
             out[free[g]] = i
             free[g] += 1
-            placed[i] = True
+            placed[i] = 1
             i = before[i]
-    return out[1:]
+    return out[1:].tolist() if isinstance(out, array) else out[1:]
+
+
+def _ints(n: int, values):
+    return array("q", values) if n > PACKED else list(values)
 
 
 def common_prefixes(symbols: list[int], suffixes: list[int]) -> list[int]:
