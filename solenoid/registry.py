@@ -7,7 +7,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-MODULES: tuple[str, ...] = ("methods", "experiments", "relational")
+MODULES: tuple[str, ...] = ("methods", "experiments", "relational", "streams")
 
 
 def _modules() -> list:

@@ -17,9 +17,10 @@ def load_field(spark: SparkSession, path: str) -> DataFrame:
     return spark.read.parquet(path).select(F.col("comp").cast("int").alias("comp"), "i", "j", "k", "val")
 
 
-def save_blocks(blocks: DataFrame, table: str, buckets: int) -> None:
+def save_blocks(blocks: DataFrame, table: str, buckets: int, path: str | None = None) -> None:
     """A bucketed table: later joins by block need no exchange, and each generation is a restart point."""
-    blocks.repartition(buckets, "block_id").write.mode("overwrite").bucketBy(buckets, "block_id").sortBy("block_id").saveAsTable(table)
+    writer = blocks.repartition(buckets, "block_id").write.mode("overwrite").bucketBy(buckets, "block_id").sortBy("block_id")
+    (writer.option("path", path) if path else writer).saveAsTable(table)
 
 
 def write_trace(trace: DataFrame, path: str, fmt: str = "json") -> None:
