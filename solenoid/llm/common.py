@@ -1,13 +1,11 @@
 """Shared helpers of the training-data operators: scratch tables and vectorised text kernels.
 
-Scratch tables go to the folder that the cluster names in ``spark.checkpoint.dir``; only where it is unset (tests on
-one machine) a folder is made here. They are Parquet files, so a lost executor costs a re-read and nothing else.
+Scratch tables go to the folder that the cluster names in ``spark.checkpoint.dir`` (see ``sources.scratch``). They are
+Parquet files, so a lost executor costs a re-read and nothing else.
 """
 
 from __future__ import annotations
 
-import tempfile
-import uuid
 from collections.abc import Iterator
 
 import numpy as np
@@ -15,6 +13,8 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from solenoid.sources.scratch import scratch_path
+
 BLANK = r"[\x20\x09-\x0D]"
 BLANK_CHARS = " \t\n\x0b\x0c\r"
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
@@ -26,22 +26,6 @@ def documents(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/documents.parquet")
 
 
-def scratch_dir(spark: SparkSession) -> str:
-    folder = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
-    if not folder:
-        folder = "file://" + tempfile.mkdtemp(prefix="solenoid-")
-        spark.sparkContext.setCheckpointDir(folder)
-    return folder
-
-
-def scratch_path(spark: SparkSession, name: str) -> str:
-    """A new path in the shared folder, deleted when the driver ends."""
-    path = f"{scratch_dir(spark).rstrip('/')}/solenoid-{name}-{uuid.uuid4().hex}"
-    jpath = spark._jvm.org.apache.hadoop.fs.Path(path)
-    jpath.getFileSystem(spark._jsparkSession.sessionState().newHadoopConf()).deleteOnExit(jpath)
-    return path
-
-
 def durable(df: DataFrame, name: str) -> DataFrame:
     """``df`` written to the shared folder and read back: later plans start there, whatever executors are lost.
 

@@ -51,12 +51,14 @@ class SlotMap:
     def rebalance(self, sizes: dict[int, int]) -> SlotMap:
         """Moves a slot, or swaps two, between the fullest and the emptiest shard while that lessens the gap of the two.
 
-        Every edit lessens the sum of squares of the loads, so this ends; the largest slot that fits goes first.
+        Every edit lessens the sum of squares of the loads, so this ends; the largest slot that fits goes first. A shard
+        that nothing can lighten (one slot outweighs its part) is set aside, and the others go on.
         """
         shards, load = list(self.shards), self.loads(sizes)
         members = [sorted((sizes.get(s, 0), s) for s in range(SLOTS) if shards[s] == k) for k in range(self.n_shards)]
+        open_ = set(range(self.n_shards))
         for _ in range(4 * SLOTS):
-            top, low = max(range(self.n_shards), key=lambda k: (load[k], -k)), min(range(self.n_shards), key=lambda k: (load[k], k))
+            top, low = max(open_, key=lambda k: (load[k], -k)), min(open_, key=lambda k: (load[k], k))
             gap = load[top] - load[low]
             if gap <= 1:
                 break
@@ -71,7 +73,8 @@ class SlotMap:
                             swap = (min(2 * (z - y), 2 * (gap - z + y)), z - y, s, other)
                             best = max(best or swap, swap, key=lambda x: x[:3])
             if not best or best[0] <= 0:
-                break
+                open_.remove(top)
+                continue
             _, moved, s, other = best
             for slot, a, b in ((s, top, low), *([(other, low, top)] if other is not None else [])):
                 members[a].remove((sizes.get(slot, 0), slot))

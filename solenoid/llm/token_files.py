@@ -25,7 +25,8 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from solenoid.llm.common import documents, durable, mixed, pieces, powers, scratch_path
+from solenoid.llm.common import documents, durable, mixed, pieces, powers
+from solenoid.sources.scratch import scratch_path
 
 LENGTH, ROWS, END_ID = 2048, 64, 2
 MOST_CACHED = 600_000

@@ -1,0 +1,516 @@
+"""Every operator against brute force on awkward rows, and on an empty table."""
+
+import hashlib
+import random
+import re
+import zlib
+from collections import Counter, defaultdict
+
+import numpy as np
+import pandas as pd
+import pytest
+from edge import COLUMNS, edge_rows, empty, prose, table
+
+from solenoid.llm import decontamination, languages, licenses, line_dedup, mixing, near_duplicates, quality, repeats, sharding, token_files
+from solenoid.llm.common import LOWER, UPPER
+from solenoid.llm.suffix_sort import common_prefixes, suffix_array
+from solenoid.sources.scratch import scratch_path
+
+ROWS = edge_rows()
+ASCII_LOWER = str.maketrans(UPPER, LOWER)
+
+
+@pytest.fixture(scope="module")
+def docs(spark):
+    return table(spark, ROWS)
+
+
+def bag(rows):
+    return Counter(map(tuple, rows))
+
+
+# ---- near duplicates
+
+
+def _sets(texts, size=5):
+    out = []
+    for x in texts:
+        w = [y for y in re.split(r"[\x20\x09-\x0D]+", (x or "").translate(ASCII_LOWER)) if y]
+        out.append(frozenset(tuple(w[i : i + size]) for i in range(max(1, len(w) - size + 1))) if w else frozenset())
+    return out
+
+
+def _classes(rows):
+    sets = _sets([r[1] for r in rows])
+    ids = [-(1 << 63) if r[0] is None else r[0] for r in rows]
+    root, links = list(range(len(rows))), [0] * len(rows)
+    order = sorted(range(len(rows)), key=lambda i: ids[i])
+    place = {i: k for k, i in enumerate(order)}
+
+    def find(i):
+        while root[i] != i:
+            i = root[i]
+        return i
+
+    for i in range(len(rows)):
+        for j in range(i):
+            if sets[i] and sets[j] and len(sets[i] & sets[j]) >= 0.8 * len(sets[i] | sets[j]):
+                links[i] += 1
+                links[j] += 1
+                a, b = find(i), find(j)
+                if a != b:
+                    a, b = sorted((a, b), key=place.get)
+                    root[b] = a
+    return [(r[0], ids[find(i)], links[i]) for i, r in enumerate(rows)]
+
+
+def test_near_duplicates(docs):
+    got = near_duplicates.similarity_join(docs).select("doc_id", "class_id", "n_links").collect()
+    assert bag(got) == bag(_classes(ROWS))
+
+
+def test_near_duplicates_in_blocks(spark, monkeypatch):
+    """A group of near copies larger than a block is compared in pairs of blocks, to the same result."""
+    rng, base = random.Random(5), prose(11, 150).split(" ")
+    rows = []
+    for i in range(60):
+        w = list(base)
+        for _ in range(rng.randint(0, 5)):
+            w[rng.randrange(len(w))] = f"edit{rng.randrange(10**6)}"
+        rows.append((i, " ".join(w), None, None, None))
+    rows += [(100 + i, prose(1000 + i, 60), None, None, None) for i in range(20)]
+    monkeypatch.setattr(near_duplicates, "BLOCK", 16)
+    got = near_duplicates.similarity_join(table(spark, rows)).select("doc_id", "class_id", "n_links").collect()
+    assert bag(got) == bag(_classes(rows))
+
+
+def test_one_of_each_class_stays(docs):
+    kept = near_duplicates.keep_one(docs)
+    assert kept.columns == docs.columns
+    got = kept.select("doc_id").toPandas().doc_id
+    assert sorted(got.dropna().astype(int)) == [1, 2, 3, 4, 5, 6, 7, 11, 11, 12, 13, 14, 15, 16, 17, 18] and got.isna().sum() == 1
+
+
+def test_bands_meet_the_recall():
+    bands, rows = near_duplicates.choose_bands(0.8, 0.999)
+    assert 1 - (1 - 0.8**rows) ** bands >= 0.999 and bands * rows <= near_duplicates.MOST_HASHES
+
+
+# ---- languages
+
+
+def test_languages_and_held_out(docs, spark):
+    langs, model = languages.fit(docs)
+    assert langs == ["de", "en", "es", "fr", "xx"] or set(langs) <= {"de", "en", "es", "fr", "xx"}
+    got = languages.predict(docs, langs, model).toPandas()
+    assert len(got) == len(ROWS) and got.score.between(0, 1).all()
+    by_id = got.set_index("doc_id")
+    for i in (1, 2, 3):
+        assert by_id.loc[i].lang_pred == "und" and by_id.loc[i].score == 0
+    for r in got.itertuples():
+        if not pd.isna(r.doc_id):
+            assert r.held_out == (zlib.crc32(str(int(r.doc_id)).encode()) % 5 == 0)
+
+
+def test_held_out_accuracy(spark, sf_dir):
+    got = languages.op2_language_mixture(spark, sf_dir).toPandas()
+    truth = pd.read_parquet(f"{sf_dir}/documents.parquet").merge(got, on="doc_id")
+    held = truth[truth.held_out & truth.lang.notna()]
+    assert (held.lang == held.lang_pred).mean() > 0.97
+
+
+def test_mixture_finds_both_languages():
+    """Documents made of two languages get both, in their proportions; those of one language get one."""
+    rng = np.random.default_rng(0)
+    letters = {"p": list(b"abcdef "), "q": list(b"uvwxyz ")}
+    draw = lambda k, n: bytes(rng.choice(letters[k], n).tolist())
+    model = []
+    for k in "pq":
+        raw = draw(k, 20_000)
+        _, bucket, n = languages.trigrams(np.frombuffer(raw, np.uint8), np.array([0, len(raw)]))
+        counts = np.full(languages.BUCKETS, 0.5)
+        counts[bucket] += n
+        model.append(counts / counts.sum())
+    texts = [draw("p", 900), draw("q", 900), draw("p", 600) + draw("q", 300)]
+    off = np.cumsum([0, *map(len, texts)])
+    share, _ = languages.MixtureModel(np.array(model, np.float32)).infer(np.frombuffer(b"".join(texts), np.uint8), off)
+    assert share[0].tolist() == [1, 0] and share[1].tolist() == [0, 1]
+    assert abs(share[2, 0] - 2 / 3) < 0.05
+
+
+# ---- token files
+
+
+def test_token_files_round_trip(docs, spark):
+    path = token_files.default_tokenizer()
+    index = token_files.write_tokens(docs, path, scratch_path(spark, "tokens"), length=64, parts=3)
+    got = sorted(tuple(r) for r in token_files.read_digests(index).select("start", "n_tokens", "ids_crc32").collect())
+    plain = token_files.CachedEncoder(path)
+    ordered = sorted(ROWS, key=lambda r: (r[0] is not None, r[0]))
+    ids = [np.append(np.frombuffer(x, np.uint16), 2) for x in plain.whole([r[1] or "" for r in ordered])]
+    assert Counter((n, c) for _, n, c in got) == Counter((len(x), zlib.crc32(x.astype("<u4").tobytes())) for x in ids)
+    starts = [s for s, _, _ in got]
+    assert starts[0] == 0 and all(b - a == n for (a, n, _), b in zip(got, starts[1:], strict=False))
+    assert sum(map(len, ids)) == got[-1][0] + got[-1][1]
+
+
+def test_rows_and_masks_of_a_file(docs, spark):
+    index = token_files.write_tokens(docs, token_files.default_tokenizer(), scratch_path(spark, "tokens"), length=64, parts=1)
+    last = index.orderBy("first_id").collect()[-1]
+    total = last.first_id + last.n_tokens
+    f = token_files.SequenceFile(last.file)
+    rows = -(-total // 64)
+    ids, mask = f.row(rows - 1)
+    assert mask.sum() == total - 64 * (rows - 1) and len(ids) == 64
+    assert not ids.flags.owndata and f.row(0)[1].all()
+    assert np.array_equal(f.ids(0, 200), np.concatenate([f.row(k)[0] for k in range(4)])[:200])
+
+
+def test_cuts_equal_the_library():
+    encoder, rng = token_files.CachedEncoder(token_files.default_tokenizer()), random.Random(4)
+    alphabet = list(" \n\t'’sstremdlvABéß19.,!-\"  \xa0²😀日")
+    texts = ["".join(rng.choice(alphabet[: 28 if k % 2 else 30]) for _ in range(rng.randint(0, 40))) for k in range(4000)]
+    assert [x for i in range(0, 4000, 500) for x in encoder.encode(texts[i : i + 500])] == encoder.whole(texts)
+
+
+# ---- line dedup
+
+
+def _dedup(rows):
+    key = lambda x: x.strip(" \t\n\x0b\x0c\r").translate(ASCII_LOWER)
+    ids = [-(1 << 63) if r[0] is None else r[0] for r in rows]
+    holders = defaultdict(set)
+    for i, r in zip(ids, rows, strict=True):
+        for x in (r[1] or "").split("\n"):
+            if len(key(x)) >= 10:
+                holders[key(x)].add(i)
+    out = []
+    for i, r in zip(ids, rows, strict=True):
+        lines = (r[1] or "").split("\n")
+        kept = [x for x in lines if not (len(holders.get(key(x), ())) > 1 and min(holders[key(x)]) < i)]
+        out.append((r[0], len(lines), len(lines) - len(kept), "\n".join(kept)))
+    return out
+
+
+def test_line_dedup(docs):
+    got = line_dedup.kept_text(docs).select("doc_id", "n_lines", "n_dropped", "kept").collect()
+    assert bag(got) == bag(_dedup(ROWS))
+
+
+def test_line_dedup_with_a_hot_line(spark, monkeypatch):
+    rows = [(i, "A line that all of them share\n" + prose(50 + i, 8), None, None, None) for i in range(70)]
+    monkeypatch.setattr(line_dedup, "HEAVY", 10)
+    assert bag(line_dedup.kept_text(table(spark, rows)).select("doc_id", "n_lines", "n_dropped", "kept").collect()) == bag(_dedup(rows))
+
+
+def test_keep_bitmaps_are_sparse(docs):
+    rows = line_dedup.keep_bitmaps(docs).collect()
+    assert len(rows) == len(ROWS)
+    assert all((r.bits is None) == (r.n_dropped == 0) for r in rows)
+
+
+# ---- mixing
+
+
+def test_mix_meets_targets_and_reruns_agree(docs):
+    a, b = (mixing.mix(docs).toPandas() for _ in range(2))
+    size = lambda x: len(re.findall(r"[^\x20\x09-\x0D]+", x or ""))
+    by = defaultdict(int)
+    for r in ROWS:
+        by[r[3]] += size(r[1])
+    order = sorted(by, key=lambda s: (s is None, s or ""))
+    target = dict(zip(order, mixing.capped_targets([by[s] for s in order], [1 + k % 3 for k in range(len(order))]), strict=True))
+    assert sum(target.values()) == pytest.approx(min(sum(by.values()), 3 * sum(by.values())))
+    assert all(target[s] <= 3 * by[s] + 1e-6 for s in order)
+    assert Counter(zip(a["size"], a.source_size, strict=True)) == Counter((size(r[1]), by[r[3]]) for r in ROWS)
+    assert (a.taken <= 3 * a["size"]).all()
+    for (source_size, t), own in a.groupby(["source_size", "target"]):
+        assert abs(own.taken.sum() - t) <= 1
+    cols = ["doc_id", "size", "taken"]
+    assert bag(a[cols].fillna(-1).values) == bag(b[cols].fillna(-1).values)
+
+
+def test_capped_targets_by_hand():
+    assert mixing.capped_targets([10, 100, 1000], [1, 2, 3]) == [30.0, 300.0, 780.0]
+    assert mixing.capped_targets([0, 5], [1, 1]) == [0.0, 5.0]
+    assert mixing.capped_targets([], []) == []
+
+
+def test_flow_prefers_first_uses():
+    """Documents in both sources fill what one source lacks before anything is repeated."""
+    plan = mixing.route({("a",): 10, ("a", "b"): 10}, {"a": 10, "b": 10})
+    assert plan[("a",)] == {"a": 10} and plan[("a", "b")] == {"a": 0, "b": 10}
+    plan = mixing.route({("a",): 10, ("a", "b"): 10}, {"a": 15, "b": 15})
+    assert sum(plan[("a",)].values()) + sum(plan[("a", "b")].values()) == 30 and plan[("a", "b")]["b"] == 15
+    assert max(sum(plan[("a",)].values()) - 10, 0) + max(sum(plan[("a", "b")].values()) - 10, 0) == 10
+    assert mixing.route({("a",): 10}, {"a": 100}) == {("a",): {"a": 30}}
+
+
+def test_overlapping_sources(spark):
+    from pyspark.sql import functions as F
+
+    rows = [(i, prose(i, 20), "en", "s1" if i % 3 else "s2", 0) for i in range(60)]
+    docs = table(spark, rows, False)
+    both = F.when(F.col("doc_id") % 2 == 0, F.array(F.col("source"), F.lit("all"))).otherwise(F.array(F.col("source")))
+    got = mixing.mix(docs, sources=both).toPandas()
+    assert len(got) == 60 and (got.taken <= 3 * got["size"]).all() and abs(got.taken.sum() - got["size"].sum()) <= 3
+
+
+def test_mixed_rows_repeat_as_planned(spark):
+    rows = [(i, prose(i, 5 + i % 17), "en", f"s{i % 4}", i) for i in range(80)]
+    docs = table(spark, rows)
+    plan = mixing.mix(docs).toPandas().set_index("doc_id")
+    got = mixing.mixed_rows(docs)
+    assert got.columns == docs.columns
+    times = got.groupBy("doc_id").count().toPandas().set_index("doc_id")["count"]
+    want = -(-plan.taken // plan["size"])
+    assert times.to_dict() == want[want > 0].to_dict()
+
+
+# ---- sharding
+
+
+def test_shards_are_near_equal_and_gapless(docs, spark):
+    rows = ROWS + [(100 + i, prose(i, 20 + i % 50), None, None, None) for i in range(800)]
+    got, final = sharding.shard(table(spark, rows))
+    df = got.toPandas()
+    assert len(df) == len(rows) and set(df.shard) <= set(range(8))
+    assert Counter(zip(df["size"], df.text_crc32, strict=True)) == Counter((len((r[1] or "").encode()) + 1, zlib.crc32((r[1] or "").encode())) for r in rows)
+    for _, own in df.groupby("shard"):
+        assert sorted(own.slot) == list(range(len(own)))
+    loads = df.groupby("shard")["size"].sum()
+    large = df["size"].max()  # one long text outweighs a shard's part
+    rest = loads.drop(loads.idxmax())
+    assert loads.max() <= max(large, loads.sum() / 8) * 1.01 and rest.max() - rest.min() <= 0.02 * rest.mean()
+    assert final.version == 2 and df.grown_shard.isna().all()
+
+
+def test_maps_are_edited_not_rebuilt(spark):
+    rng = random.Random(1)
+    sizes = {s: rng.randint(1, 1000) for s in range(sharding.SLOTS)}
+    first = sharding.SlotMap.dealt(8)
+    second = first.rebalance(sizes)
+    assert second.rebalance(sizes) == second and second.version == 2
+    assert sum(a != b for a, b in zip(first.shards, second.shards, strict=True)) < sharding.SLOTS // 20
+    assert max(second.loads(sizes)) - min(second.loads(sizes)) <= 2
+    grown = second.grow(sizes)
+    assert grown.n_shards == 9 and all(b in (a, 8) for a, b in zip(second.shards, grown.shards, strict=True))
+    assert max(grown.loads(sizes)) < 1.1 * sum(sizes.values()) / 9
+    path = scratch_path(spark, "maps")
+    for m in (first, second, grown):
+        m.save(spark, path)
+    assert sharding.SlotMap.load(spark, path) == grown and sharding.SlotMap.load(spark, path, 2) == second
+
+
+# ---- repeats
+
+
+def _brute_repeats(texts, length):
+    seen = defaultdict(list)
+    for i, x in enumerate(texts):
+        for s in range(len(x) - length + 1):
+            seen[x[s : s + length]].append((i, s))
+    gone = [np.zeros(len(x), bool) for x in texts]
+    for places in seen.values():
+        if len(places) > 1:
+            for i, s in places:
+                gone[i][s : s + length] = True
+    out = []
+    for x, g in zip(texts, gone, strict=True):
+        keep = bytes(np.frombuffer(x, np.uint8)[~g])
+        runs = int((np.diff(np.concatenate([[0], g.astype(int)])) == 1).sum())
+        out.append((len(x), int(g.sum()), runs, hashlib.sha256(keep).hexdigest()))
+    return out
+
+
+def test_repeats(docs):
+    got = repeats.without_repeats(docs).select("n_bytes", "n_removed", "n_spans", "kept_sha256").collect()
+    assert bag(got) == bag(_brute_repeats([(r[1] or "").encode() for r in ROWS], 400))
+
+
+@pytest.mark.parametrize("seed", range(6))
+def test_repeats_on_small_alphabets(spark, seed):
+    """Short windows over few letters, with pasted and edited passages: every way in which matches can overlap."""
+    rng = random.Random(seed)
+    passages = ["".join(rng.choice("abc") for _ in range(rng.randint(10, 60))) for _ in range(4)]
+    texts = []
+    for _ in range(40):
+        x = []
+        for _ in range(rng.randint(0, 5)):
+            p = list(rng.choice(passages)) if rng.random() < 0.6 else [rng.choice("ab")] * rng.randint(1, 30)
+            if p and rng.random() < 0.5:
+                p[rng.randrange(len(p))] = rng.choice("abcd")
+            x += p[rng.randint(0, 3) :]
+        texts.append("".join(x))
+    docs = table(spark, [(i, x, None, None, None) for i, x in enumerate(texts)])
+    got = repeats.without_repeats(docs, length=20, gram=6).select("n_bytes", "n_removed", "n_spans", "kept_sha256").collect()
+    assert bag(got) == bag(_brute_repeats([x.encode() for x in texts], 20))
+
+
+def test_suffix_arrays():
+    rng = random.Random(2)
+    for _ in range(3000):
+        s = [rng.randint(1, rng.choice([1, 2, 3, 5])) for _ in range(rng.randint(0, 24))] * rng.randint(1, 3)
+        got = suffix_array(s)
+        assert got == sorted(range(len(s)), key=lambda i: s[i:])
+        for r, n in enumerate(common_prefixes(s, got)):
+            if r:
+                a, b = s[got[r] :], s[got[r - 1] :]
+                assert a[:n] == b[:n] and (n == min(len(a), len(b)) or a[n] != b[n])
+
+
+def test_long_suffix_arrays_are_packed(monkeypatch):
+    from solenoid.llm import suffix_sort
+
+    monkeypatch.setattr(suffix_sort, "PACKED", 10)
+    s = [1 + (i * i) % 7 for i in range(500)]
+    assert suffix_array(s) == sorted(range(500), key=lambda i: s[i:])
+
+
+# ---- licenses
+
+
+def test_license_base_places(docs):
+    got = licenses.scan(docs).collect()
+    assert len(got) == len(ROWS)
+    want = []
+    for r in ROWS:
+        w = [x for x in re.split(r"[\x00-\x2F\x3A-\x60\x7B-\x7F]+", (r[1] or "").translate(ASCII_LOWER)) if x]
+        places = [(i, label) for phrase, label in licenses.BASE for i in range(len(w)) if w[i : i + len(phrase.split())] == phrase.split()]
+        want.append((r[0], len(w), tuple(sorted(places))))
+    assert bag([(r.doc_id, r.n_words, tuple(sorted((h.start, h.label) for h in r.hits if h.base))) for r in got]) == bag(want)
+
+
+@pytest.mark.parametrize(
+    ("text", "labels"),
+    [
+        ("Licensed under the Apache License, Version 2.0", {"apache", "apache-2.0"}),
+        ("This is licensed under CC BY-NC-SA 4.0 International", {"cc-by-nc-sa-4.0"}),
+        ("SPDX-License-Identifier: BSD-3-Clause", {"bsd-3-clause"}),
+        ("the GNU Lesser General Public License version 2.1 or later", {"gpl", "lgpl-2.1"}),
+        ("Permission is hereby granted, free of charge, to any person obtaining a copy", {"mit"}),
+        ("Copyright (c) 2020 someone. All rights reserved.", {"copyright", "all-rights-reserved"}),
+        ("mit license mit license", {"mit"}),
+        ("the permit licensee", set()),
+        ("MPL 2.0 license", {"mpl-2.0"}),
+    ],
+)
+def test_license_labels(spark, text, labels):
+    (row,) = licenses.scan(table(spark, [(1, text, None, None, None)])).collect()
+    assert {h.label for h in row.hits} == labels
+
+
+def test_hundreds_of_rules():
+    rules = licenses.signatures()
+    assert len(rules) > 250 and len({(r.label, r.pattern) for r in rules}) > 250
+    for r in rules:
+        re.compile(r.pattern)
+
+
+# ---- decontamination
+
+
+def _cover(item, text, least=5):
+    """Longest common runs, marked greedily one at a time."""
+    item, text, total = list(item), list(text), 0
+    while True:
+        best = (0, 0, 0)
+        for i in range(len(item)):
+            for t in range(len(text)):
+                n = 0
+                while i + n < len(item) and t + n < len(text) and item[i + n] is not None and item[i + n] == text[t + n]:
+                    n += 1
+                best = max(best, (n, -i, -t))
+        n, i, t = best[0], -best[1], -best[2]
+        if n < least:
+            return total
+        total += n
+        item[i : i + n] = [None] * n
+        text[t : t + n] = [object()] * n
+
+
+def test_tiles_equal_exhaustive_tiling():
+    rng = random.Random(3)
+    for _ in range(150):
+        item = [rng.randint(0, 40) for _ in range(rng.randint(5, 40))]
+        text = [rng.randint(0, 40) for _ in range(rng.randint(0, 20))]
+        for _ in range(rng.randint(0, 3)):
+            a = rng.randint(0, len(item))
+            text += item[a : a + rng.randint(3, 15)] + [rng.randint(0, 40) for _ in range(rng.randint(0, 4))]
+        got = decontamination.tiles(item, text)
+        assert all(item[i : i + n] == text[t : t + n] and n >= 5 for i, t, n in got)
+        assert sum(n for _, _, n in got) == _cover(item, text)
+
+
+def test_contamination(spark, docs):
+    items = [prose(900 + i, 30) for i in range(4)]
+    parts = items[0].split(" ")
+    reordered = " ".join(parts[15:] + ["between"] + parts[:15])
+    rows = [*ROWS, (200, prose(1, 50) + " " + items[1].upper() + " " + prose(2, 50), None, None, None), (201, reordered, None, None, None), (202, " ".join(items[2].split(" ")[:9]), None, None, None), (203, items[3] + ".", None, None, None), (203, items[3] + ".", None, None, None)]
+    benchmark = spark.createDataFrame([*enumerate(items), (9, None), (10, ""), (11, "one two"), (12, items[1])], "item_id long, text string").withColumn("doc_id", __import__("pyspark").sql.functions.lit(1))
+    got = decontamination.contaminated(table(spark, rows), benchmark).collect()
+    assert bag([(r.doc_id, r.item_id) for r in got]) == bag([(200, 1), (200, 12), (201, 0), (203, 3), (203, 3)])
+    assert {r.doc_id for r in got if r.reordered} == {201}
+    kept = decontamination.keep_clean(table(spark, rows), benchmark)
+    assert kept.count() == len(ROWS) + 1 and kept.columns == docs.columns
+
+
+def test_benchmark_in_blocks(spark):
+    items = [(i, prose(300 + i, 20)) for i in range(12)]
+    benchmark = spark.createDataFrame(items, "item_id long, text string")
+    docs = table(spark, [(i, prose(5, 10) + " " + x, None, None, None) for i, x in items])
+    blocks = decontamination.banks(benchmark, block_seeds=300)
+    assert len(blocks) > 1 and sum(len(b.ids) for b in blocks) == 12
+    assert decontamination.contaminated(docs, benchmark).count() == 12
+
+
+# ---- quality
+
+
+def _measures(text):
+    text = text or ""
+    words = [w for w in re.split(r"[\x20\x09-\x0D]+", text) if w]
+    runs = defaultdict(list)
+    for i in range(len(words) - 7):
+        runs[tuple(words[i : i + 8])].append(i)
+    inside = {i + j for v in runs.values() if len(v) > 1 for i in v for j in range(8)}
+    lines = [x for x in text.split("\n") if re.search(r"[^\x20\x09-\x0D]", x)]
+    failed = len(words) < 20 or 100 * len(inside) > 30 * len(words)
+    return len(words), sum(map(len, words)), sum(c in "#*$%&|<>" for c in text), len(lines) - len(set(lines)), len(inside), failed
+
+
+def test_quality_measures(docs):
+    got = quality.judged(docs).select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed").collect()
+    assert bag(got) == bag([(r[0], *_measures(r[1])) for r in ROWS])
+
+
+def test_quality_keeps_rows_whole(docs):
+    kept = quality.keep_good(docs)
+    assert kept.columns == docs.columns
+    good = quality.judged(docs).filter("kept").select("doc_id")
+    assert bag(kept.select("doc_id").collect()) == bag(good.collect())
+
+
+def test_quality_is_one_projection(docs):
+    plan = quality.judged(docs)._jdf.queryExecution().executedPlan().toString()
+    assert "Exchange" not in plan and "Python" not in plan and "Arrow" not in plan
+
+
+# ---- empty tables
+
+
+def test_empty_tables(spark):
+    none = empty(spark)
+    assert near_duplicates.similarity_join(none).count() == 0 and near_duplicates.keep_one(none).columns == none.columns
+    assert languages.predict(none, *languages.fit(none)).count() == 0
+    index = token_files.write_tokens(none, token_files.default_tokenizer(), scratch_path(spark, "tokens"))
+    assert token_files.read_digests(index).count() == 0
+    assert line_dedup.kept_text(none).count() == 0
+    assert mixing.mix(none).count() == 0 and mixing.mixed_rows(none).columns == none.columns
+    assert sharding.shard(none)[0].count() == 0
+    assert repeats.without_repeats(none).count() == 0
+    assert licenses.scan(none).count() == 0
+    bench = spark.createDataFrame([], "item_id long, text string")
+    assert decontamination.contaminated(none, bench).count() == 0 and decontamination.keep_clean(table(spark, ROWS), bench).count() == len(ROWS)
+    assert quality.judged(none).count() == 0 and quality.keep_good(none).columns == none.columns
+    assert none.columns[:5] == COLUMNS
