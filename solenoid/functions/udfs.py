@@ -8,19 +8,20 @@ import numpy as np
 import pandas as pd
 from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(T.DoubleType())
 def pd_array_dot(x: pd.Series, y: pd.Series) -> pd.Series:
     return pd.Series([float(np.dot(np.asarray(a, float), np.asarray(b, float))) for a, b in zip(x, y, strict=True)])
 
 
-@F.pandas_udf("array<double>")
+@F.pandas_udf(T.ArrayType(T.DoubleType()))
 def pd_array_axpy(a: pd.Series, x: pd.Series, y: pd.Series) -> pd.Series:
     return pd.Series([(s * np.asarray(p, float) + np.asarray(q, float)) for s, p, q in zip(a, x, y, strict=True)])
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(T.DoubleType())
 def neumaier_sum(x: pd.Series) -> float:
     """A sum that carries the rounding it loses; nulls don't count."""
     total = lost = 0.0
@@ -31,7 +32,14 @@ def neumaier_sum(x: pd.Series) -> float:
     return total + lost
 
 
-@F.udtf(returnType="i int, j int, k int")
+_INT = T.IntegerType()
+
+
+def _row(**fields: T.DataType) -> T.StructType:
+    return T.StructType([T.StructField(n, t) for n, t in fields.items()])
+
+
+@F.udtf(returnType=_row(i=_INT, j=_INT, k=_INT))
 class LatticePoints:
     """All points of an nx by ny by nz lattice."""
 
@@ -42,7 +50,7 @@ class LatticePoints:
                     yield i, j, k
 
 
-@F.udtf(returnType="dst int, src int, di int, dj int, dk int, w double, axis int, at int")
+@F.udtf(returnType=_row(dst=_INT, src=_INT, di=_INT, dj=_INT, dk=_INT, w=T.DoubleType(), axis=_INT, at=_INT))
 class StencilOffsets:
     """Terms of a named stencil on an n-cube: curl, curl_adjoint, divergence, gradient, velocity_laplacian,
     solenoidal_laplacian."""
