@@ -6,6 +6,7 @@ Parquet files, so a lost executor costs a re-read and nothing else.
 
 from __future__ import annotations
 
+import re
 from collections.abc import Iterator
 
 import numpy as np
@@ -19,13 +20,25 @@ BLANK = r"[\x20\x09-\x0D]"
 BLANK_CHARS = " \t\n\x0b\x0c\r"
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 #: Bytes of text that the numpy kernels take at once; they hold about 60 bytes for each.
-CHUNK_BYTES = 2 << 20
+CHUNK_BYTES = 1 << 20
+#: Bytes of an Arrow batch that Spark hands to Python: rows differ in size by orders of magnitude.
+BATCH_BYTES = 4 << 20
 
 
 def documents(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/documents.parquet")
 
 
+def bounded_batches(df: DataFrame) -> DataFrame:
+    """``df``, for a Python stage: Arrow batches of its session are held to ``BATCH_BYTES`` (a setting of the session that
+    may change while it runs; it bounds memory and changes no result)."""
+    conf, key = df.sparkSession.conf, "spark.sql.execution.arrow.maxBytesPerBatch"
+    now = re.match(r"\d+", conf.get(key))
+    if not now or not 0 < int(now[0]) <= BATCH_BYTES or conf.get(key)[-1] not in "b0123456789":
+        conf.set(key, str(BATCH_BYTES))
+    return df
+
+
 def durable(df: DataFrame, name: str) -> DataFrame:
     """``df`` written to the shared folder and read back: later plans start there, whatever executors are lost.
 

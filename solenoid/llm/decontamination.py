@@ -21,7 +21,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from solenoid.llm.common import documents, pieces, shingles, text_bytes, word_hashes
+from solenoid.llm.common import bounded_batches, documents, pieces, shingles, text_bytes, word_hashes
 
 LEAST_TILE, COVERAGE, BLOCK_SEEDS = 5, 0.6, 2_000_000
 _BASE, _MOD = 1_000_003, (1 << 61) - 1
@@ -169,7 +169,7 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, least: int = LEAST_TILE,
                 ids = piece.column("doc_id")
                 yield pa.RecordBatch.from_arrays([ids.take(pa.array([r[0] for r in rows], pa.int64())), pa.array([bank.ids[r[1]] for r in rows], pa.int64()), pa.array([r[2] for r in rows], pa.float64()), pa.array([r[3] for r in rows], pa.int32()), pa.array([r[4] for r in rows], pa.bool_())], names=["doc_id", "item_id", "coverage", "n_tiles", "reordered"])
 
-        one = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(find, "doc_id long, item_id long, coverage double, n_tiles int, reordered boolean")
+        one = bounded_batches(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")).mapInArrow(find, "doc_id long, item_id long, coverage double, n_tiles int, reordered boolean")
         out = one if out is None else out.unionByName(one)
     return out
 
@@ -184,7 +184,7 @@ def keep_clean(docs: DataFrame, benchmark: DataFrame, least: int = LEAST_TILE, c
                 mask[[r[0] for r in bank.scan(piece.column("text"), coverage)]] = False
                 yield piece.filter(pa.array(mask))
 
-        docs = docs.mapInArrow(keep, docs.schema)
+        docs = bounded_batches(docs).mapInArrow(keep, docs.schema)
     return docs
 
 

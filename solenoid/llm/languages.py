@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from solenoid.llm.common import documents, pieces, text_bytes
+from solenoid.llm.common import bounded_batches, documents, pieces, text_bytes
 
 BUCKETS = 1 << 16
 PER_LANG, FOLDS, STEPS, PENALTY = 600, 5, 12, 6.0
@@ -76,7 +76,7 @@ def fit(docs: DataFrame, per_lang: int = PER_LANG) -> tuple[list[str], np.ndarra
             at = np.flatnonzero(v)
             yield pa.RecordBatch.from_arrays([pa.array([k] * len(at)), pa.array(at.astype(np.int32)), pa.array(v[at].astype(np.int64))], names=["lang", "bucket", "n"])
 
-    counts = sample.mapInArrow(count, "lang string, bucket int, n long").groupBy("lang", "bucket").agg(F.sum("n").alias("n")).toArrow()
+    counts = bounded_batches(sample).mapInArrow(count, "lang string, bucket int, n long").groupBy("lang", "bucket").agg(F.sum("n").alias("n")).toArrow()
     model = np.full((len(langs), BUCKETS), 0.5)
     place = np.searchsorted(langs, counts.column("lang").to_pylist()) if counts.num_rows else np.zeros(0, int)
     model[place, counts.column("bucket").to_numpy()] += counts.column("n").to_numpy()
@@ -150,7 +150,7 @@ def predict(docs: DataFrame, langs: list[str], model: np.ndarray) -> DataFrame:
             parts = [[{"lang": langs[k], "part": round(float(s[k]), 4)} for k in np.flatnonzero(s > 0.005)] if ok else [] for s, ok in zip(share, known, strict=True)]
             yield pa.RecordBatch.from_arrays([piece.column("doc_id"), piece.column("held_out"), pa.array(pred, pa.string()), pa.array(score, pa.float64()), pa.array(parts, pa.list_(pa.struct([("lang", pa.string()), ("part", pa.float64())])))], names=["doc_id", "held_out", "lang_pred", "score", "languages"])
 
-    return rows.mapInArrow(infer, "doc_id long, held_out boolean, lang_pred string, score double, languages array<struct<lang:string,part:double>>")
+    return bounded_batches(rows).mapInArrow(infer, "doc_id long, held_out boolean, lang_pred string, score double, languages array<struct<lang:string,part:double>>")
 
 
 def op2_language_mixture(spark: SparkSession, sf_dir: str) -> DataFrame:

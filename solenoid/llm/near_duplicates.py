@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from solenoid.llm.common import documents, durable, mixed, pieces, shingles, text_bytes, word_hashes
+from solenoid.llm.common import bounded_batches, documents, durable, mixed, pieces, shingles, text_bytes, word_hashes
 from solenoid.llm.components import components
 
 WORDS, LEAST, RECALL, MOST_HASHES = 5, 0.8, 0.999, 144
@@ -78,7 +78,7 @@ def signatures(docs: DataFrame, bands: int, rows: int, words: int = WORDS) -> Da
             flat = pa.ListArray.from_arrays(pa.array(np.arange(n + 1) * bands, pa.int32()), pa.array(values.ravel()))
             yield pa.RecordBatch.from_arrays([*(piece.column(c) for c in ("doc_id", "d", "t")), pa.array(keys[:, 0]), pa.array(keys[:, 1]), pa.array(size.astype(np.int64)), flat], names=["doc_id", "d", "t", "f1", "f2", "runs", "bands"])
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), *_identity(), "text").mapInArrow(sign, "doc_id long, d long, t long, f1 long, f2 long, runs long, bands array<long>")
+    return bounded_batches(docs.select(F.col("doc_id").cast("long").alias("doc_id"), *_identity(), "text")).mapInArrow(sign, "doc_id long, d long, t long, f1 long, f2 long, runs long, bands array<long>")
 
 
 def linked(sets: list[np.ndarray], left: np.ndarray, right: np.ndarray, least: float) -> tuple[np.ndarray, np.ndarray]:

@@ -25,7 +25,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from solenoid.llm.common import documents, durable, mixed, pieces, powers
+from solenoid.llm.common import bounded_batches, documents, durable, mixed, pieces, powers
 from solenoid.sources.scratch import scratch_path
 
 LENGTH, ROWS, END_ID = 2048, 64, 2
@@ -230,6 +230,7 @@ def write_tokens(docs: DataFrame, tokenizer: str, folder: str, length: int = LEN
             out.close()
 
     ordered = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").repartitionByRange(parts, "doc_id").sortWithinPartitions("doc_id", F.xxhash64("text"))
+    bounded_batches(ordered)
     index = durable(ordered.mapInArrow(write, _INDEX), "token-index")
     before = index.groupBy("part").agg(F.sum("n_tokens").alias("n")).select("part", (F.sum("n").over(Window.orderBy("part")) - F.col("n")).alias("before"))
     return index.join(F.broadcast(before), "part").select("doc_id", "part", "file", "first_id", "n_tokens", (F.col("before") + F.col("first_id")).alias("start"))
