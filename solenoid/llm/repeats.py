@@ -10,6 +10,8 @@ Which strings can repeat is found by anchors, and whether they do by suffix arra
    the string of the places where it parts from others of its group, and the suffix array of these strings, by linear
    grouping (suffix_sort), puts each place's longest match in another context next to it; matches of ``LENGTH`` bytes
    or more are covered.
+   A group of over ``HOT_GROUP`` contexts is too large for a task: there every window of a context is hashed, and
+   windows are counted like contexts, by sums that no single task holds.
 4. Covered intervals join the texts and are cut out.
 
 Null text: no bytes. Texts shorter than ``LENGTH`` lose nothing. Equal rows are each other's repeats. A null id is an id
@@ -26,10 +28,11 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from solenoid.llm.common import documents, durable, mixed, pieces, powers, text_bytes
+from solenoid.llm.common import bounded_batches, documents, durable, mixed, pieces, powers, text_bytes
 from solenoid.llm.suffix_sort import suffix_array
 
 LENGTH, GRAM = 400, 100
+HOT_GROUP = 50_000
 
 
 def _sliding(x: np.ndarray, width: int, ufunc, pad: int) -> np.ndarray:
@@ -82,7 +85,7 @@ def anchor_table(docs: DataFrame, length: int = LENGTH, gram: int = GRAM) -> Dat
                 ids = [piece.column(k).take(pa.array(row)) for k in ("d", "t")]
                 yield pa.RecordBatch.from_arrays([*ids, pa.array(pos, pa.int32()), pa.array(g, pa.int64()), pa.array(c, pa.int64()), pa.array(lo, pa.int32()), pa.array(hi, pa.int32())], names=["d", "t", "pos", "g", "c", "lo", "hi"])
 
-    return docs.select(*_identity(docs), "text").mapInArrow(find, "d long, t long, pos int, g long, c long, lo int, hi int")
+    return bounded_batches(docs.select(*_identity(docs), "text")).mapInArrow(find, "d long, t long, pos int, g long, c long, lo int, hi int")
 
 
 def _contexts(docs: DataFrame, wanted: DataFrame, gram: int) -> DataFrame:
@@ -263,6 +266,23 @@ def _match_groups(batches: Iterator[pa.RecordBatch], length: int, gram: int, mos
         yield solved()
 
 
+def _count_windows(fetched: DataFrame, length: int) -> DataFrame:
+    """What ``_match_groups`` finds, from counts of all windows: for groups that no task should hold."""
+
+    def windows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for g, c, lo, x in zip(*(batch.column(k).to_pylist() for k in ("g", "c", "lo", "context")), strict=True):
+                up, down = powers(len(x) + 1)
+                total = np.concatenate([np.zeros(1, np.uint64), np.cumsum((np.frombuffer(x, np.uint8).astype(np.uint64) + np.uint64(1)) * up[: len(x)])])
+                n = len(x) - length + 1
+                w = mixed((total[length:] - total[:n]) * down[:n])
+                yield pa.RecordBatch.from_arrays([pa.array(np.full(n, g)), pa.array(np.full(n, c)), pa.array((np.arange(n) - lo).astype(np.int32)), pa.array(w.view(np.int64))], names=["g", "c", "a", "w"])
+
+    rows = fetched.mapInArrow(windows, "g long, c long, a int, w long")
+    twice = rows.groupBy("w").agg(F.count("*").alias("n")).filter("n > 1").select("w")
+    return rows.join(twice, "w").groupBy("g", "c").agg(F.min("a").alias("a"), (F.max("a") + length).cast("int").alias("b"))
+
+
 def repeated_spans(docs: DataFrame, length: int = LENGTH, gram: int = GRAM) -> DataFrame:
     """(d, t, spans): for each text the covered intervals of bytes, not merged."""
     every = durable(anchor_table(docs, length, gram), "anchors")
@@ -270,8 +290,14 @@ def repeated_spans(docs: DataFrame, length: int = LENGTH, gram: int = GRAM) -> D
     found = durable(every.join(again, "g"), "shared-anchors")
     contexts = durable(found.groupBy("g", "c").agg(F.count("*").alias("n"), F.min(F.struct("d", "t", "pos", "lo", "hi")).alias("one"), F.first("differ").alias("differ")), "contexts")
     parts = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    fetched = _contexts(docs, contexts.filter("differ").select("g", "c", "one.*"), gram).repartition(parts, "g").sortWithinPartitions("g", "c")
+    unsettled = contexts.filter("differ").select("g", "c", "one.*")
+    hot = durable(unsettled.groupBy("g").agg(F.count("*").alias("m")).filter(F.col("m") > HOT_GROUP).select("g"), "hot-grams")
+    some = not hot.isEmpty()
+    fetched = _contexts(docs, unsettled.join(hot, "g", "left_anti") if some else unsettled, gram).repartition(parts, "g").sortWithinPartitions("g", "c")
     matched = durable(fetched.mapInArrow(lambda b: _match_groups(b, length, gram), "g long, c long, a int, b int"), "matched")
+    if some:
+        large = durable(_contexts(docs, unsettled.join(hot, "g"), gram), "hot-contexts")
+        matched = matched.unionByName(durable(_count_windows(large, length), "hot-matched"))
     partial = matched.join(contexts.filter("n = 1").select("g", "c", "one.*"), ["g", "c"]).select("d", "t", (F.col("pos") + F.col("a")).alias("s"), (F.col("pos") + F.col("b")).alias("e"))
     copies = contexts.filter((F.col("n") > 1) & (F.col("one.lo") + F.col("one.hi") >= length - gram)).select("g", "c")
     whole = found.join(copies, ["g", "c"]).select("d", "t", (F.col("pos") - F.col("lo")).alias("s"), (F.col("pos") + gram + F.col("hi")).alias("e"))

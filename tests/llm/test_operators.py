@@ -347,6 +347,15 @@ def test_repeats_on_small_alphabets(spark, seed):
     assert bag(got) == bag(_brute_repeats([x.encode() for x in texts], 20))
 
 
+def test_hot_groups_are_counted_by_windows(spark, docs, monkeypatch):
+    monkeypatch.setattr(repeats, "HOT_GROUP", 2)
+    rng = random.Random(9)
+    shared = "".join(rng.choice("abcdefgh") for _ in range(70))
+    rows = [(i, "".join(rng.choice("abcdefgh") for _ in range(30)) + shared[: rng.randint(20, 70)] + prose(i, 6), None, None, None) for i in range(40)]
+    got = repeats.without_repeats(table(spark, rows), length=20, gram=6).select("n_bytes", "n_removed", "n_spans", "kept_sha256").collect()
+    assert bag(got) == bag(_brute_repeats([r[1].encode() for r in rows], 20))
+
+
 def test_suffix_arrays():
     rng = random.Random(2)
     for _ in range(3000):
