@@ -58,6 +58,8 @@ def dots(pairs: list[tuple[DataFrame, DataFrame]], key: tuple = KEY) -> list[flo
 class FrameSpace:
     """Row vectors (key columns and ``val``)."""
 
+    keep = 8
+
     def __init__(self, key: tuple = KEY) -> None:
         self.key = key
 
@@ -90,6 +92,8 @@ def _scaled(x: Column, a: float) -> Column:
 class BlockSpace:
     """Block vectors (block_id, vals): native array expressions, joined by block."""
 
+    keep = 8
+
     def combine(self, *parts: tuple[float, DataFrame]) -> DataFrame:
         out = None
         for n, (a, x) in enumerate(parts):

@@ -1,7 +1,8 @@
 """Krylov methods, written once over a vector space: arrays, row tables and block tables all run the same code.
 
 A space has ``combine`` (linear combinations), ``dots`` (several inner products in one pass), ``zero_like`` and ``settle``
-(makes a vector's value durable, so that plans do not grow with the iteration). ``op`` and ``precond`` map vectors to
+(makes a vector's value durable, so that plans do not grow with the iteration); ``keep`` is how many steps of a solution
+it adds at once, which saves tables their writes. ``op`` and ``precond`` map vectors to
 vectors. Every solver returns its solution and a trace of dicts: iteration, relative residual, and what the
 preconditioner reported. The start is zero (or ``x0``), the stop is relative residual < ``tol`` in the 2-norm, or in the
 preconditioner's norm with ``norm="precond"``.
@@ -18,6 +19,8 @@ import numpy as np
 class ArraySpace:
     """Vectors are numpy arrays of equal shape."""
 
+    keep = 1
+
     def combine(self, *parts: tuple[float, np.ndarray]) -> np.ndarray:
         out = parts[0][0] * parts[0][1]
         for a, x in parts[1:]:
@@ -52,13 +55,16 @@ def pcg(op: Callable, b, precond: Callable | None = None, tol: float = 1e-4, max
     if start == 0.0:
         return x, trace
     p = z
+    steps: list[tuple] = []  # parts of the solution that are not yet added
     for it in range(1, max_iter + 1):
         q = space.settle(op(p))
         (pq,) = space.dots((p, q))
         if pq <= 0:
             break
         alpha = rz / pq
-        x = space.settle(space.combine((1.0, x), (alpha, p)))
+        steps.append((alpha, p))
+        if len(steps) == space.keep:
+            x, steps = space.settle(space.combine((1.0, x), *steps)), []
         new = space.settle(space.combine((1.0, r), (-alpha, q)))
         z, report = solve(new) if precond else (new, {})
         rr, rz_new, mixed = space.dots((new, new), (new, z), (r, z))
@@ -69,7 +75,7 @@ def pcg(op: Callable, b, precond: Callable | None = None, tol: float = 1e-4, max
         beta = (rz_new - (mixed if flexible and precond else 0.0)) / rz
         p = space.settle(space.combine((1.0, z), (beta, p)))
         r, rz = new, rz_new
-    return x, trace
+    return space.settle(space.combine((1.0, x), *steps)) if steps else x, trace
 
 
 def cg(op: Callable, b, tol: float = 1e-4, max_iter: int = 2000, x0=None, space=None):

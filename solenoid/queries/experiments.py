@@ -126,6 +126,22 @@ def b08(spark: SparkSession, sf_dir: str) -> DataFrame:
     return summary(sweep(spark, None, [16], [0.1], ["cg"], [1e-4]))
 
 
+@book.query("b09_hierarchical")
+def b09(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The planar hierarchical basis against local vortices with and without their preconditioner."""
+    rows = []
+    for n in (8, 16):
+        g = Grid.square(n)
+        b = Block(g)
+        p = bl.dense(b.curl, b.mask["edge"], b.mask["face"]) @ bl.hierarchical_basis(g)
+        a = bl.dense(lambda x, b=b: b.momentum(x, 0.1), b.mask["face"], b.mask["face"])
+        f = lid_force(g)
+        _, trace = pcg(lambda v, p=p, a=a: p.T @ (a @ (p @ v)), p.T @ f[b.mask["face"].astype(bool)])
+        local = {pre: solve_arrays(f, g, 0.1, precond=pre, pressure=None)["trace"][-1]["it"] for pre in ("none", "exact")}
+        rows.append((n, trace[-1]["it"], local["none"], local["exact"]))
+    return spark.createDataFrame(rows, "n int, hierarchical int, local_plain int, local_preconditioned int")
+
+
 @book.query("b10_jacobi")
 def b10(spark: SparkSession, sf_dir: str) -> DataFrame:
     return summary(sweep(spark, None, [8], list(SIGMAS), ["jacobi", "none", "cg"])).select("n", "sigma", "precond", "iterations")

@@ -32,7 +32,7 @@ def test_query_equals_sql(spark, duck, sf_dir, name):
 
 def test_every_inventory_family_has_queries():
     names = registry.queries()
-    for letter, last in (("m", 41), ("b", 8), ("q", 12), ("w", 16), ("p", 8), ("j", 15), ("a", 15), ("n", 9), ("k", 9), ("f", 9), ("t", 10), ("u", 7)):
+    for letter, last in (("m", 41), ("b", 10), ("q", 12), ("w", 16), ("p", 8), ("j", 15), ("a", 15), ("n", 9), ("k", 9), ("f", 9), ("t", 10), ("u", 7)):
         for n in range(1, last + 1):
             assert any(k.startswith(f"{letter}{n:02d}_") for k in names), f"{letter}{n:02d}"
 
