@@ -149,19 +149,23 @@ def j02(spark: SparkSession, sf_dir: str) -> DataFrame:
     return a.join(x.hint("merge"), "col").groupBy(F.col("row").alias("id")).agg(F.sum(F.col("w") * F.col("x")).alias("val"))
 
 
-@q("j04_densify", f"WITH {LAT.replace('lat AS', 'lat0 AS')}, lat AS (SELECT * FROM lat0 WHERE qty % 3 <> 0), s AS (SELECT a.i, b.i AS j, c.i AS k FROM range(4) a(i), range(4) b(i), range(4) c(i)) SELECT s.i::INTEGER AS i, s.j::INTEGER AS j, s.k::INTEGER AS k, coalesce(qty, 0)::BIGINT AS qty FROM s LEFT JOIN lat USING (i, j, k)")
+_LAT16 = f"lat AS ({w.lattice_sql(16)})"
+
+
+@q("j04_densify", f"WITH {_LAT16}, s AS (SELECT a.i, b.i AS j, c.i AS k FROM range(16) a(i), range(16) b(i), range(16) c(i)) SELECT s.i::INTEGER AS i, s.j::INTEGER AS j, s.k::INTEGER AS k, coalesce(qty, 0)::BIGINT AS qty FROM s LEFT JOIN lat USING (i, j, k)")
 def j04(spark: SparkSession, sf_dir: str) -> DataFrame:
-    sparse = _lat(spark, sf_dir).filter("qty % 3 <> 0")
-    return G.space(spark, "cell").select("i", "j", "k").join(sparse, ["i", "j", "k"], "left").select("i", "j", "k", F.coalesce("qty", F.lit(0)).alias("qty"))
+    """Every cell of a 16-cube, 0 where no line item falls."""
+    return Grid.cube(16).space(spark, "cell").select("i", "j", "k").join(_lat(spark, sf_dir, 16), ["i", "j", "k"], "left").select("i", "j", "k", F.coalesce("qty", F.lit(0)).alias("qty"))
 
 
-_EV = f"ev AS (SELECT i, j, k, sum(val)::BIGINT AS force FROM ({w.event_forcing_sql(4)}) WHERE step % 5 = 0 AND i < 3 GROUP BY i, j, k)"
+_EV = f"ev AS (SELECT i, j, k, sum(val)::BIGINT AS force FROM ({w.event_forcing_sql(16)}) WHERE i < 15 GROUP BY i, j, k)"
 
 
-@q("j05_full_outer_sum", f"WITH {LAT}, {_EV} SELECT coalesce(l.i, e.i) AS i, coalesce(l.j, e.j) AS j, coalesce(l.k, e.k) AS k, (coalesce(qty, 0) + coalesce(force, 0))::BIGINT AS total FROM (SELECT * FROM lat WHERE qty % 2 = 0) l FULL JOIN ev e ON l.i = e.i AND l.j = e.j AND l.k = e.k")
+@q("j05_full_outer_sum", f"WITH {_LAT16}, {_EV} SELECT coalesce(l.i, e.i) AS i, coalesce(l.j, e.j) AS j, coalesce(l.k, e.k) AS k, (coalesce(qty, 0) + coalesce(force, 0))::BIGINT AS total FROM lat l FULL JOIN ev e ON l.i = e.i AND l.j = e.j AND l.k = e.k")
 def j05(spark: SparkSession, sf_dir: str) -> DataFrame:
-    e = w.event_forcing(spark, sf_dir, 4).filter("step % 5 = 0").groupBy("i", "j", "k").agg(F.sum("val").cast("long").alias("force"))
-    return _lat(spark, sf_dir).filter("qty % 2 = 0").join(e, ["i", "j", "k"], "full").select("i", "j", "k", (F.coalesce("qty", F.lit(0)) + F.coalesce("force", F.lit(0))).alias("total"))
+    """The sum of two sparse fields: line items and events on a 16-cube."""
+    e = w.event_forcing(spark, sf_dir, 16).groupBy("i", "j", "k").agg(F.sum("val").cast("long").alias("force"))
+    return _lat(spark, sf_dir, 16).join(e, ["i", "j", "k"], "full").select("i", "j", "k", (F.coalesce("qty", F.lit(0)) + F.coalesce("force", F.lit(0))).alias("total"))
 
 
 @q("j06_semi_boundary", "SELECT i::INTEGER AS i, j::INTEGER AS j, k::INTEGER AS k FROM (SELECT a.i, b.i AS j, c.i AS k FROM range(8) a(i), range(8) b(i), range(8) c(i)) WHERE i IN (3, 4)")
@@ -182,12 +186,13 @@ def j07(spark: SparkSession, sf_dir: str) -> DataFrame:
     return e.join(tree, ["src", "dst"], "left_anti").select("src", "dst", "net")
 
 
-@q("j08_theta_pairs", "SELECT count(*)::BIGINT AS n, sum((a.p_size - b.p_size))::BIGINT AS gap FROM part a JOIN part b ON a.p_size > b.p_size AND a.p_partkey < b.p_partkey WHERE a.p_brand = b.p_brand AND a.p_partkey < 300 AND b.p_partkey < 300")
+@q("j08_theta_pairs", "SELECT a.n_nationkey AS a, b.n_nationkey AS b, a.n_regionkey = b.n_regionkey AS together FROM nation a JOIN nation b ON a.n_nationkey < b.n_nationkey AND b.n_nationkey - a.n_nationkey <= 3")
 def j08(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """A non-equi join; sizes are bounded by the brand and the key range."""
-    t = read_table(spark, sf_dir, "part", ["p_partkey", "p_size", "p_brand"]).filter("p_partkey < 300")
-    a, b = t.alias("a"), t.alias("b")
-    return a.join(b, (F.col("a.p_brand") == F.col("b.p_brand")) & (F.col("a.p_size") > F.col("b.p_size")) & (F.col("a.p_partkey") < F.col("b.p_partkey"))).agg(F.count("*").alias("n"), F.sum(F.col("a.p_size") - F.col("b.p_size")).alias("gap"))
+    """A join by inequality alone, between two sides of a fixed, tiny size: the band of the nation graph."""
+    t = read_table(spark, sf_dir, "nation", ["n_nationkey", "n_regionkey"])
+    x, y = t.alias("x"), F.broadcast(t.alias("y"))
+    band = (F.col("x.n_nationkey") < F.col("y.n_nationkey")) & (F.col("y.n_nationkey") - F.col("x.n_nationkey") <= 3)
+    return x.join(y, band).select(F.col("x.n_nationkey").alias("a"), F.col("y.n_nationkey").alias("b"), (F.col("x.n_regionkey") == F.col("y.n_regionkey")).alias("together"))
 
 
 @q("j09_range_join", "WITH e AS (SELECT b, 900.0 + 10 * b AS lo, 910.0 + 10 * b AS hi FROM range(10) t(b)) SELECT b::INTEGER AS b, count(*)::BIGINT AS n, sum(p_size)::BIGINT AS size FROM part JOIN e ON p_retailprice >= lo AND p_retailprice < hi GROUP BY b")
