@@ -39,6 +39,7 @@ class Rule:
 RULES = (
     Rule("words", "n_words", 20, None),
     Rule("repeated_words", "n_repeat_words / greatest(n_words, 1)", None, 0.3),
+    Rule("stuttered_words", "n_same_words / greatest(n_words, 1)", None, 0.3),
     Rule("mean_word_length", "word_chars / greatest(n_words, 1)", 2, 14),
     Rule("symbols_per_word", "n_symbols / greatest(n_words, 1)", None, 0.25),
     Rule("stop_words", "n_stop_words / greatest(n_words, 1)", 0.02, None),
@@ -75,7 +76,7 @@ def measures(docs: DataFrame, text: str = "text") -> dict[str, Column]:
     t = whole_text(text)
     lines = F.filter(F.split(t, "\n"), lambda x: F.length(F.translate(x, BLANK_CHARS, "")) > 0)
     stop = F.array(*[F.lit(w) for w in STOP_WORDS])
-    by_words = let(split_words(t), lambda w: F.struct(F.size(w).cast("long").alias("n"), repeated_words(w).cast("long").alias("r"), F.size(F.filter(w, lambda x: F.array_contains(stop, F.lower(x)))).cast("long").alias("s")))
+    by_words = let(split_words(t), lambda w: F.struct(F.size(w).cast("long").alias("n"), repeated_words(w).cast("long").alias("r"), F.size(F.filter(w, lambda x: F.array_contains(stop, F.lower(x)))).cast("long").alias("s"), F.size(F.filter(w, lambda x, i: (i > 0) & (x == F.get(w, i - 1)))).cast("long").alias("t")))
     by_lines = let(lines, lambda x: F.struct(F.size(x).cast("long").alias("n"), (F.size(x) - F.size(F.array_distinct(x))).cast("long").alias("d"), F.size(F.filter(x, lambda y: y.rlike(r"^[\x20\x09]*[-*•]"))).cast("long").alias("b"), F.size(F.filter(x, lambda y: y.rlike(r"(\.\.\.|…)[\x20\x09\x0D]*$"))).cast("long").alias("e")))
     solid = F.translate(t, BLANK_CHARS, "")
     return {
@@ -90,7 +91,7 @@ def judged(docs: DataFrame, rules: tuple[Rule, ...] = RULES, id_col: str = "doc_
     own = measures(docs, text_col)
     flat = docs.select(F.col(id_col), *[c.alias(n) for n, c in own.items()]).select(
         id_col, F.col("_words.n").alias("n_words"), "word_chars", "n_symbols", F.col("_lines.d").alias("n_dup_lines"), F.col("_words.r").alias("n_repeat_words"),
-        F.col("_lines.n").alias("n_lines"), F.col("_words.s").alias("n_stop_words"), F.col("_lines.b").alias("n_bullet_lines"), F.col("_lines.e").alias("n_ellipsis_lines"), "n_letters",
+        F.col("_lines.n").alias("n_lines"), F.col("_words.s").alias("n_stop_words"), F.col("_words.t").alias("n_same_words"), F.col("_lines.b").alias("n_bullet_lines"), F.col("_lines.e").alias("n_ellipsis_lines"), "n_letters",
     )
     failed = F.array_compact(F.array(*[F.when(_broken(r), F.lit(r.name)) for r in rules]))
     base = (F.col("n_words") < 20) | (100 * F.col("n_repeat_words") > 30 * F.col("n_words"))
@@ -112,7 +113,7 @@ def keep_good(docs: DataFrame, rules: tuple[Rule, ...] = RULES) -> DataFrame:
     inner = "_quality_text"
     own = measures(docs, inner)
     flat = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("_row"), F.col("text").alias(inner)).select("_row", *[c.alias(n) for n, c in own.items()])
-    named = flat.select("_row", "word_chars", "n_symbols", "n_letters", F.col("_words.n").alias("n_words"), F.col("_words.r").alias("n_repeat_words"), F.col("_words.s").alias("n_stop_words"), F.col("_lines.n").alias("n_lines"), F.col("_lines.d").alias("n_dup_lines"), F.col("_lines.b").alias("n_bullet_lines"), F.col("_lines.e").alias("n_ellipsis_lines"))
+    named = flat.select("_row", "word_chars", "n_symbols", "n_letters", F.col("_words.n").alias("n_words"), F.col("_words.r").alias("n_repeat_words"), F.col("_words.s").alias("n_stop_words"), F.col("_words.t").alias("n_same_words"), F.col("_lines.n").alias("n_lines"), F.col("_lines.d").alias("n_dup_lines"), F.col("_lines.b").alias("n_bullet_lines"), F.col("_lines.e").alias("n_ellipsis_lines"))
     bad = F.lit(False)
     for r in rules:
         bad = bad | _broken(r)
@@ -137,7 +138,7 @@ d AS (SELECT r, i FROM g QUALIFY count(*) OVER (PARTITION BY r, k) > 1),
 u AS (SELECT r, sum(least({WINDOW}, coalesce(nxt - i, {WINDOW}))) AS c FROM (SELECT r, i, lead(i) OVER (PARTITION BY r ORDER BY i) AS nxt FROM d) GROUP BY r),
 m AS (SELECT doc_id, len(w) AS n_words, length(regexp_replace(t, '[\x20\x09-\x0D]+', '', 'g')) AS word_chars,
   length(t) - length(regexp_replace(t, '[#*$%&|<>]', '', 'g')) AS n_symbols, len(l) - len(list_distinct(l)) AS n_dup_lines,
-  coalesce(u.c, 0) AS n_repeat_words, len(l) AS n_lines, len(list_filter(w, lambda x: list_contains([{_STOP_SQL}], lower(x)))) AS n_stop_words,
+  coalesce(u.c, 0) AS n_repeat_words, len(l) AS n_lines, len(list_filter(w, lambda x: list_contains([{_STOP_SQL}], lower(x)))) AS n_stop_words, len(list_filter(range(2, len(w) + 1), lambda i: w[i] = w[i - 1])) AS n_same_words,
   len(list_filter(l, lambda x: regexp_matches(x, '^[\x20\x09]*[-*\x{{2022}}]'))) AS n_bullet_lines,
   len(list_filter(l, lambda x: regexp_matches(x, '(\.\.\.|\x{{2026}})[\x20\x09\x0D]*$'))) AS n_ellipsis_lines,
   length(regexp_replace(t, '[^\p{{L}}]+', '', 'g')) AS n_letters FROM w LEFT JOIN u USING (r))
