@@ -469,7 +469,7 @@ def m37(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 @book.query("m38_solve_stokes")
 def m38(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Velocity and pressure for the lineitem force, n = 8, by the paper's inexact two-CG preconditioner."""
+    """Velocity and pressure for the lineitem force, n = 8, by the inexact two-CG preconditioner."""
     g = Grid.cube(8)
     return solve_stokes(_field(spark, sf_dir, "face", g), g, 0.1)
 
