@@ -21,6 +21,8 @@ BLANK_CHARS = " \t\n\x0b\x0c\r"
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 #: Bytes of text that the numpy kernels take at once; they hold about 60 bytes for each.
 CHUNK_BYTES = 1 << 20
+#: A longer text is hashed in parts that are put together again, so that memory is a few times its bytes.
+LONG_BYTES = 4 << 20
 #: Bytes of an Arrow batch that Spark hands to Python: rows differ in size by orders of magnitude.
 BATCH_BYTES = 4 << 20
 
@@ -134,6 +136,13 @@ def word_hashes(raw: np.ndarray, off: np.ndarray, marks: bool = False) -> tuple[
     n = len(raw)
     if not n:
         return np.zeros(0, np.uint64), np.zeros(len(off), np.int64)
+    if len(off) == 2 and n > LONG_BYTES:
+        gaps = np.flatnonzero((_IS_MARK if marks else _IS_BLANK)[raw])
+        cuts = [0, *dict.fromkeys(gaps[np.minimum(np.searchsorted(gaps, range(CHUNK_BYTES, n, CHUNK_BYTES)), len(gaps) - 1)].tolist() if len(gaps) else []), n]
+        if len(cuts) > 2:
+            parts = [word_hashes(raw[a:b], np.array([0, b - a]), marks)[0] for a, b in zip(cuts, cuts[1:], strict=False)]
+            words = np.concatenate(parts)
+            return words, np.array([0, len(words)])
     inside = ~(_IS_MARK if marks else _IS_BLANK)[raw]
     edge = np.zeros(n + 1, bool)
     edge[off] = True

@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from solenoid.llm.common import bounded_batches, documents, pieces, text_bytes
+from solenoid.llm.common import CHUNK_BYTES, LONG_BYTES, bounded_batches, documents, pieces, text_bytes
 
 BUCKETS = 1 << 16
 PER_LANG, FOLDS, STEPS, PENALTY = 600, 5, 12, 6.0
@@ -36,6 +36,13 @@ def trigrams(raw: np.ndarray, off: np.ndarray) -> tuple[np.ndarray, np.ndarray,
     n = len(raw)
     if n < 3:
         return (np.zeros(0, np.int64),) * 3
+    if len(off) == 2 and n > LONG_BYTES:
+        total = np.zeros(BUCKETS, np.int64)
+        for a in range(0, n, CHUNK_BYTES):
+            _, bucket, count = trigrams(raw[a : a + CHUNK_BYTES + 2], np.array([0, len(raw[a : a + CHUNK_BYTES + 2])]))
+            np.add.at(total, bucket, count)
+        some = np.flatnonzero(total)
+        return np.zeros(len(some), np.int64), some, total[some]
     b = _FOLDED[raw].astype(np.uint32)
     code = (((b[:-2] << np.uint32(16)) | (b[1:-1] << np.uint32(8)) | b[2:]) * np.uint32(2654435761)) >> np.uint32(16)
     row = np.repeat(np.arange(len(off) - 1), np.diff(off))

@@ -28,7 +28,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from solenoid.llm.common import bounded_batches, documents, durable, mixed, pieces, powers, text_bytes
+from solenoid.llm.common import CHUNK_BYTES, LONG_BYTES, bounded_batches, documents, durable, mixed, pieces, powers, text_bytes
 from solenoid.llm.suffix_sort import suffix_array
 
 LENGTH, GRAM = 400, 100
@@ -56,6 +56,8 @@ def anchors(raw: np.ndarray, off: np.ndarray, length: int = LENGTH, gram: int =
     none = (np.zeros(0, np.int64),) * 6
     if n < length or np.diff(off).max() < length:
         return none
+    if len(off) == 2 and n > LONG_BYTES:
+        return _long_anchors(raw, length, gram)
     up, down = powers(n + 1)
     total = np.zeros(n + 1, np.uint64)
     np.cumsum((raw.astype(np.uint64) + np.uint64(1)) * up[:n], out=total[1:])
@@ -73,6 +75,29 @@ def anchors(raw: np.ndarray, off: np.ndarray, length: int = LENGTH, gram: int =
     return row, at - off[row], hashes[at].view(np.int64), context.view(np.int64), lo, hi
 
 
+def _long_anchors(raw: np.ndarray, length: int, gram: int) -> tuple[np.ndarray, ...]:
+    """``anchors`` of one long text: windows in runs, whose contexts are joined where they share an anchor."""
+    n, parts = len(raw), []
+    for a in range(0, n - length + 1, CHUNK_BYTES):
+        part = raw[a : min(a + CHUNK_BYTES, n - length + 1) + length - 1]
+        _, pos, g, _, lo, hi = anchors(part, np.array([0, len(part)]), length, gram)
+        parts.append((pos + a, g, pos + a - lo, pos + a + gram + hi))
+    at, g, first, end = (np.concatenate(x) for x in zip(*parts, strict=True))
+    new = np.flatnonzero(np.concatenate([[True], at[1:] != at[:-1]]))
+    at, g, first, end = at[new], g[new], first[new], end[np.append(new[1:], len(at)) - 1]
+    context, k = np.zeros(len(at), np.uint64), 0
+    while k < len(at):
+        to = max(k + 1, int(np.searchsorted(end, first[k] + CHUNK_BYTES, "right")))
+        a, b = first[k], end[to - 1]
+        up, down = powers(b - a + 1)
+        total = np.concatenate([np.zeros(1, np.uint64), np.cumsum((raw[a:b].astype(np.uint64) + np.uint64(1)) * up[: b - a])])
+        context[k:to] = (total[end[k:to] - a] - total[first[k:to] - a]) * down[first[k:to] - a]
+        k = to
+    lo, hi = at - first, end - at - gram
+    context = mixed(context ^ mixed((lo * 4096 + hi).astype(np.uint64)))
+    return np.zeros(len(at), np.int64), at, g, context.view(np.int64), lo, hi
+
+
 def _identity(docs: DataFrame) -> list[Column]:
     return [F.coalesce(F.col("doc_id").cast("long"), F.lit(-(1 << 63))).alias("d"), F.xxhash64("text").alias("t")]
 

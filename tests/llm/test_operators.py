@@ -505,6 +505,26 @@ def test_quality_is_one_projection(docs):
     assert "Exchange" not in plan and "Python" not in plan and "Arrow" not in plan
 
 
+# ---- long texts
+
+
+def test_long_texts_in_parts_equal_whole(monkeypatch):
+    """A text beyond ``LONG_BYTES`` is hashed in parts, with the same words, trigrams and anchors."""
+    from solenoid.llm import common
+
+    rng = random.Random(6)
+    text = " ".join(prose(rng.randrange(30), 40) for _ in range(60)) + "x" * 3000 + prose(7, 500)
+    raw = np.frombuffer(text.encode(), np.uint8)
+    off = np.array([0, len(raw)])
+    run = lambda: [*common.word_hashes(raw, off), *common.word_hashes(raw, off, True), *languages.trigrams(raw, off), *repeats.anchors(raw, off)]
+    whole = run()
+    for module in (common, languages, repeats):
+        monkeypatch.setattr(module, "LONG_BYTES", 5000)
+        monkeypatch.setattr(module, "CHUNK_BYTES", 1777)
+    parts = run()
+    assert all(np.array_equal(a, b) for a, b in zip(whole, parts, strict=True))
+
+
 # ---- empty tables
 
 
