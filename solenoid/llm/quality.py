@@ -55,7 +55,9 @@ BASE_RULES = ("words", "repeated_words")
 def repeated_words(words: Column) -> Column:
     """Words inside runs of ``WINDOW`` words that occur twice or more: sort the runs' hashes, flag neighbours that are
     equal, and measure the union of the flagged runs from their sorted starts. n log n for a text of n words."""
-    hashes = F.when(F.size(words) > WINDOW, F.transform(F.sequence(F.lit(0), F.size(words) - WINDOW), lambda i: F.xxhash64(F.slice(words, i + 1, WINDOW)))).otherwise(F.array().cast("array<bigint>"))
+    each = F.transform(words, lambda x: F.xxhash64(x))
+    runs_of = lambda h: F.transform(F.sequence(F.lit(0), F.size(words) - WINDOW), lambda i: F.xxhash64(*[F.get(h, i + j) for j in range(WINDOW)]))
+    hashes = F.when(F.size(words) > WINDOW, let(each, runs_of)).otherwise(F.array().cast("array<bigint>"))
 
     def covered(starts: Column) -> Column:
         steps = F.transform(starts, lambda p, k: F.least(F.lit(WINDOW), F.coalesce(F.get(starts, k + 1) - p, F.lit(WINDOW))))
@@ -75,8 +77,7 @@ def measures(docs: DataFrame, text: str = "text") -> dict[str, Column]:
     """Name to expression, over the column ``text`` (null counts as empty)."""
     t = whole_text(text)
     lines = F.filter(F.split(t, "\n"), lambda x: F.length(F.translate(x, BLANK_CHARS, "")) > 0)
-    stop = F.array(*[F.lit(w) for w in STOP_WORDS])
-    by_words = let(split_words(t), lambda w: F.struct(F.size(w).cast("long").alias("n"), repeated_words(w).cast("long").alias("r"), F.size(F.filter(w, lambda x: F.array_contains(stop, F.lower(x)))).cast("long").alias("s"), F.size(F.filter(w, lambda x, i: (i > 0) & (x == F.get(w, i - 1)))).cast("long").alias("t")))
+    by_words = let(split_words(t), lambda w: F.struct(F.size(w).cast("long").alias("n"), repeated_words(w).cast("long").alias("r"), F.size(F.filter(w, lambda x: F.lower(x).isin(*STOP_WORDS))).cast("long").alias("s"), F.size(F.filter(w, lambda x, i: (i > 0) & (x == F.get(w, i - 1)))).cast("long").alias("t")))
     by_lines = let(lines, lambda x: F.struct(F.size(x).cast("long").alias("n"), (F.size(x) - F.size(F.array_distinct(x))).cast("long").alias("d"), F.size(F.filter(x, lambda y: y.rlike(r"^[\x20\x09]*[-*•]"))).cast("long").alias("b"), F.size(F.filter(x, lambda y: y.rlike(r"(\.\.\.|…)[\x20\x09\x0D]*$"))).cast("long").alias("e")))
     solid = F.translate(t, BLANK_CHARS, "")
     return {
