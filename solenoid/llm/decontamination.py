@@ -21,7 +21,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from solenoid.llm.common import bounded_batches, documents, pieces, shingles, text_bytes, word_hashes
+from solenoid.llm.common import bounded_batches, documents, durable, pieces, shingles, text_bytes, word_hashes
 
 LEAST_TILE, COVERAGE, BLOCK_SEEDS = 5, 0.6, 2_000_000
 _BASE, _MOD = 1_000_003, (1 << 61) - 1
@@ -149,19 +149,21 @@ def _words(texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
     return word_hashes(*text_bytes(pa.array(texts, pa.string())), marks=True)
 
 
-def banks(benchmark: DataFrame, least: int = LEAST_TILE, block_seeds: int = BLOCK_SEEDS) -> list[Bank]:
-    """The benchmark in blocks whose seeds (at most one a word) keep to the bound; only a block is held at once by a task."""
+def banks(benchmark: DataFrame, least: int = LEAST_TILE, block_seeds: int = BLOCK_SEEDS) -> Iterator[tuple[Bank, bool]]:
+    """The benchmark in blocks whose seeds (at most one a word) keep to the bound, one at a time, each with whether it is
+    the only one. The driver and a task hold one block at once."""
     items = benchmark.select(F.col("item_id").cast("long").alias("item_id"), "text")
     words = items.agg(F.sum(F.length(F.coalesce("text", F.lit(""))) / 2 + 1)).first()[0] or 0
     count = max(1, int(-(-words // block_seeds)))
     slot = F.pmod(F.xxhash64("item_id", "text"), F.lit(count))
-    return [Bank([tuple(r) for r in items.filter(slot == k).orderBy("item_id", "text").collect()], least) for k in range(count)]
+    for k in range(count):
+        yield Bank([tuple(r) for r in items.filter(slot == k).orderBy("item_id", "text").collect()], least), count == 1
 
 
-def contaminated(docs: DataFrame, benchmark: DataFrame, least: int = LEAST_TILE, coverage: float = COVERAGE) -> DataFrame:
+def contaminated(docs: DataFrame, benchmark: DataFrame, least: int = LEAST_TILE, coverage: float = COVERAGE, block_seeds: int = BLOCK_SEEDS) -> DataFrame:
     """(doc_id, item_id, coverage, n_tiles, reordered) for each contaminated document and item."""
     out = None
-    for bank in banks(benchmark, least):
+    for bank, alone in banks(benchmark, least, block_seeds):
 
         def find(batches: Iterator[pa.RecordBatch], bank: Bank = bank) -> Iterator[pa.RecordBatch]:
             for piece in pieces(batches):
@@ -170,13 +172,14 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, least: int = LEAST_TILE,
                 yield pa.RecordBatch.from_arrays([ids.take(pa.array([r[0] for r in rows], pa.int64())), pa.array([bank.ids[r[1]] for r in rows], pa.int64()), pa.array([r[2] for r in rows], pa.float64()), pa.array([r[3] for r in rows], pa.int32()), pa.array([r[4] for r in rows], pa.bool_())], names=["doc_id", "item_id", "coverage", "n_tiles", "reordered"])
 
         one = bounded_batches(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")).mapInArrow(find, "doc_id long, item_id long, coverage double, n_tiles int, reordered boolean")
+        one = one if alone else durable(one, "tiles")
         out = one if out is None else out.unionByName(one)
     return out
 
 
-def keep_clean(docs: DataFrame, benchmark: DataFrame, least: int = LEAST_TILE, coverage: float = COVERAGE) -> DataFrame:
+def keep_clean(docs: DataFrame, benchmark: DataFrame, least: int = LEAST_TILE, coverage: float = COVERAGE, block_seeds: int = BLOCK_SEEDS) -> DataFrame:
     """Rows of ``docs``, with their own columns, that no item contaminates."""
-    for bank in banks(benchmark, least):
+    for bank, alone in banks(benchmark, least, block_seeds):
 
         def keep(batches: Iterator[pa.RecordBatch], bank: Bank = bank) -> Iterator[pa.RecordBatch]:
             for piece in pieces(batches):
@@ -184,7 +187,8 @@ def keep_clean(docs: DataFrame, benchmark: DataFrame, least: int = LEAST_TILE, c
                 mask[[r[0] for r in bank.scan(piece.column("text"), coverage)]] = False
                 yield piece.filter(pa.array(mask))
 
-        docs = bounded_batches(docs).mapInArrow(keep, docs.schema)
+        clean = bounded_batches(docs).mapInArrow(keep, docs.schema)
+        docs = clean if alone else durable(clean, "clean")
     return docs
 
 

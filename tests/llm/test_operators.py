@@ -468,9 +468,10 @@ def test_benchmark_in_blocks(spark):
     items = [(i, prose(300 + i, 20)) for i in range(12)]
     benchmark = spark.createDataFrame(items, "item_id long, text string")
     docs = table(spark, [(i, prose(5, 10) + " " + x, None, None, None) for i, x in items])
-    blocks = decontamination.banks(benchmark, block_seeds=300)
+    blocks = [b for b, _ in decontamination.banks(benchmark, block_seeds=300)]
     assert len(blocks) > 1 and sum(len(b.ids) for b in blocks) == 12
-    assert decontamination.contaminated(docs, benchmark).count() == 12
+    assert decontamination.contaminated(docs, benchmark).count() == 12 == decontamination.contaminated(docs, benchmark, block_seeds=300).count()
+    assert decontamination.keep_clean(docs, benchmark, block_seeds=300).count() == 0
 
 
 # ---- quality
