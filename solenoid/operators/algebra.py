@@ -11,7 +11,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from solenoid.operators.grid import INDEX
-from solenoid.sources.scratch import durable
+from solenoid.sources.scratch import durable, forget
 
 KEY = ("comp", *INDEX)
 
@@ -75,6 +75,9 @@ class FrameSpace:
     def settle(self, x: DataFrame) -> DataFrame:
         return durable(x, "vector")
 
+    def release(self, *vectors: DataFrame) -> None:
+        forget(*vectors)
+
 
 def array_dot(x: Column, y: Column) -> Column:
     return F.aggregate(F.zip_with(x, y, lambda a, b: a.cast("double") * b), F.lit(0.0), lambda s, v: s + v)
@@ -123,3 +126,6 @@ class BlockSpace:
 
     def settle(self, x: DataFrame) -> DataFrame:
         return durable(x, "block-vector")
+
+    def release(self, *vectors: DataFrame) -> None:
+        forget(*vectors)

@@ -2,7 +2,7 @@
 
 A space has ``combine`` (linear combinations), ``dots`` (several inner products in one pass), ``zero_like`` and ``settle``
 (makes a vector's value durable, so that plans do not grow with the iteration); ``keep`` is how many steps of a solution
-it adds at once, which saves tables their writes. ``op`` and ``precond`` map vectors to
+it adds at once, which saves tables their writes, and ``release`` drops the storage of a settled vector that no one needs. ``op`` and ``precond`` map vectors to
 vectors. Every solver returns its solution and a trace of dicts: iteration, relative residual, and what the
 preconditioner reported. The start is zero (or ``x0``), the stop is relative residual < ``tol`` in the 2-norm, or in the
 preconditioner's norm with ``norm="precond"``.
@@ -36,6 +36,9 @@ class ArraySpace:
     def settle(self, x: np.ndarray) -> np.ndarray:
         return x
 
+    def release(self, *vectors: np.ndarray) -> None:
+        pass
+
 
 def pcg(op: Callable, b, precond: Callable | None = None, tol: float = 1e-4, max_iter: int = 2000, x0=None, flexible: bool = True, norm: str = "l2", space=None):
     """Preconditioned conjugate gradients; ``flexible`` takes the Polak-Ribiere step that tolerates inexact solves."""
@@ -63,8 +66,10 @@ def pcg(op: Callable, b, precond: Callable | None = None, tol: float = 1e-4, max
             break
         alpha = rz / pq
         steps.append((alpha, p))
-        if len(steps) == space.keep:
-            x, steps = space.settle(space.combine((1.0, x), *steps)), []
+        if full := len(steps) == space.keep:
+            old, x = x, space.settle(space.combine((1.0, x), *steps))
+            space.release(*[v for _, v in steps if v is not p and v is not b], *([old] if old is not x0 else []))
+            steps = []
         new = space.settle(space.combine((1.0, r), (-alpha, q)))
         z, report = solve(new) if precond else (new, {})
         rr, rz_new, mixed = space.dots((new, new), (new, z), (r, z))
@@ -73,11 +78,26 @@ def pcg(op: Callable, b, precond: Callable | None = None, tol: float = 1e-4, max
         if size < tol:
             break
         beta = (rz_new - (mixed if flexible and precond else 0.0)) / rz
-        p = space.settle(space.combine((1.0, z), (beta, p)))
+        old, p = p, space.settle(space.combine((1.0, z), (beta, p)))
+        space.release(q, *([r] if r is not b else []), *([z] if precond else []), *([old] if full and old is not z and old is not b else []))
         r, rz = new, rz_new
     return space.settle(space.combine((1.0, x), *steps)) if steps else x, trace
 
 
+class TwoCG:
+    """The two systems of the preconditioner by two successive CG solves to ``tol``, in any space; ``report`` has the
+    counts of the last call."""
+
+    def __init__(self, laplace: Callable, shifted: Callable, tol: float, space) -> None:
+        self.ops, self.tol, self.space, self.report = (laplace, shifted), tol, space, {}
+
+    def __call__(self, r):
+        y, first = pcg(self.ops[0], r, None, self.tol, space=self.space)
+        z, second = pcg(self.ops[1], y, None, self.tol, space=self.space)
+        self.report = {"inner_ls": first[-1]["it"], "inner_shift": second[-1]["it"]}
+        return z
+
+
 def cg(op: Callable, b, tol: float = 1e-4, max_iter: int = 2000, x0=None, space=None):
     return pcg(op, b, None, tol, max_iter, x0, space=space)
 

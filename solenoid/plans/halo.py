@@ -15,9 +15,10 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from solenoid.operators.algebra import BlockSpace
 from solenoid.operators.grid import Grid
 from solenoid.operators.kernels import Block
-from solenoid.operators.krylov import pcg
+from solenoid.operators.krylov import TwoCG, pcg
 from solenoid.operators.precond import modes
 from solenoid.plans.partition import PartitionPlan
 
@@ -171,8 +172,16 @@ class SpectralBlocks:
 
 
 def solve_blocks(b: DataFrame, plan: PartitionPlan, sigma: float, tol: float = 1e-4, precond: str | None = "spectral", max_iter: int = 500) -> tuple[DataFrame, list[dict]]:
-    """Preconditioned CG on the reduced system, all vectors in blocks; returns the vortex strengths and the trace."""
-    from solenoid.operators.algebra import BlockSpace
+    """Preconditioned CG on the reduced system, all vectors in blocks; returns the vortex strengths and the trace.
 
+    ``precond``: ``spectral``, ``cg`` (two inner CG solves, many more steps and barriers) or None.
+    """
     space = BlockSpace()
-    return pcg(lambda v: reduced_blocks(v, plan, sigma), space.settle(b), SpectralBlocks(plan, sigma) if precond else None, tol, max_iter, space=space)
+    pre = {"spectral": lambda: SpectralBlocks(plan, sigma), "cg": lambda: two_cg_blocks(plan, sigma), None: lambda: None}[precond]()
+    return pcg(lambda v: reduced_blocks(v, plan, sigma), space.settle(b), pre, tol, max_iter, space=space)
+
+
+def two_cg_blocks(plan: PartitionPlan, sigma: float, tol: float = 1e-2) -> TwoCG:
+    """The inexact preconditioner on blocks: each inner step is one exchange of width 1."""
+    op = lambda shift: lambda v: block_stencil(v, plan, lambda b, x: b.solenoidal(x, shift))
+    return TwoCG(op(0.0), op(sigma), tol, BlockSpace())

@@ -285,6 +285,20 @@ for _inner, _name in (("cg", "m24_precond_inner_cg"), ("direct", "m25_precond_di
 book.query("m23_precond_shifted_first", _PRE)(_precond_query("cg", "shifted_first"))
 
 
+@book.query("m24_two_cg_on_blocks")
+def m24_blocks(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The inexact preconditioner applied once with all vectors in blocks, against the same on arrays: inner counts and
+    the largest difference relative to the largest value."""
+    from solenoid.operators.precond import TwoSolve
+
+    plan = PartitionPlan.blocks(G, 4)
+    r = _field(spark, sf_dir, "edge")
+    pre, same = halo.two_cg_blocks(plan, 0.1), TwoSolve(G, 0.1, "cg", 1e-2)
+    got = to_array(halo.to_long(pre(halo.to_blocks(r, plan)), plan, "edge").toPandas(), G)  # a 4-cube
+    want = same(to_array(r.toPandas(), G))
+    return spark.createDataFrame([(pre.report["inner_ls"], pre.report["inner_shift"], same.report["inner_ls"], same.report["inner_shift"], float(np.abs(got - want).max() / np.abs(want).max()))], "inner_ls int, inner_shift int, array_ls int, array_shift int, difference double")
+
+
 @book.query("m18_pcg_trace")
 def m18(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Residuals of flexible and plain preconditioned CG on the lineitem force, n = 8."""

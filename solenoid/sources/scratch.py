@@ -28,4 +28,14 @@ def durable(df: DataFrame, name: str) -> DataFrame:
     """``df`` written once and read back: the lineage ends there, and it survives lost executors."""
     path = scratch_path(df.sparkSession, name)
     df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    out = df.sparkSession.read.schema(df.schema).parquet(path)
+    out._scratch = path
+    return out
+
+
+def forget(*tables: DataFrame) -> None:
+    """Deletes what ``durable`` wrote for these tables; other tables are left alone. Nothing may read them any more."""
+    for df in tables:
+        if path := getattr(df, "_scratch", None):
+            jpath = df.sparkSession._jvm.org.apache.hadoop.fs.Path(path)
+            jpath.getFileSystem(df.sparkSession._jsparkSession.sessionState().newHadoopConf()).delete(jpath, True)

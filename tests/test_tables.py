@@ -85,6 +85,20 @@ def test_block_solve_equals_task_solve(spark):
     assert np.abs(got - to_array(want.toPandas(), grid)).max() < 1e-8 and trace[-1]["rel_residual"] < 1e-8
 
 
+def test_two_cg_on_blocks_equals_arrays(spark, sf_dir):
+    (row,) = registry.queries()["m24_two_cg_on_blocks"](spark, sf_dir).collect()
+    assert (row.inner_ls, row.inner_shift) == (row.array_ls, row.array_shift) and row.difference < 1e-8
+
+
+def test_released_vectors_leave_no_files(spark):
+    from solenoid.sources.scratch import durable, forget
+
+    t = durable(spark.range(5), "gone")
+    forget(t, spark.range(3))
+    with pytest.raises(Exception, match="PATH_NOT_FOUND|does not exist|FAILED_READ_FILE"):
+        spark.read.parquet(t._scratch).count()
+
+
 def test_spaces_do_the_same_algebra(spark):
     grid = Grid.cube(4)
     x, rows = _rows(spark, grid, "edge")
