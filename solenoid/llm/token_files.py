@@ -29,7 +29,7 @@ from solenoid.llm.common import bounded_batches, documents, durable, mixed, piec
 from solenoid.sources.scratch import scratch_path
 
 LENGTH, ROWS, END_ID = 2048, 64, 2
-MOST_CACHED = 600_000
+SLOTS, MOST_CACHED = 1 << 22, 1_000_000
 _INDEX = "doc_id long, part int, file string, first_id long, n_tokens long"
 
 
@@ -47,12 +47,53 @@ class CachedEncoder:
         self.tokenizer = Tokenizer.from_file(path)
         self.tokenizer.encode_special_tokens = True
         self.dtype = np.uint16 if self.tokenizer.get_vocab_size() <= 1 << 16 else np.uint32
-        self.seen: dict[int, bytes] = {}
+        self._forget()
         self.kind = np.full(0x250, 3, np.uint8)  # 0 letter, 1 number, 2 blank, 3 other
         for c in range(0x250):
             self.kind[c] = {"L": 0, "N": 1}.get(unicodedata.category(chr(c))[0], 3)
         self.kind[[9, 10, 11, 12, 13, 32, 0x85, 0xA0]] = 2
 
+    def _forget(self) -> None:
+        """An empty cache: a table from hashes to entries (one probe; clashes go to a dict), and the entries' ids."""
+        self.keys, self.entry, self.clashes = np.zeros(SLOTS, np.uint64), np.full(SLOTS, -1, np.int32), {}
+        self.pool, self.begin, self.size = np.zeros(1 << 20, self.dtype), np.zeros(MOST_CACHED * 2, np.int64), np.zeros(MOST_CACHED * 2, np.int32)
+        self.entries = self.used = 0
+
+    def _add(self, ids: list[bytes]) -> np.ndarray:
+        """New entries, numbered on."""
+        flat = np.frombuffer(b"".join(ids), self.dtype)
+        size = np.fromiter(map(len, ids), np.int64, len(ids)) // self.dtype().itemsize
+        while self.used + len(flat) > len(self.pool):
+            self.pool = np.concatenate([self.pool, np.zeros_like(self.pool)])
+        self.pool[self.used : self.used + len(flat)] = flat
+        at = np.arange(self.entries, self.entries + len(ids))
+        while at[-1] >= len(self.size):
+            self.begin, self.size = (np.concatenate([x, np.zeros_like(x)]) for x in (self.begin, self.size))
+        self.begin[at], self.size[at] = self.used + np.cumsum(size) - size, size
+        self.entries += len(ids)
+        self.used += len(flat)
+        return at
+
+    def _find(self, keys: np.ndarray, text: str, starts: np.ndarray, stops: np.ndarray) -> np.ndarray:
+        """The entry of each pre-token; those without one are encoded first."""
+        slot = (keys & np.uint64(SLOTS - 1)).astype(np.int64)
+        entry = np.where(self.keys[slot] == keys, self.entry[slot], -1)
+        miss = np.flatnonzero(entry < 0)
+        if len(miss):
+            distinct, where, inverse = np.unique(keys[miss], return_index=True, return_inverse=True)
+            known = np.array([self.clashes.get(k, -1) for k in distinct.tolist()], np.int64)
+            new = np.flatnonzero(known < 0)
+            if len(new):
+                at = miss[where[new]]
+                known[new] = self._add(self.whole([text[i:j] for i, j in zip(starts[at].tolist(), stops[at].tolist(), strict=True)]))
+                s = slot[at]
+                free = self.entry[s] < 0
+                self.keys[s[free]], self.entry[s[free]] = distinct[new[free]], known[new[free]]
+                lost = self.keys[s] != distinct[new]
+                self.clashes.update(zip(distinct[new[lost]].tolist(), known[new[lost]].tolist(), strict=True))
+            entry[miss] = known[inverse]
+        return entry
+
     def whole(self, texts: list[str]) -> list[bytes]:
         return [np.array(e.ids, self.dtype).tobytes() for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
 
@@ -105,21 +146,12 @@ class CachedEncoder:
         total = np.zeros(len(cp) + 1, np.uint64)
         np.cumsum((cp.astype(np.uint64) + np.uint64(1)) * up[: len(cp)], out=total[1:])
         keys = mixed((total[stops] - total[starts]) * down[starts] + (stops - starts).astype(np.uint64))
-        distinct, where, inverse = np.unique(keys, return_index=True, return_inverse=True)
-        names = distinct.tolist()
-        if len(self.seen) > MOST_CACHED:
-            self.seen = {}
-        seen = self.seen
-        new = [i for i, k in enumerate(names) if k not in seen]
-        for i, ids in zip(new, self.whole([joined[starts[where[i]] : stops[where[i]]] for i in new]) if new else [], strict=True):
-            seen[names[i]] = ids
-        found = [seen[k] for k in names]
-        pool = np.frombuffer(b"".join(found), self.dtype)
-        size = np.fromiter(map(len, found), np.int64, len(found)) // self.dtype().itemsize
-        begin = np.cumsum(size) - size
-        each = size[inverse]
-        upto = np.cumsum(each)
-        flat = pool[np.arange(upto[-1]) + np.repeat(begin[inverse] - (upto - each), each)]
+        if self.entries > MOST_CACHED:
+            self._forget()
+        entry = self._find(keys, joined, starts, stops)
+        each = self.size[entry]
+        upto = np.cumsum(each, dtype=np.int64)
+        flat = self.pool[np.arange(upto[-1]) + np.repeat(self.begin[entry] - (upto - each), each)]
         at = np.append(0, upto)[np.searchsorted(starts, np.append(0, ends))]
         for k, i in enumerate(simple):
             out[i] = flat[at[k] : at[k + 1]].tobytes()
