@@ -453,11 +453,17 @@ def w15(spark: SparkSession, sf_dir: str) -> DataFrame:
     return t.select("vec_id", F.round(array_dot(F.col("x"), F.col("x")), 6).alias("xx"), F.round(array_norm2(F.col("x")), 6).alias("norm"), (F.round(total, 5) + 0.0).alias("axpy_sum"))
 
 
-@book.query("w16_knn_mesh")
+_KNN = """WITH u AS (SELECT vec_id AS id, label, embedding::DOUBLE[] AS x, sqrt(list_inner_product(embedding::DOUBLE[], embedding::DOUBLE[])) AS r FROM embeddings),
+p AS (SELECT a.id AS s, b.id AS d, round(list_inner_product(a.x, b.x) / (a.r * b.r), 9) AS sim FROM u a JOIN u b ON a.id <> b.id),
+e AS (SELECT DISTINCT least(s, d) AS src, greatest(s, d) AS dst FROM (SELECT s, d FROM p QUALIFY row_number() OVER (PARTITION BY s ORDER BY sim DESC, d) <= 4))
+SELECT count(*)::BIGINT AS n_edges, count(*) FILTER (WHERE a.label <> b.label)::BIGINT AS n_cut, round(avg((a.label <> b.label)::INTEGER), 9) AS cut_part FROM e JOIN u a ON a.id = src JOIN u b ON b.id = dst"""
+
+
+@book.query("w16_knn_mesh", _KNN)
 def w16(spark: SparkSession, sf_dir: str, k: int = 4) -> DataFrame:
     """The k-NN mesh of the vectors, and how many of its edges the label partition cuts."""
     t = read_table(spark, sf_dir, "embeddings")
-    return gf.edge_cut(gf.knn_mesh(t, k), t.select(F.col("vec_id").alias("id"), F.col("label").alias("part")))
+    return gf.edge_cut(gf.knn_mesh(t, k), t.select(F.col("vec_id").alias("id"), F.col("label").alias("part"))).withColumn("cut_part", F.round("cut_part", 9))
 
 
 QUERIES, ORACLES = book.queries, book.oracles

@@ -363,7 +363,13 @@ def m26(spark: SparkSession, sf_dir: str) -> DataFrame:
 _PLAN = PartitionPlan.blocks(G, 8)
 
 
-@book.query("m27_halo_exchange")
+_HALO = f"""WITH {LAT}, {EDGE}, d AS (SELECT a.v - 1 AS dx, b.v - 1 AS dy, c.v - 1 AS dz FROM range(3) a(v), range(3) b(v), range(3) c(v) WHERE a.v <> 1 OR b.v <> 1 OR c.v <> 1),
+s AS (SELECT (i // 2) * 4 + (j // 2) * 2 + k // 2 AS src, (i // 2 + dx) * 4 + (j // 2 + dy) * 2 + k // 2 + dz AS dst, dx, dy, dz, val FROM edge, d
+  WHERE i // 2 + dx BETWEEN 0 AND 1 AND j // 2 + dy BETWEEN 0 AND 1 AND k // 2 + dz BETWEEN 0 AND 1 AND (dx = 0 OR i % 2 = (dx + 1) // 2) AND (dy = 0 OR j % 2 = (dy + 1) // 2) AND (dz = 0 OR k % 2 = (dz + 1) // 2))
+SELECT dst::BIGINT AS dst_block, src::BIGINT AS src_block, (3 * (2 - abs(dx)) * (2 - abs(dy)) * (2 - abs(dz)))::INTEGER AS n, round(sum(val))::BIGINT AS total FROM s GROUP BY dst, src, dx, dy, dz"""
+
+
+@book.query("m27_halo_exchange", _HALO)
 def m27(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Send buffers of width 1: who sends how much to whom, and the sum of what is sent."""
     packed = halo.pack_halos(halo.to_blocks(_field(spark, sf_dir, "edge"), _PLAN), _PLAN)
