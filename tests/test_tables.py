@@ -203,3 +203,23 @@ def test_queries_are_listed_without_a_session():
     code = "import __spark_entry__ as e; print(len(e.queries()), len(e.oracle_sql()))"
     out = subprocess.run([sys.executable, "-c", code], cwd=Path(__file__).parents[1], capture_output=True, text=True)
     assert out.returncode == 0 and int(out.stdout.split()[0]) > 200, out.stderr
+
+
+def test_flow_names_every_operator(spark):
+    from solenoid.operators.flow import Flow
+    from solenoid.operators.precond import Separable
+    from solenoid.operators.solver import solve_arrays
+
+    grid = Grid.cube(4)
+    b, flow = Block(grid), Flow(grid)
+    x, edges = _rows(spark, grid, "edge")
+    f, faces = _rows(spark, grid, "face", 1)
+    arr = lambda df: to_array(df.toPandas(), grid)
+    assert np.abs(arr(flow.apply_reduced(edges, 0.3)) - b.reduced(x, 0.3)).max() < 1e-11
+    assert np.abs(arr(flow.apply_momentum(faces, 0.3, faces, "upwind")) - b.momentum(f, 0.3) - b.convection(f, f)).max() < 1e-11
+    assert np.abs(arr(flow.apply_solenoidal_laplacian(edges, "curlcurl_plus_graddiv")) - b.solenoidal(x)).max() < 1e-11
+    assert np.abs(arr(flow.apply_preconditioner(edges, 0.3, "spectral")) - Separable(grid).precond(x, 0.3)).max() < 1e-11
+    got = solve_arrays(f, grid, 0.3, 1e-12, precond="exact")
+    u = spark.createDataFrame(to_rows(got["u"], grid, "face"))
+    assert np.abs(arr(flow.recover_pressure(faces, u, 0.3)) - got["p"]).max() < 1e-8
+    assert flow.divergence(flow.recover_velocity(edges)).filter("abs(val) > 1e-12").count() == 0
