@@ -170,11 +170,11 @@ def _classified(docs: DataFrame, words: int, least: float, recall: float) -> Dat
     texts = signed.filter("runs > 0").groupBy("f1", "f2").agg(F.min(F.struct("d", "t", "runs", "bands")).alias("one"), F.count("*").alias("copies"))
     texts = durable(texts.select("f1", "f2", F.struct("one.d", "one.t").alias("v"), "one.runs", "one.bands", "copies"), "texts")
     banded = texts.select("v", F.posexplode("bands").alias("k", "h"))
-    heads = banded.groupBy("k", "h").agg(F.min("v").alias("head"), F.count("*").alias("n")).filter("n > 1").select("k", "h", "head")
+    heads = durable(banded.groupBy("k", "h").agg(F.min("v").alias("head"), F.count("*").alias("n")).filter("n > 1").select("k", "h", "head"), "heads")
     ties = banded.join(heads, ["k", "h"]).filter("v <> head").select(F.col("v").alias("a"), F.col("head").alias("b"))
     groups = durable(components(ties, "ties"), "groups").select("v", "root")
     member = groups.join(texts.select("v", "runs", "copies"), "v")
-    blocks = member.groupBy("root").agg(F.greatest(F.ceil(F.count("*") / BLOCK), F.ceil(F.sum("runs") / BLOCK_RUNS)).cast("int").alias("blocks"))
+    blocks = durable(member.groupBy("root").agg(F.greatest(F.ceil(F.count("*") / BLOCK), F.ceil(F.sum("runs") / BLOCK_RUNS)).cast("int").alias("blocks")), "group-blocks")
     placed = member.join(blocks, "root").withColumn("block", F.pmod(F.xxhash64("v"), F.col("blocks")).cast("int"))
     units = placed.select(F.col("v.d").alias("d"), F.col("v.t").alias("t"), "copies", "block", "blocks", F.col("root.d").alias("gd"), F.col("root.t").alias("gt"), F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("other"))
     units = units.withColumn("x", F.least("block", "other")).withColumn("y", F.greatest("block", "other")).drop("other")
