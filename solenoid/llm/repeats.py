@@ -311,7 +311,7 @@ def _count_windows(fetched: DataFrame, length: int) -> DataFrame:
 def repeated_spans(docs: DataFrame, length: int = LENGTH, gram: int = GRAM) -> DataFrame:
     """(d, t, spans): for each text the covered intervals of bytes, not merged."""
     every = durable(anchor_table(docs, length, gram), "anchors")
-    again = every.groupBy("g").agg(F.count("*").alias("n"), F.min("c").alias("c0"), F.max("c").alias("c1")).filter("n > 1").select("g", (F.col("c0") < F.col("c1")).alias("differ"))
+    again = durable(every.groupBy("g").agg(F.count("*").alias("n"), F.min("c").alias("c0"), F.max("c").alias("c1")).filter("n > 1").select("g", (F.col("c0") < F.col("c1")).alias("differ")), "again")
     found = durable(every.join(again, "g"), "shared-anchors")
     contexts = durable(found.groupBy("g", "c").agg(F.count("*").alias("n"), F.min(F.struct("d", "t", "pos", "lo", "hi")).alias("one"), F.first("differ").alias("differ")), "contexts")
     parts = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
