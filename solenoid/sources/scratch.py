@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import re
 import tempfile
 import uuid
 
@@ -17,11 +18,11 @@ def scratch_dir(spark: SparkSession) -> str:
 
 
 def scratch_path(spark: SparkSession, name: str) -> str:
-    """A new path, deleted when the driver ends."""
-    path = f"{scratch_dir(spark).rstrip('/')}/solenoid-{name}-{uuid.uuid4().hex}"
-    jpath = spark._jvm.org.apache.hadoop.fs.Path(path)
-    jpath.getFileSystem(spark._jsparkSession.sessionState().newHadoopConf()).deleteOnExit(jpath)
-    return path
+    """A new path with its file system's name, deleted when the driver ends."""
+    jpath = spark._jvm.org.apache.hadoop.fs.Path(f"{scratch_dir(spark).rstrip('/')}/solenoid-{name}-{uuid.uuid4().hex}")
+    fs = jpath.getFileSystem(spark._jsparkSession.sessionState().newHadoopConf())
+    fs.deleteOnExit(jpath)
+    return re.sub("^file:/(?!/)", "file:///", fs.makeQualified(jpath).toString())
 
 
 def durable(df: DataFrame, name: str) -> DataFrame:
