@@ -20,7 +20,7 @@ BLANK = r"[\x20\x09-\x0D]"
 BLANK_CHARS = " \t\n\x0b\x0c\r"
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 #: Bytes of text that the numpy kernels take at once; they hold about 60 bytes for each.
-CHUNK_BYTES = 1 << 20
+CHUNK_BYTES = 1 << 19
 #: A longer text is hashed in parts that are put together again, so that memory is a few times its bytes.
 LONG_BYTES = 4 << 20
 #: Bytes of an Arrow batch that Spark hands to Python: rows differ in size by orders of magnitude.
