@@ -2,8 +2,9 @@
 
 A text's words are its runs of letters, digits and non-ASCII characters after A-Z is lower-cased; joined by single
 blanks they make the line on which rules match, so that a match always begins and ends with a word. Rules are literal
-rows (priority, label, keyword, pattern): a first cheap test of the raw text for the stems in ``STEMS`` gates the work,
-then only rules whose keyword is among the text's words are tried. A detection is suppressed where one of higher
+rows (priority, label, keyword, pattern): a first cheap test of the raw text for the rules' own gate words gates the
+work, then only rules whose keyword is among the text's words are tried. Both tests are lossless: every match of a rule
+holds its keyword and one of its gate words as whole words. A detection is suppressed where one of higher
 priority covers all its words, or one of equal priority covers it and more. Base phrases are rules too and are never
 suppressed. All this is one projection: no shuffle, no join, no user function.
 
@@ -19,8 +20,9 @@ from pyspark.sql import functions as F
 
 from solenoid.llm.common import LOWER, UPPER, documents, let, whole_text
 
-#: Raw text without any of these (in any case) can match no rule.
-STEMS = "licen[sc]e|copyright|copyleft|spdx|public domain|permission is hereby|redistribution and use"
+LICENSE, LICENSED = ("license", "licence"), ("licensed", "licenced")
+#: What stands between words, for regular expressions on raw text.
+_GAP = r"[\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]"
 
 
 @dataclass(frozen=True)
@@ -30,6 +32,8 @@ class Signature:
     keyword: str
     pattern: str
     base: bool = False
+    #: Words of which every match holds one; none given: the keyword.
+    gate: tuple[str, ...] = ()
 
 
 #: Phrases that every user of the table counts, and their labels.
@@ -121,11 +125,11 @@ def _version(v: str) -> str:
 
 def signatures() -> tuple[Signature, ...]:
     """All rules, highest priority first; built from the families by rule."""
-    out = [Signature(100, label, phrase.split()[0] if label != "gpl" else "general", phrase, True) for phrase, label in BASE]
+    out = [Signature(100, label, phrase.split()[0] if label != "gpl" else "general", phrase, True, LICENSE) for phrase, label in BASE]
     for label, keyword, name, versions in FAMILIES:
         full = rf"(?:{name})(?: licen[sc]e)?"
         out += [Signature(80, f"{label}-{v}", keyword, rf"{full}(?: version| v)? {_version(v)}(?: or(?: any)? later(?: version)?)?") for v in versions]
-        out += [Signature(60, label, keyword, rf"(?:{name}) licen[sc]e"), Signature(65, label, keyword, rf"licen[sc]ed under(?: the)?(?: terms of)?(?: the)? {full}")]
+        out += [Signature(60, label, keyword, rf"(?:{name}) licen[sc]e", gate=LICENSE), Signature(65, label, keyword, rf"licen[sc]ed under(?: the)?(?: terms of)?(?: the)? {full}", gate=LICENSED)]
         out.append(Signature(95, label, "spdx", rf"spdx license identifier (?:{name}|{label.replace('-', ' ')})"))
     for kind in _CC_KINDS:
         name = rf"(?:creative commons|cc) {' '.join(_CC_PARTS[p] for p in kind.split('-'))}(?: license)?"
@@ -138,6 +142,16 @@ def signatures() -> tuple[Signature, ...]:
     return tuple(sorted(out, key=lambda s: (-s.priority, s.label, s.keyword, s.pattern)))
 
 
+def gate(rules: tuple[Signature, ...]) -> str:
+    """A regular expression that finds a gate word of any of the rules in raw text; a text without one matches no rule.
+
+    Words are told apart by their first letter, so that most words of a text fail at once.
+    """
+    words = sorted({w for r in rules for w in r.gate or (r.keyword,)})
+    by_first = "|".join(f"{first}(?:{'|'.join(w[1:] for w in words if w[0] == first)})" for first in dict.fromkeys(w[0] for w in words))
+    return f"(?i)(?:{_GAP}|^)(?:{by_first})(?:{_GAP}|$)"
+
+
 def _spaces(x: Column) -> Column:
     return F.length(x) - F.length(F.replace(x, F.lit(" "), F.lit("")))
 
@@ -179,7 +193,7 @@ def scan(docs: DataFrame, rules: tuple[Signature, ...] | None = None, text_col:
         here = F.array_intersect(keywords, words)
         return let(F.struct(line.alias("line"), here.alias("here")), lambda x: let(F.flatten(F.transform(F.filter(_rule_table(rules), lambda r: F.array_contains(x.here, r.keyword)), lambda r: _hits(x.line, r))), _unsuppressed))
 
-    gated = F.when(text.rlike(f"(?i){STEMS}"), let(words_of(text), detect)).otherwise(none)
+    gated = F.when(text.rlike(gate(rules)), let(words_of(text), detect)).otherwise(none)
     count = F.regexp_count(text, F.lit(r"[^\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]+")).cast("long")
     return docs.select("doc_id", count.alias("n_words"), gated.alias("hits"))
 

@@ -416,6 +416,55 @@ def test_hundreds_of_rules():
         re.compile(r.pattern)
 
 
+def _phrases(pattern):
+    """All texts that a rule's pattern matches (of digits in a range, the first)."""
+
+    def branch(i):
+        out, done = [""], []
+        while i < len(pattern) and pattern[i] != ")":
+            if pattern[i] == "|":
+                done, out, i = done + out, [""], i + 1
+                continue
+            if pattern[i] == "(":
+                part, i = branch(i + 3)
+                i += 1
+            elif pattern[i] == "[":
+                end = pattern.index("]", i)
+                part, i = list(pattern[i + 1] if "-" in pattern[i:end] else pattern[i + 1 : end]), end + 1
+            else:
+                part, i = [pattern[i]], i + 1
+            if pattern[i : i + 1] == "?":
+                part, i = [*part, ""], i + 1
+            elif pattern[i : i + 1] == "{":
+                part, i = [x * int(pattern[i + 1]) for x in part], i + 3
+            out = [a + b for a in out for b in part]
+        return done + out, i
+
+    return branch(0)[0]
+
+
+def test_license_gate_is_lossless():
+    rules = licenses.signatures()
+    gate = re.compile(licenses.gate(rules))
+    for r in rules:
+        texts = [x for x in _phrases(r.pattern) if r.keyword in x.split()]
+        assert texts
+        for x in texts:
+            assert re.fullmatch(r.pattern, x)
+            assert gate.search(x) and gate.search(f"so:{x.upper()}."), (r, x)
+    assert not gate.search("the permit licensee has a reservedly macc mit copyrightß")
+
+
+def test_license_labels_without_stems(spark):
+    want = {
+        "All rights reserved.": "all-rights-reserved", "GPL v3": "gpl-3.0", "MPL 2.0": "mpl-2.0", "Apache 2.0": "apache-2.0", "CC BY-SA 4.0": "cc-by-sa-4.0", "CC0 1.0 Universal": "cc0",
+        "Creative Commons": "creative-commons", "Proprietary and confidential": "proprietary", "may be used to endorse or promote products derived from this software": "bsd-3-clause",
+        "PUBLIC\n * Domain": "public-domain", "Redistribution\n# and  use in source and binary forms": "bsd", "Permission\nis hereby granted, free of charge, to any person obtaining a copy": "mit",
+    }
+    got = licenses.scan(table(spark, [(i, x, None, None, None) for i, x in enumerate(want)])).collect()
+    assert {list(want)[r.doc_id]: ",".join(sorted({h.label for h in r.hits})) for r in got} == want
+
+
 # ---- decontamination
 
 
