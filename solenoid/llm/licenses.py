@@ -39,18 +39,22 @@ class Signature:
 #: Phrases that every user of the table counts, and their labels.
 BASE = (("mit license", "mit"), ("apache license", "apache"), ("general public license", "gpl"))
 
-#: Label, keyword, name as words, versions.
+#: Label, keyword, name as words, versions. Every spelling of a name holds the keyword as a whole word; a
+#: license whose spellings share no word has a row for each.
 FAMILIES = (
     ("apache", "apache", r"apache(?: software)?", ("1.0", "1.1", "2.0")),
-    ("mit", "mit", r"(?:mit|expat)(?: x11)?", ()),
+    ("mit", "mit", r"mit(?: x11)?", ()),
+    ("mit", "expat", r"expat(?: x11)?", ()),
     ("mit-0", "mit", r"mit (?:0|no attribution)", ()),
     ("x11", "x11", r"x11", ()),
     ("isc", "isc", r"isc", ()),
     ("bsd", "bsd", r"(?:modified |new |simplified |revised )?bsd", ()),
-    ("bsd-2-clause", "bsd", r"bsd 2 clause|2 clause bsd|simplified bsd|freebsd", ()),
+    ("bsd-2-clause", "bsd", r"bsd 2 clause|2 clause bsd|simplified bsd", ()),
+    ("bsd-2-clause", "freebsd", r"freebsd", ()),
     ("bsd-3-clause", "bsd", r"bsd 3 clause|3 clause bsd|modified bsd|new bsd", ()),
     ("bsd-4-clause", "bsd", r"bsd 4 clause|4 clause bsd|original bsd", ()),
-    ("0bsd", "0bsd", r"0bsd|zero clause bsd", ()),
+    ("0bsd", "0bsd", r"0bsd", ()),
+    ("0bsd", "zero", r"zero clause bsd", ()),
     ("gpl", "public", r"(?:gnu )?general public", ("1.0", "2.0", "3.0")),
     ("gpl", "gpl", r"(?:gnu )?gpl", ("1.0", "2.0", "3.0")),
     ("lgpl", "lesser", r"(?:gnu )?lesser general public", ("2.1", "3.0")),
@@ -63,7 +67,8 @@ FAMILIES = (
     ("mpl", "mpl", r"mpl", ("1.0", "1.1", "2.0")),
     ("epl", "eclipse", r"eclipse public", ("1.0", "2.0")),
     ("edl", "eclipse", r"eclipse distribution", ("1.0",)),
-    ("cddl", "cddl", r"cddl|common development and distribution", ("1.0", "1.1")),
+    ("cddl", "cddl", r"cddl", ("1.0", "1.1")),
+    ("cddl", "development", r"common development and distribution", ("1.0", "1.1")),
     ("cpl", "common", r"common public", ("1.0",)),
     ("eupl", "european", r"european union public", ("1.0", "1.1", "1.2")),
     ("cecill", "cecill", r"cecill", ("1.0", "1.1", "2.0", "2.1")),
@@ -78,7 +83,8 @@ FAMILIES = (
     ("php", "php", r"php", ("3.0", "3.01")),
     ("ruby", "ruby", r"ruby", ()),
     ("openssl", "openssl", r"openssl", ()),
-    ("ofl", "ofl", r"(?:sil )?(?:ofl|open font)", ("1.0", "1.1")),
+    ("ofl", "ofl", r"(?:sil )?ofl", ("1.0", "1.1")),
+    ("ofl", "font", r"(?:sil )?open font", ("1.0", "1.1")),
     ("ms-pl", "microsoft", r"microsoft public", ()),
     ("ms-rl", "microsoft", r"microsoft reciprocal", ()),
     ("osl", "open", r"open software", ("1.0", "2.0", "2.1", "3.0")),
@@ -87,12 +93,17 @@ FAMILIES = (
     ("upl", "universal", r"universal permissive", ("1.0",)),
     ("vim", "vim", r"vim", ()),
     ("ncsa", "ncsa", r"(?:university of illinois )?ncsa", ()),
-    ("odbl", "odbl", r"odbl|open database", ("1.0",)),
-    ("odc-by", "odc", r"odc by|open data commons attribution", ("1.0",)),
-    ("pddl", "pddl", r"pddl|public domain dedication and", ("1.0",)),
-    ("sspl", "sspl", r"sspl|server side public", ("1.0",)),
+    ("odbl", "odbl", r"odbl", ("1.0",)),
+    ("odbl", "database", r"open database", ("1.0",)),
+    ("odc-by", "odc", r"odc by", ("1.0",)),
+    ("odc-by", "commons", r"open data commons attribution", ("1.0",)),
+    ("pddl", "pddl", r"pddl", ("1.0",)),
+    ("pddl", "dedication", r"public domain dedication and", ("1.0",)),
+    ("sspl", "sspl", r"sspl", ("1.0",)),
+    ("sspl", "server", r"server side public", ("1.0",)),
     ("elastic", "elastic", r"elastic", ("2.0",)),
-    ("openrail", "openrail", r"(?:creativeml |bigcode )?open ?rail(?: m)?", ()),
+    ("openrail", "openrail", r"(?:creativeml |bigcode )?openrail(?: m)?", ()),
+    ("openrail", "rail", r"(?:creativeml |bigcode )?open rail(?: m)?", ()),
     ("llama", "llama", r"llama(?: [234])?(?: community)?", ()),
 )
 _CC_PARTS = {"by": r"(?:by|attribution)", "nc": r"(?:nc|non ?commercial)", "sa": r"(?:sa|share ?alike)", "nd": r"(?:nd|no ?deriv(?:ative)?s?(?: works)?)"}

@@ -447,14 +447,28 @@ def test_license_gate_is_lossless():
     rules = licenses.signatures()
     gate = re.compile(licenses.gate(rules))
     for r in rules:
-        texts = [x for x in _phrases(r.pattern) if r.keyword in x.split()]
-        assert texts
-        for x in texts:
+        for x in _phrases(r.pattern):
             assert re.fullmatch(r.pattern, x)
             assert gate.search(x) and gate.search(f"so:{x.upper()}."), (r, x)
     assert not gate.search("the permit licensee has a reservedly macc mit copyrightß")
 
 
+def test_license_rules_hold_their_keywords():
+    for r in licenses.signatures():
+        for x in _phrases(r.pattern):
+            assert r.keyword in x.split(), (r, x)
+
+
+def test_license_names_spelled_out(spark):
+    want = {
+        "Common Development and Distribution License": "cddl", "SIL Open Font License": "ofl", "Open Database License": "odbl", "Open Data Commons Attribution License": "odc-by",
+        "Public Domain Dedication and License": "pddl", "Server Side Public License, version 1": "sspl-1.0", "the FreeBSD license": "bsd-2-clause", "Zero-Clause BSD License": "0bsd", "Expat License": "mit",
+        "CreativeML Open RAIL-M license": "openrail", "SPDX-License-Identifier: Expat": "mit", "Common Development and Distribution License 1.0": "cddl-1.0",
+    }
+    got = licenses.scan(table(spark, [(i, x, None, None, None) for i, x in enumerate(want)])).collect()
+    assert {list(want)[r.doc_id]: ",".join(sorted({h.label for h in r.hits})) for r in got} == want
+
+
 def test_license_labels_without_stems(spark):
     want = {
         "All rights reserved.": "all-rights-reserved", "GPL v3": "gpl-3.0", "MPL 2.0": "mpl-2.0", "Apache 2.0": "apache-2.0", "CC BY-SA 4.0": "cc-by-sa-4.0", "CC0 1.0 Universal": "cc0",
