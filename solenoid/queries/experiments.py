@@ -417,13 +417,17 @@ def w14_lattice(spark: SparkSession, sf_dir: str) -> DataFrame:
 @book.query("w14_masked_lattice")
 def w14(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Flow on the box of sources, languages and lengths with closed cells: a vortex stays only if its four faces are
-    open. Holes may carry harmonic fields that local vortices do not span; the solve is within the span."""
-    g = Grid((20, 4, 16))
+    open. Holes may carry harmonic fields that local vortices do not span; the solve is within the span.
+
+    The box ends at the lattice's largest source and length; languages that are not listed share a layer after the four
+    that are, present only where there is such a document. Every row of the lattice has its cell."""
     cells = w.document_lattice(spark, sf_dir).withColumn("closed", (F.col("bad") > 0).cast("double"))
 
     def work(rows: pd.DataFrame) -> pd.DataFrame:
+        i, k, known = rows.i - min(rows.i.min(), 0), rows.k, rows.j >= 0
+        rows = rows.assign(i=i, j=rows.j.where(known, 4))
+        g = Grid((max(int(i.max()) + 1, 2), 4 if known.all() else 5, max(int(k.max()) + 1, 2)))
         b = Block(g)
-        rows = rows[(rows.i < 20) & (rows.k < 16)]
         closed, f = np.zeros(g.shape), np.zeros((3, *g.shape))
         closed[rows.i, rows.j, rows.k] = rows.closed
         f[0, rows.i, rows.j, rows.k] = rows.cnt

@@ -223,3 +223,13 @@ def test_flow_names_every_operator(spark):
     u = spark.createDataFrame(to_rows(got["u"], grid, "face"))
     assert np.abs(arr(flow.recover_pressure(faces, u, 0.3)) - got["p"]).max() < 1e-8
     assert flow.divergence(flow.recover_velocity(edges)).filter("abs(val) > 1e-12").count() == 0
+
+
+def test_masked_lattice_keeps_every_row(spark, tmp_path):
+    docs = [(1, "src3", "en", 900), (2, "src27", "fr", 4000), (3, "src0", "it", 70), (4, "src0", "fr", 70), (5, "src1", "de", 1 << 17)]
+    spark.createDataFrame(docs, "doc_id long, source string, lang string, n_chars long").write.parquet(f"{tmp_path}/documents.parquet")
+    spark.createDataFrame([(i, 0) for i in (1, 2, 3, 5)], "doc_id long, quality int").write.parquet(f"{tmp_path}/labels.parquet")
+    (got,) = registry.queries()["w14_masked_lattice"](spark, str(tmp_path)).collect()
+    assert got.closed_cells == 4
+    assert Grid((28, 5, 18)).count("edge") - 4 * 12 * 3 <= got.vortices < Grid((28, 5, 18)).count("edge")
+    assert got.through_closed == 0 and got.div_max < 1e-12
