@@ -37,7 +37,8 @@ class CachedEncoder:
     """Byte-level BPE of whole texts, each distinct pre-token encoded by the tokenizers library once.
 
     The pre-tokens of Latin text are cut with array operations (the tests hold them against the library's own cuts); a
-    text with any other character is encoded by the library as a whole.
+    text with any other character, or with the content of one of the tokenizer's added tokens, is encoded by the library
+    as a whole. The ids are those of the library's defaults (added tokens are matched), without special tokens around.
     """
 
     def __init__(self, path: str) -> None:
@@ -45,7 +46,7 @@ class CachedEncoder:
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
-        self.tokenizer.encode_special_tokens = True
+        self.added = [t.content for t in self.tokenizer.get_added_tokens_decoder().values()]
         self.dtype = np.uint16 if self.tokenizer.get_vocab_size() <= 1 << 16 else np.uint32
         self._forget()
         self.kind = np.full(0x250, 3, np.uint8)  # 0 letter, 1 number, 2 blank, 3 other
@@ -130,7 +131,7 @@ class CachedEncoder:
         return np.flatnonzero(start)
 
     def encode(self, texts: list[str]) -> list[bytes]:
-        simple = [i for i, x in enumerate(texts) if x and (x.isascii() or max(x) < "ɐ")]
+        simple = [i for i, x in enumerate(texts) if x and (x.isascii() or max(x) < "ɐ") and not any(t in x for t in self.added)]
         out = [b""] * len(texts)
         others = sorted({i for i, x in enumerate(texts) if x} - set(simple))
         for i, ids in zip(others, self.whole([texts[i] for i in others]) if others else [], strict=True):

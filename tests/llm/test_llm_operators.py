@@ -376,6 +376,17 @@ def test_long_suffix_arrays_are_packed(monkeypatch):
     assert suffix_array(s) == sorted(range(500), key=lambda i: s[i:])
 
 
+def test_added_tokens_are_matched_as_by_the_library():
+    from tokenizers import Tokenizer
+
+    path = token_files.default_tokenizer()
+    fresh, encoder = Tokenizer.from_file(path), token_files.CachedEncoder(path)
+    texts = ["a <|endoftext|> b", "plain words", "<|endoftext|>", "<|endoftext|><|endoftext|> ä", "日本 <|endoftext|>", "<|endoftext", "|>", "<|ENDOFTEXT|> it's", *[r[1] for r in ROWS if r[1]]]
+    want = [fresh.encode(x, add_special_tokens=False).ids for x in texts]
+    assert want[0] == [64, 220, 50256, 275]
+    assert [np.frombuffer(x, encoder.dtype).tolist() for x in encoder.encode(texts)] == want
+
+
 # ---- licenses
 
 
