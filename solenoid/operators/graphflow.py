@@ -6,6 +6,11 @@ gradient; the potential solves the graph Laplacian, one constant free in each co
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
+import numpy as np
+import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -150,14 +155,61 @@ def path_potential(steps: DataFrame, key: str, order: str, flux: str) -> DataFra
     return summed.select(key, order, (F.col("phi") - F.avg("phi").over(Window.partitionBy(key))).alias("phi"))
 
 
-def knn_mesh(vectors: DataFrame, k: int = 4, limit: int = 5000) -> DataFrame:
-    """(src, dst, w): each vector tied to its ``k`` nearest by inner product of unit vectors; at most ``limit`` vectors."""
-    n = vectors.count()
-    if n > limit:
-        raise ValueError(f"the exact mesh is for at most {limit} vectors")
-    unit = vectors.select(F.col("vec_id").alias("id"), F.transform("embedding", lambda v: v.cast("double")).alias("x")).withColumn("r", F.sqrt(F.aggregate("x", F.lit(0.0), lambda s, v: s + v * v)))
-    a, b = unit.select(F.col("id").alias("src"), F.col("x").alias("x"), F.col("r").alias("rx")), unit.select(F.col("id").alias("dst"), F.col("x").alias("y"), F.col("r").alias("ry"))
-    sim = F.aggregate(F.zip_with("x", "y", lambda p, q: p * q), F.lit(0.0), lambda s, v: s + v) / (F.col("rx") * F.col("ry"))
-    pairs = a.join(F.broadcast(b), F.col("src") != F.col("dst")).select("src", "dst", F.round(sim, 9).alias("sim"))
-    near = pairs.withColumn("r", F.row_number().over(Window.partitionBy("src").orderBy(F.desc("sim"), "dst"))).filter(F.col("r") <= k)
+#: Vectors of a block of the k-NN mesh.
+MESH_BLOCK = 1024
+
+
+def _nearest(batches: Iterator[pa.RecordBatch], k: int) -> Iterator[pa.RecordBatch]:
+    """From pairs of packed blocks (a, b): the ``k`` nearest in b of each vector in a, running over pairs with the same a."""
+    now, best = None, None
+
+    def found() -> pa.RecordBatch:
+        sim, dst = best
+        src, keep = np.repeat(now[0], sim.shape[1]), np.isfinite(sim.ravel())
+        return pa.RecordBatch.from_arrays([pa.array(x[keep]) for x in (src, dst.ravel(), sim.ravel())], names=["src", "dst", "sim"])
+
+    for batch in batches:
+        for block, *packed in zip(*(batch.column(c).to_pylist() for c in ("block", "ia", "xa", "ib", "xb")), strict=True):
+            ia, xa, ib, xb = (np.frombuffer(x, t) for x, t in zip(packed, (np.int64, np.float64) * 2, strict=True))
+            if now is None or now[1] != block:
+                if now is not None:
+                    yield found()
+                now, best = (ia, block), (np.full((len(ia), 0), -np.inf), np.zeros((len(ia), 0), np.int64))
+            sim = np.round(xa.reshape(len(ia), -1) @ xb.reshape(len(ib), -1).T, 9)
+            sim[np.isnan(sim)] = -2  # after all others
+            sim[ia[:, None] == ib] = -np.inf
+            rows, sims, ids = np.arange(len(ia)), [best[0]], [best[1]]
+            for _ in range(min(k, len(ib))):  # the first of equals has the least id
+                at = sim.argmax(1)
+                sims.append(sim[rows, at][:, None])
+                ids.append(ib[at][:, None])
+                sim[rows, at] = -np.inf
+            sim, dst = np.hstack(sims), np.hstack(ids)
+            order = np.lexsort((dst, -sim))[:, :k]
+            best = np.take_along_axis(sim, order, 1), np.take_along_axis(dst, order, 1)
+    if now is not None:
+        yield found()
+
+
+def knn_mesh(vectors: DataFrame, k: int = 4) -> DataFrame:
+    """(src, dst, w): each vector tied to its ``k`` nearest by inner product of unit vectors, exact at every size.
+
+    Vectors are packed in blocks of about ``MESH_BLOCK``; every pair of blocks meets once as a matrix product, and a task
+    keeps the best k of a block's vectors while it goes through the others. Equal similarities go to the least id.
+    """
+
+    def pack(frame: pd.DataFrame) -> pd.DataFrame:
+        frame = frame.sort_values("id")
+        size = max((len(x) for x in frame.x if x is not None), default=1)
+        x = np.array([np.full(size, np.nan) if v is None else v for v in frame.x], np.float64)
+        r = np.sqrt((x * x).sum(1, keepdims=True))
+        x = np.divide(x, r, out=np.full_like(x, np.nan), where=r > 0)
+        return pd.DataFrame({"block": frame.block.iloc[:1].to_numpy(), "ids": [frame.id.to_numpy(np.int64).tobytes()], "x": [x.tobytes()]})
+
+    blocks = -(-max(vectors.count(), 1) // MESH_BLOCK)
+    own = vectors.select(F.pmod(F.xxhash64("vec_id"), F.lit(blocks)).alias("block"), F.col("vec_id").cast("long").alias("id"), F.transform("embedding", lambda v: v.cast("double")).alias("x"))
+    packed = durable(own.groupBy("block").applyInPandas(pack, "block long, ids binary, x binary"), "mesh-blocks")
+    pairs = packed.select("block", F.col("ids").alias("ia"), F.col("x").alias("xa")).crossJoin(packed.select(F.col("ids").alias("ib"), F.col("x").alias("xb")))
+    best = pairs.mapInArrow(lambda batches: _nearest(batches, k), "src long, dst long, sim double")
+    near = best.withColumn("r", F.row_number().over(Window.partitionBy("src").orderBy(F.desc("sim"), "dst"))).filter(F.col("r") <= k)
     return near.select(F.least("src", "dst").alias("src"), F.greatest("src", "dst").alias("dst")).distinct().withColumn("w", F.lit(1.0))

@@ -233,3 +233,19 @@ def test_masked_lattice_keeps_every_row(spark, tmp_path):
     assert got.closed_cells == 4
     assert Grid((28, 5, 18)).count("edge") - 4 * 12 * 3 <= got.vortices < Grid((28, 5, 18)).count("edge")
     assert got.through_closed == 0 and got.div_max < 1e-12
+
+
+def test_knn_mesh_equals_sql(spark, duck, sf_dir):
+    same(registry.queries()["w16_knn_mesh"](spark, sf_dir).toPandas(), duck.sql(registry.oracles()["w16_knn_mesh"]).df())
+
+
+def test_knn_mesh_of_many_vectors(spark):
+    x = np.random.default_rng(3).standard_normal((5300, 8)).round(3)
+    x[100:110] = x[100]  # ties go to the least id
+    got = gf.knn_mesh(spark.createDataFrame(pd.DataFrame({"vec_id": np.arange(len(x)), "embedding": x.tolist()})), 3).toPandas()
+    u = x / np.sqrt((x * x).sum(1, keepdims=True))
+    sim = np.round(u @ u.T, 9)
+    np.fill_diagonal(sim, -np.inf)
+    near = np.argsort(-sim, axis=1, kind="stable")[:, :3]
+    want = {(min(i, j), max(i, j)) for i, row in enumerate(near.tolist()) for j in row}
+    assert len(got) == len(want) and set(zip(got.src, got.dst, strict=True)) == want
