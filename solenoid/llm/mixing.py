@@ -87,19 +87,34 @@ class _Flow:
                 self.edges[e ^ 1][1] += push
 
 
+def _competing(patterns) -> list[list[tuple]]:
+    """Patterns in groups: two are in one if they share a source, or each shares one with a third of the group."""
+    above: dict = {}
+
+    def top(s):
+        while above[s] != s:
+            above[s] = s = above[above[s]]
+        return s
+
+    for p in patterns:
+        for s in p:
+            above.setdefault(s, s)
+            above[top(s)] = top(p[0])
+    groups: dict = {}
+    for p in sorted(patterns, key=repr):
+        if p:
+            groups.setdefault(top(p[0]), []).append(p)
+    return list(groups.values())
+
+
 def route(supplies: dict[tuple, int], quotas: dict, repeats: int = REPEATS) -> dict[tuple, dict]:
     """Words that each pattern (a tuple of sources) gives to each of its sources at the least cost of repetition.
 
-    As much of the quotas is met as the patterns allow. A pattern with one source needs no search; only patterns with
-    several go through the flow, together with what competes with them.
+    As much of the quotas is met as the patterns allow. Patterns that share no source, not even through others, do not
+    compete: each such group has a flow of its own, so many groups cost no more than their edges.
     """
     out: dict[tuple, dict] = {p: {} for p in supplies}
-    shared = {s for p in supplies if len(p) > 1 for s in p}
-    for p, words in supplies.items():
-        if len(p) == 1 and p[0] not in shared:
-            out[p][p[0]] = min(quotas.get(p[0], 0), repeats * words)
-    rest = sorted((p for p in supplies if set(p) & shared), key=repr)
-    if rest:
+    for rest in _competing(supplies):
         names = sorted({s for p in rest for s in p}, key=repr)
         flow = _Flow(2 + len(rest) + len(names))
         place = {s: 2 + len(rest) + i for i, s in enumerate(names)}

@@ -267,6 +267,18 @@ def test_mixed_rows_repeat_as_planned(spark):
     assert times.to_dict() == want[want > 0].to_dict()
 
 
+def test_every_pattern_goes_through_the_flow(docs, monkeypatch):
+    runs, run = [], mixing._Flow.run
+    monkeypatch.setattr(mixing._Flow, "run", lambda self, a, b: (runs.append(len(self.out)), run(self, a, b)))
+    assert mixing.mix(docs).count() == len(ROWS)
+    assert runs == [4] * len({r[3] for r in ROWS})
+    runs.clear()
+    supplies, quotas = {(f"s{i}",): 1 + i % 7 for i in range(20000)} | {("a", "b"): 10, ("b", "c"): 10, ("d",): 0, (): 5}, {f"s{i}": i % 30 for i in range(20000)} | {"a": 5, "b": 60, "c": 5}
+    got = mixing.route(supplies, quotas)
+    assert len(runs) == 20002 and all(got[f"s{i}",] == {f"s{i}": min(i % 30, 3 * (1 + i % 7))} for i in range(20000))
+    assert got["d",] == {"d": 0} and got[()] == {} and sum(sum(got[p].values()) for p in (("a", "b"), ("b", "c"))) == 60
+
+
 # ---- sharding
 
 
