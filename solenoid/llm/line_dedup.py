@@ -15,9 +15,9 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from solenoid.llm.common import BLANK_CHARS, LOWER, UPPER, documents, durable, whole_text
+from solenoid.llm.common import BLANK_CHARS, LOWER, UPPER, documents, durable, let, whole_text
 
-HEAVY = 1000
+HEAVY, WORD = 1000, 32
 _FIRST_ID = -(1 << 63)
 
 
@@ -50,46 +50,66 @@ def dropped_lines(docs: DataFrame, least: int = 10) -> DataFrame:
 
 
 def drop_bitmaps(docs: DataFrame, least: int = 10) -> DataFrame:
-    """(d, t, bits): per document the dropped lines as a sparse bitmap, an ordered array of (word index, 64 bits) that
-    leaves out words without a dropped line; documents that keep all lines have none."""
-    words = dropped_lines(docs, least).groupBy("d", "t", F.expr("pos div 64").cast("int").alias("w")).agg(F.bit_or(F.expr("shiftleft(1L, pmod(pos, 64))")).alias("b"))
+    """(d, t, bits): per document the dropped lines as a sparse bitmap, an ordered array of (word index, ``WORD`` bits)
+    that leaves out words without a dropped line; documents that keep all lines have none."""
+    words = dropped_lines(docs, least).groupBy("d", "t", F.expr(f"pos div {WORD}").cast("int").alias("w")).agg(F.bit_or(F.expr(f"shiftleft(1L, pmod(pos, {WORD}))")).alias("b"))
     return words.groupBy("d", "t").agg(F.sort_array(F.collect_list(F.struct("w", "b"))).alias("bits"))
 
 
+def _marked(docs: DataFrame, least: int) -> DataFrame:
+    """Rows of ``docs`` (doc_id, text) with their bitmap: the bitmaps, much smaller than the texts, are the hashed side of
+    the join, so texts are exchanged once and neither sorted nor split before they meet them."""
+    own = docs.select("doc_id", *_identity(docs), whole_text().alias("text"))
+    return own.join(drop_bitmaps(docs, least).hint("shuffle_hash"), ["d", "t"], "left").drop("d", "t")
+
+
 def keep_bitmaps(docs: DataFrame, least: int = 10) -> DataFrame:
     """The operator's result, without text: doc_id, n_lines, n_dropped and the compressed bitmap of dropped lines (a
     line is kept where its bit is missing or 0)."""
-    plain = docs.select("doc_id", *_identity(docs), F.size(F.split(whole_text(), "\n")).cast("long").alias("n_lines"))
-    out = plain.join(drop_bitmaps(docs, least), ["d", "t"], "left")
-    return out.select("doc_id", "n_lines", _n_dropped().alias("n_dropped"), "bits")
+    return _marked(docs, least).select("doc_id", _n_lines().alias("n_lines"), _n_dropped().alias("n_dropped"), "bits")
+
+
+def _n_lines() -> Column:
+    return (F.octet_length("text") - F.octet_length(F.replace("text", F.lit("\n"), F.lit(""))) + 1).cast("long")
 
 
 def _n_dropped() -> Column:
     return F.aggregate(F.coalesce(F.col("bits"), F.array().cast("array<struct<w:int,b:bigint>>")), F.lit(0), lambda s, x: s + F.bit_count(x.b)).cast("long")
 
 
+def bitmap_text(bits: Column) -> Column:
+    """A bitmap as ``index:bits`` of its words, comma-joined; empty if no line is dropped."""
+    return F.coalesce(F.array_join(F.transform(bits, lambda x: F.concat_ws(":", x.w.cast("string"), x.b.cast("string"))), ","), F.lit(""))
+
+
+def _kept(text: Column, bits: Column) -> Column:
+    """The lines whose bit is not set, joined again."""
+    places = lambda x: F.transform(F.filter(F.sequence(F.lit(0), F.lit(WORD - 1)), lambda k: F.getbit(x.b, k) == 1), lambda k: x.w * WORD + k)
+    stay = lambda lines: F.array_except(F.sequence(F.lit(0), F.size(lines) - 1), F.flatten(F.transform(bits, places)))
+    return let(F.split(text, "\n"), lambda lines: F.array_join(F.transform(stay(lines), lambda i: F.get(lines, i)), "\n"))
+
+
 def kept_text(docs: DataFrame, least: int = 10) -> DataFrame:
-    """doc_id, n_lines, n_dropped and ``kept``, the text of the other lines."""
-    own = docs.select("doc_id", *_identity(docs), F.split(whole_text(), "\n").alias("lines"))
-    joined = own.join(drop_bitmaps(docs, least), ["d", "t"], "left").withColumn("of", F.map_from_entries("bits"))
-    word = lambda i: F.coalesce(F.element_at("of", F.floor(i / 64).cast("int")), F.lit(0).cast("long"))
-    bit = lambda i: F.call_function("shiftrightunsigned", word(i), F.pmod(i, F.lit(64)).cast("int")).bitwiseAND(F.lit(1)) == 0
-    kept = F.when(F.col("bits").isNull(), F.col("lines")).otherwise(F.filter("lines", lambda _, i: bit(i)))
-    return joined.select("doc_id", F.size("lines").cast("long").alias("n_lines"), _n_dropped().alias("n_dropped"), F.array_join(kept, "\n").alias("kept"))
+    """doc_id, n_lines, n_dropped, ``bits`` and ``kept``, the text of the other lines."""
+    kept = F.when(F.col("bits").isNull(), F.col("text")).otherwise(_kept(F.col("text"), F.col("bits")))
+    return _marked(docs, least).select("doc_id", _n_lines().alias("n_lines"), _n_dropped().alias("n_dropped"), "bits", kept.alias("kept"))
 
 
 def op4_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return kept_text(documents(spark, sf_dir)).select("doc_id", "n_lines", "n_dropped", F.sha2("kept", 256).alias("kept_sha256"))
+    return kept_text(documents(spark, sf_dir)).select("doc_id", "n_lines", "n_dropped", F.sha2("kept", 256).alias("kept_sha256"), bitmap_text(F.col("bits")).alias("dropped_bits"))
 
 
 OP4_SQL = r"""
 WITH l AS (SELECT doc_id, unnest(x) AS line, generate_subscripts(x, 1) AS pos FROM (SELECT doc_id, string_split(coalesce(text, ''), chr(10)) AS x FROM documents)),
 k AS (SELECT doc_id, pos, line, translate(regexp_replace(line, '^[\x20\x09-\x0D]+|[\x20\x09-\x0D]+$', '', 'g'), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz') AS key FROM l),
 f AS (SELECT key, min(doc_id) AS first_id FROM k WHERE length(key) >= 10 GROUP BY key),
-m AS (SELECT k.*, coalesce(k.doc_id > f.first_id, false) AS dropped FROM k LEFT JOIN f USING (key))
-SELECT doc_id, count(*)::BIGINT AS n_lines, count(*) FILTER (WHERE dropped)::BIGINT AS n_dropped,
+m AS (SELECT k.*, coalesce(k.doc_id > f.first_id, false) AS dropped FROM k LEFT JOIN f USING (key)),
+w AS (SELECT doc_id, (pos - 1) // 32 AS w, bit_or(1::BIGINT << ((pos - 1) % 32)) AS b FROM m WHERE dropped GROUP BY ALL),
+g AS (SELECT doc_id, string_agg(w || ':' || b, ',' ORDER BY w) AS bits FROM w GROUP BY doc_id),
+d AS (SELECT doc_id, count(*)::BIGINT AS n_lines, count(*) FILTER (WHERE dropped)::BIGINT AS n_dropped,
   sha256(coalesce(string_agg(line, chr(10) ORDER BY pos) FILTER (WHERE NOT dropped), '')) AS kept_sha256
-FROM m GROUP BY doc_id
+  FROM m GROUP BY doc_id)
+SELECT d.*, coalesce(g.bits, '') AS dropped_bits FROM d LEFT JOIN g USING (doc_id)
 """
 QUERIES = {"op4_line_dedup": op4_line_dedup}
 ORACLES = {"op4_line_dedup": OP4_SQL}
