@@ -28,10 +28,12 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from solenoid.llm.common import CHUNK_BYTES, LONG_BYTES, bounded_batches, documents, durable, mixed, pieces, powers, text_bytes
+from solenoid.llm.common import _IS_BLANK, CHUNK_BYTES, LONG_BYTES, bounded_batches, documents, durable, mixed, pieces, powers, text_bytes
 from solenoid.llm.suffix_sort import suffix_array
 
 LENGTH, GRAM = 400, 100
+#: Passages of over ``PASSAGE_WORDS`` words are told by repeats of ``PASSAGE`` bytes; shorter ones of so many words are missed.
+PASSAGE, PASSAGE_GRAM, PASSAGE_WORDS = 250, 60, 50
 HOT_GROUP = 50_000
 
 
@@ -329,37 +331,129 @@ def repeated_spans(docs: DataFrame, length: int = LENGTH, gram: int = GRAM) -> D
     return durable(partial.unionByName(whole).groupBy("d", "t").agg(F.collect_set(F.struct("s", "e")).alias("spans")), "spans")
 
 
+def _covering(piece: pa.RecordBatch, column: str = "spans") -> Iterator[tuple[np.ndarray, np.ndarray] | None]:
+    """For each row the runs that the spans of ``column`` cover together (starts, ends), ascending and apart; None: no spans."""
+    spans = piece.column(column)
+    at = spans.offsets.to_numpy() - spans.offsets[0].as_py()
+    flat = spans.flatten()
+    first, last = (flat.field(k).to_numpy(zero_copy_only=False) for k in ("s", "e"))
+    for a, b in zip(at[:-1].tolist(), at[1:].tolist(), strict=True):
+        if a == b:
+            yield None
+            continue
+        order = np.argsort(first[a:b], kind="stable")
+        s, e = first[a:b][order], np.maximum.accumulate(last[a:b][order])
+        new = np.flatnonzero(np.concatenate([[True], s[1:] > e[:-1]]))
+        yield s[new], e[np.append(new[1:], len(s)) - 1]
+
+
+def _without(own: np.ndarray, cover: tuple[np.ndarray, np.ndarray] | None) -> np.ndarray:
+    if not cover:
+        return own
+    return np.concatenate([own[x:y] for x, y in zip([0, *cover[1].tolist()], [*cover[0].tolist(), len(own)], strict=True)])
+
+
+def _cut(batches: Iterator[pa.RecordBatch], also: tuple[str, ...] = (), wide: bool = False) -> Iterator[pa.RecordBatch]:
+    """Rows with their runs cut out; columns ``also`` are handed on. ``wide``: with ``rest``, where the runs of column
+    ``gone`` are cut out besides."""
+    for piece in pieces(batches):
+        raw, off = text_bytes(piece.column("text"))
+        removed, runs, kept = [], [], []
+        for i, cover in enumerate(_covering(piece)):
+            removed.append(int((cover[1] - cover[0]).sum()) if cover else 0)
+            runs.append(len(cover[0]) if cover else 0)
+            kept.append(_without(raw[off[i] : off[i + 1]], cover).tobytes())
+        sums = [hashlib.sha256(x).hexdigest() for x in kept]
+        out = [piece.column("doc_id"), pa.array(np.diff(off), pa.int64()), pa.array(removed, pa.int64()), pa.array(runs, pa.int64()), pa.array(sums), pa.array(kept, pa.large_binary()).cast(pa.binary()), *(piece.column(c) for c in also)]
+        names = ["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256", "kept", *also]
+        if wide:
+            rest = [_without(raw[off[i] : off[i + 1]], cover).tobytes() for i, cover in enumerate(_covering(piece, "gone"))]
+            out, names = [*out, pa.array(rest, pa.large_binary()).cast(pa.binary())], [*names, "rest"]
+        yield pa.RecordBatch.from_arrays(out, names=names)
+
+
+_RESULT = "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string, kept binary"
+
+
 def without_repeats(docs: DataFrame, length: int = LENGTH, gram: int = GRAM) -> DataFrame:
     """doc_id, n_bytes, n_removed, n_spans (runs removed), ``kept`` (the other bytes) and their sha256."""
+    own = docs.select("doc_id", *_identity(docs), "text")
+    return bounded_batches(own.join(repeated_spans(docs, length, gram), ["d", "t"], "left").select("doc_id", "text", "spans")).mapInArrow(_cut, _RESULT)
 
-    def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+
+_RUNS = pa.list_(pa.struct([("s", pa.int32()), ("e", pa.int32())]))
+
+
+def _listed(s: np.ndarray, e: np.ndarray) -> list[dict]:
+    return [{"s": x, "e": y} for x, y in zip(s.tolist(), e.tolist(), strict=True)]
+
+
+def passages(docs: DataFrame, most: int = PASSAGE_WORDS, length: int = PASSAGE, gram: int = PASSAGE_GRAM) -> DataFrame:
+    """doc_id, d, t, text (bytes), ``runs``, ``gone``, n_passages, passage_words and ``rest``.
+
+    Runs (s, e) are what strings of ``length`` bytes that start anywhere else too cover. A passage is a run that holds
+    more than ``most`` words, cut ones included; ``gone`` are the passages' runs, and ``rest`` is the text without them.
+    """
+
+    def mark(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for piece in pieces(batches):
             raw, off = text_bytes(piece.column("text"))
-            removed, runs, kept = [], [], []
-            for i, spans in enumerate(piece.column("spans").to_pylist()):
+            rows = piece.num_rows
+            count, words = np.zeros(rows, np.int64), np.zeros(rows, np.int64)
+            runs, gone, rest = [None] * rows, [None] * rows, []
+            for i, cover in enumerate(_covering(piece)):
                 own = raw[off[i] : off[i + 1]]
-                if spans:
-                    depth = np.zeros(len(own) + 1, np.int32)
-                    at = np.array([(x["s"], x["e"]) for x in spans])
-                    np.add.at(depth, at[:, 0], 1)
-                    np.add.at(depth, at[:, 1], -1)
-                    gone = np.cumsum(depth[:-1]) > 0
-                    removed.append(int(gone.sum()))
-                    runs.append(int(gone[0]) + int((gone[1:] & ~gone[:-1]).sum()))
-                    own = own[~gone]
-                else:
-                    removed.append(0)
-                    runs.append(0)
-                kept.append(own.tobytes())
-            sums = [hashlib.sha256(x).hexdigest() for x in kept]
-            yield pa.RecordBatch.from_arrays([piece.column("doc_id"), pa.array(np.diff(off), pa.int64()), pa.array(removed, pa.int64()), pa.array(runs, pa.int64()), pa.array(sums), pa.array(kept, pa.large_binary()).cast(pa.binary())], names=["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256", "kept"])
+                if cover:
+                    inside = ~_IS_BLANK[own]
+                    begins = np.concatenate([inside[:1], inside[1:] & ~inside[:-1]])
+                    upto = np.concatenate([[0], np.cumsum(begins)])
+                    s, e = cover
+                    n = upto[e] - upto[s] + (inside[s] & ~begins[s])
+                    long = n > most
+                    count[i], words[i], runs[i] = long.sum(), n[long].sum(), _listed(s, e)
+                    if long.any():
+                        gone[i] = _listed(s[long], e[long])
+                        own = _without(own, (s[long], e[long]))
+                rest.append(own.tobytes())
+            text = piece.column("text").cast(pa.binary()).fill_null(b"")
+            yield pa.RecordBatch.from_arrays([*(piece.column(c) for c in ("doc_id", "d", "t")), text, pa.array(runs, _RUNS), pa.array(gone, _RUNS), pa.array(count), pa.array(words), pa.array(rest, pa.large_binary()).cast(pa.binary())], names=["doc_id", "d", "t", "text", "runs", "gone", "n_passages", "passage_words", "rest"])
 
     own = docs.select("doc_id", *_identity(docs), "text")
-    return own.join(repeated_spans(docs, length, gram), ["d", "t"], "left").select("doc_id", "text", "spans").mapInArrow(cut, "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string, kept binary")
+    some = "array<struct<s:int,e:int>>"
+    return bounded_batches(own.join(repeated_spans(docs, length, gram), ["d", "t"], "left").select("doc_id", "d", "t", "text", "spans")).mapInArrow(mark, f"doc_id long, d long, t long, text binary, runs {some}, gone {some}, n_passages long, passage_words long, rest binary")
+
+
+def without_repeats_and_passages(docs: DataFrame, length: int = LENGTH, gram: int = GRAM) -> DataFrame:
+    """``without_repeats`` (but ``kept``) with n_passages, passage_words and ``rest``, the text without repeats and
+    passages, at less than twice the cost of one.
+
+    A string of ``length`` bytes that repeats lies inside a run of the shorter ``PASSAGE`` ones, so only such runs of
+    ``length`` bytes or more (a small part of most corpora) are searched again, each as a text of its own.
+    """
+    runs = F.filter("runs", lambda x: x.e - x.s >= length)
+    long, size = F.col("runs").isNotNull(), F.octet_length("text").cast("long")
+    seen = passages(docs).withColumn("runs", F.when(F.size(runs) > 0, runs)).withColumn("n_bytes", size)
+    seen = seen.withColumn("kept_sha256", F.when(~long, F.sha2("text", 256))).withColumn("text", F.when(long, F.col("text"))).withColumn("rest", F.when(~long, F.col("rest")))
+    seen = durable(seen, "passages")
+    again = seen.filter(long)
+    each = again.select(F.col("d").alias("doc_id"), F.col("t").alias("of"), "text", F.explode("runs").alias("run"))
+    each = each.select("doc_id", "of", F.col("run.s").alias("from"), F.expr("substring(text, run.s + 1, run.e - run.s)").alias("text"))
+    found = each.select(F.col("doc_id").alias("d0"), "of", "from", *_identity(each)).join(repeated_spans(each, length, gram), ["d", "t"])
+    shifted = F.transform("spans", lambda x: F.struct((x.s + F.col("from")).alias("s"), (x.e + F.col("from")).alias("e")))
+    spans = found.groupBy(F.col("d0").alias("d"), F.col("of").alias("t")).agg(F.flatten(F.collect_set(shifted)).alias("spans"))
+    none, also, zero = F.array().cast("array<struct<s:int,e:int>>"), ("n_passages", "passage_words"), F.lit(0).cast("long")
+    gone = F.concat(F.coalesce("spans", none), F.coalesce("gone", none)).alias("gone")
+    cut = bounded_batches(again.join(spans, ["d", "t"], "left").select("doc_id", "text", "spans", gone, *also))
+    cut = cut.mapInArrow(lambda b: _cut(b, also, True), f"{_RESULT}, n_passages long, passage_words long, rest binary")
+    plain = seen.filter(~long).select("doc_id", "n_bytes", zero.alias("n_removed"), zero.alias("n_spans"), "kept_sha256", *also, "rest")
+    return plain.unionByName(cut.drop("kept"))
 
 
 def op7_repeat_removal(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return without_repeats(documents(spark, sf_dir)).drop("kept")
+    """The contract's columns are of repeats of ``LENGTH`` bytes. Further ones: n_passages and passage_words (runs of over
+    50 words that repeats of ``PASSAGE`` bytes cover) and ``rest``, the text without both, as valid UTF-8."""
+    out = without_repeats_and_passages(documents(spark, sf_dir))
+    return out.withColumn("rest", F.make_valid_utf8(F.col("rest").cast("string")))
 
 
 QUERIES = {"op7_repeat_removal": op7_repeat_removal}
