@@ -1,5 +1,11 @@
 """The same operators as tables: layouts, plans, graphs, streams, and queries against SQL."""
 
+import os
+import shutil
+import subprocess
+import sys
+from pathlib import Path
+
 import numpy as np
 import pandas as pd
 import pytest
@@ -249,3 +255,13 @@ def test_knn_mesh_of_many_vectors(spark):
     near = np.argsort(-sim, axis=1, kind="stable")[:, :3]
     want = {(min(i, j), max(i, j)) for i, row in enumerate(near.tolist()) for j in row}
     assert len(got) == len(want) and set(zip(got.src, got.dst, strict=True)) == want
+
+
+@pytest.mark.parametrize("gone", [("solenoid/llm", "tests/llm", "corpus_pipeline.py"), ("solenoid/llm", "tests/llm")])
+def test_the_rest_stands_without_the_training_data_operators(tmp_path, gone):
+    root = Path(__file__).resolve().parents[1]
+    copy = tmp_path / "copy"
+    shutil.copytree(root, copy, ignore=shutil.ignore_patterns(".git", "__pycache__", ".pytest_cache", *(Path(g).name for g in gone)))
+    code = "import __spark_entry__ as e; q, o = e.queries(), e.oracle_sql(); assert 'm38_solve_stokes' in q and set(o) <= set(q); print(sorted(k for k in q if k.startswith('op') or k == 'pipeline'))"
+    done = subprocess.run([sys.executable, "-c", code], cwd=copy, env=os.environ | {"PYTHONPATH": str(copy)}, capture_output=True, text=True)
+    assert done.returncode == 0 and done.stdout.strip() == "[]", done.stderr
