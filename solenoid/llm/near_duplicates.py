@@ -3,10 +3,12 @@
 Words (A-Z lower-cased, cut at blanks) make runs of ``WORDS``; texts link if their sets of runs have a Jaccard
 similarity of ``LEAST`` or more. Documents of equal word sequence are one text with a count of copies. A text's signature
 is split into bands, with rows and bands chosen for a recall of ``RECALL`` at exactly ``LEAST`` (closer texts are missed
-less). Texts that share a band's hash are tied to the band's least text, ties give candidate groups, and a group's texts
-travel once to the task that compares all of them by matrix products over shared runs, so no pair is ever a row. A group
-of more than ``BLOCK`` texts is dealt into blocks, and each pair of blocks is a task of its own: every pair is still
-compared, in bounded memory.
+less). Texts that share a band's hash are tied to the band's least text, ties give candidate groups, and the texts of a
+group of at most ``BLOCK`` travel once to the task that compares all of them by matrix products over shared runs, so no
+pair is ever a row. A larger group is compared the way that takes fewer comparisons: whole, or band by band, where the
+texts of each bucket of equal band hashes are compared and a pair counts in the first band that it shares (a chain of
+false ties makes a large group of small buckets). Either is dealt into blocks of ``BLOCK``, and each pair of blocks is a
+task of its own: every pair of band mates is compared, in bounded memory.
 
 The result has a row for each document: ``class_id`` (least doc_id among all linked to it, directly or through others),
 ``n_links`` (other documents within ``LEAST``, copies counted), ``n_copies``. Texts without words (null, empty) link to
@@ -126,7 +128,7 @@ def _roots(n: int, i: np.ndarray, j: np.ndarray) -> np.ndarray:
 
 
 def _compare(batches: Iterator[pa.RecordBatch], words: int, least: float) -> Iterator[pa.RecordBatch]:
-    """Rows arrive sorted by unit (group, block, block); each unit is compared as a whole."""
+    """Rows arrive sorted by unit (group or bucket, block, block); each unit is compared as a whole."""
     unit, rows = None, []
 
     def solve() -> pa.RecordBatch:
@@ -134,9 +136,13 @@ def _compare(batches: Iterator[pa.RecordBatch], words: int, least: float) -> Ite
         nodes = [r for k, r in enumerate(rows) if not k or r[:2] != rows[k - 1][:2]]
         sets = [r[4] for r in nodes]
         block = np.array([r[3] for r in nodes])
-        _, x, y = unit
+        _, x, y, band = unit
         one = block == x
         i, j = linked(sets, one, one if x == y else block == y, least)
+        if band >= 0:
+            values = np.array([r[6] for r in nodes])
+            mine = (values[i] == values[j]).argmax(1) == band
+            i, j = i[mine], j[mine]
         n, copies = len(nodes), np.array([r[2] for r in nodes])
         texts = np.bincount(i, minlength=n) + np.bincount(j, minlength=n)
         links = (np.bincount(i, copies[j], n) + np.bincount(j, copies[i], n)).astype(np.int64)
@@ -147,17 +153,32 @@ def _compare(batches: Iterator[pa.RecordBatch], words: int, least: float) -> Ite
     for piece in pieces(batches):
         hashes, at = word_hashes(*text_bytes(piece.column("text")))
         runs, begin = shingles(hashes, at, words)
-        cols = [piece.column(c).to_pylist() for c in ("d", "t", "copies", "block", "blocks", "gd", "gt", "x", "y")]
-        for k, (d, t, copies, block, blocks, gd, gt, x, y) in enumerate(zip(*cols, strict=True)):
-            if unit != ((gd, gt), x, y):
+        cols = [piece.column(c).to_pylist() for c in ("d", "t", "copies", "block", "blocks", "gd", "gt", "x", "y", "band", "bands")]
+        for k, (d, t, copies, block, blocks, gd, gt, x, y, band, bands) in enumerate(zip(*cols, strict=True)):
+            if unit != ((gd, gt), x, y, band):
                 if len(rows) > 1:
                     yield solve()
-                unit, rows = ((gd, gt), x, y), []
-            rows.append((d, t, copies, block, np.unique(runs[begin[k] : begin[k + 1]]), blocks))
+                unit, rows = ((gd, gt), x, y, band), []
+            rows.append((d, t, copies, block, np.unique(runs[begin[k] : begin[k + 1]]), blocks, bands))
     if len(rows) > 1:
         yield solve()
 
 
+def _buckets(groups: DataFrame, texts: DataFrame, room: Column) -> DataFrame:
+    """(root, band, h, blocks, n): buckets of equal band hashes that hold several texts of a group; of buckets with equal
+    members only the one of the first band, which is the first that any pair in them can share."""
+    banded = groups.join(texts.select("v", "runs", "bands"), "v").select("root", "v", "runs", F.posexplode("bands").alias("band", "h"))
+    every = banded.groupBy("root", "band", "h").agg(room, F.count("*").alias("n"), F.sum(F.xxhash64("v").cast("decimal(38,0)")).alias("s1"), F.bit_xor(F.xxhash64("v", F.lit(1))).alias("s2")).filter("n > 1")
+    first = every.groupBy("root", "n", "s1", "s2").agg(F.min(F.struct("band", "h", "blocks")).alias("b"))
+    return first.select("root", "b.band", "b.h", "b.blocks", "n")
+
+
+def _units(rows: DataFrame, gd: Column, gt: Column, split: Column) -> DataFrame:
+    """A row for each text and pair of blocks that it takes part in; ``blocks`` becomes ``split`` (1: a unit is a group)."""
+    out = rows.select(F.col("v.d").alias("d"), F.col("v.t").alias("t"), "copies", "band", "bands", gd.alias("gd"), gt.alias("gt"), split.cast("int").alias("blocks"), F.pmod(F.xxhash64("v"), F.col("blocks")).cast("int").alias("block"), F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("other"))
+    return out.withColumn("x", F.least("block", "other")).withColumn("y", F.greatest("block", "other")).drop("other")
+
+
 def similarity_join(docs: DataFrame, words: int = WORDS, least: float = LEAST, recall: float = RECALL) -> DataFrame:
     """doc_id, class_id, n_links, n_text_links (other texts), n_copies (rows of equal words, itself included)."""
     return _classified(docs, words, least, recall).select("doc_id", "class_id", "n_links", "n_text_links", "n_copies")
@@ -174,12 +195,22 @@ def _classified(docs: DataFrame, words: int, least: float, recall: float) -> Dat
     ties = banded.join(heads, ["k", "h"]).filter("v <> head").select(F.col("v").alias("a"), F.col("head").alias("b"))
     groups = durable(components(ties, "ties"), "groups").select("v", "root")
     member = groups.join(texts.select("v", "runs", "copies"), "v")
-    blocks = durable(member.groupBy("root").agg(F.greatest(F.ceil(F.count("*") / BLOCK), F.ceil(F.sum("runs") / BLOCK_RUNS)).cast("int").alias("blocks")), "group-blocks")
-    placed = member.join(blocks, "root").withColumn("block", F.pmod(F.xxhash64("v"), F.col("blocks")).cast("int"))
-    units = placed.select(F.col("v.d").alias("d"), F.col("v.t").alias("t"), "copies", "block", "blocks", F.col("root.d").alias("gd"), F.col("root.t").alias("gt"), F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("other"))
-    units = units.withColumn("x", F.least("block", "other")).withColumn("y", F.greatest("block", "other")).drop("other")
+    room = F.greatest(F.ceil(F.count("*") / BLOCK), F.ceil(F.sum("runs") / BLOCK_RUNS)).cast("int").alias("blocks")
+    blocks = durable(member.groupBy("root").agg(room, F.count("*").alias("n")), "group-blocks")
+    placed, none = member.join(blocks, "root"), F.lit(None).cast("array<long>")
+    units = _units(placed.withColumn("band", F.lit(-1)).withColumn("bands", none), F.col("root.d"), F.col("root.t"), F.col("blocks"))
+    large = blocks.filter("blocks > 1")
+    if not large.isEmpty():
+        buckets = durable(_buckets(groups.join(large.select("root"), "root"), texts, room), "buckets")
+        cheap = buckets.groupBy("root").agg(F.sum(F.col("n") * F.col("n")).alias("pairs")).join(large, "root").filter("pairs < n * n").select("root")
+        cheap = durable(cheap, "by-bands")
+        each = texts.select("v", "runs", "copies", "bands").join(groups, "v").join(cheap, "root").select("v", "copies", "bands", F.posexplode("bands").alias("band", "h"))
+        each = each.join(buckets.join(cheap, "root").select("band", "h", "blocks"), ["band", "h"])
+        units = placed.join(cheap, "root", "left_anti").withColumn("band", F.lit(-1)).withColumn("bands", none)
+        units = _units(units, F.col("root.d"), F.col("root.t"), F.col("blocks")).unionByName(_units(each, F.lit(0).cast("long"), F.col("h"), F.col("blocks") + 1))
     parts = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    full = docs.select(*_identity(), "text").join(units, ["d", "t"]).repartition(parts, "gd", "gt", "x", "y").sortWithinPartitions("gd", "gt", "x", "y")
+    unit = ("gd", "gt", "x", "y", "band")
+    full = docs.select(*_identity(), "text").join(units, ["d", "t"]).repartition(parts, *unit).sortWithinPartitions(*unit)
     found = durable(full.mapInArrow(lambda b: _compare(b, words, least), "d long, t long, rd long, rt long, links long, texts long, blocks int"), "links")
     node, root = F.struct("d", "t"), F.struct(F.col("rd").alias("d"), F.col("rt").alias("t"))
     local = found.filter("blocks = 1").select(node.alias("v"), root.alias("root"))
@@ -195,10 +226,12 @@ def _classified(docs: DataFrame, words: int, least: float, recall: float) -> Dat
 
 
 def keep_one(docs: DataFrame, words: int = WORDS, least: float = LEAST) -> DataFrame:
-    """Rows of ``docs`` with their own columns, one of each class: its row with the least id."""
+    """Rows of ``docs`` with their own columns, one of each class: its row with the least id (of several that share id and
+    text, the one with the least hash of all its columns). Empty table: no rows."""
     own = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("_row"), *_identity())
     heads = _classified(docs.select("doc_id", "text"), words, least, RECALL).filter("d = class_id AND t = class_t").select("d", "t").distinct()
-    return own.join(heads, ["d", "t"], "left_semi").dropDuplicates(["d", "t"]).select("_row.*")
+    order = F.xxhash64(F.to_json("_row") if "map<" in docs.schema.simpleString() else F.col("_row"))
+    return own.join(heads, ["d", "t"], "left_semi").groupBy("d", "t").agg(F.min_by("_row", order).alias("_row")).select("_row.*")
 
 
 def op1_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
