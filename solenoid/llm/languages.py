@@ -1,14 +1,16 @@
 """Language ID by mixture inference: a document is a mixture of languages, each a distribution over byte trigrams.
 
 Training counts trigrams (A-Z lower-cased, other ASCII taken as blanks, hashed to ``BUCKETS``) of about ``per_lang``
-labelled documents of each language, chosen by a hash of their text. For a document, expectation-maximisation finds the
-languages' proportions that make its trigrams likeliest; language sets are nested (the k strongest of the full fit), each
-is fitted anew, and the set with the best likelihood less ``PENALTY`` * log(trigrams) for each further language wins. All
-documents of a batch are fitted at once on flat arrays. A language whose proportion starts at 0 stays there, which is how
-sets are held. The model is ``BUCKETS`` floats a language, whatever the corpus.
-
-Null texts and texts without a letter are ``und`` with score 0; so is everything when nothing could be learned. Ties go
-to the first language by name. Repeated rows get equal answers.
+labelled documents of each language, chosen by a hash of their text, each distinct text once; the ``MOST_LANGS`` labels of
+the most documents are learned (ties by name). For a document, expectation-maximisation finds the languages' proportions
+that make its trigrams likeliest; language sets are nested (the k strongest of the full fit), each is fitted anew, and
+sets grow as long as the larger one has the better likelihood less ``PENALTY`` * log(trigrams) for each further language.
+All documents of a batch are fitted at once on flat arrays, and none has a part in another's answer. A language whose
+proportion starts at 0 stays there, which is how sets are held. The model is ``BUCKETS`` floats a language, whatever the
+corpus.
+
+Null texts and texts without a letter are ``und`` with score 0; so is everything when nothing could be learned. A very
+long text is counted in parts. Ties go to the first language by name. Repeated rows get equal answers.
 """
 
 from __future__ import annotations
@@ -23,7 +25,8 @@ from pyspark.sql import functions as F
 from solenoid.llm.common import CHUNK_BYTES, LONG_BYTES, bounded_batches, documents, pieces, text_bytes
 
 BUCKETS = 1 << 16
-PER_LANG, FOLDS, STEPS, PENALTY = 600, 5, 12, 6.0
+PER_LANG, MOST_LANGS, FOLDS, STEPS, PENALTY = 600, 256, 5, 12, 6.0
+_RANGE = 1 << 62
 
 _FOLDED = np.full(256, 32, np.uint8)
 _FOLDED[128:] = np.arange(128, 256)
@@ -61,15 +64,20 @@ def train_fold(doc_id: Column) -> Column:
     return F.coalesce(F.pmod(F.crc32(doc_id.cast("string").cast("binary")), F.lit(FOLDS)) != 0, F.lit(True))
 
 
+def sample_limit(size: int, per_lang: int) -> int:
+    """Texts whose hash in ``_RANGE`` falls under this limit are about ``per_lang`` of ``size``, however many those are."""
+    return _RANGE if size <= per_lang else _RANGE * per_lang // size
+
+
 def fit(docs: DataFrame, per_lang: int = PER_LANG) -> tuple[list[str], np.ndarray]:
     """The languages, in order of name, and the probability of each bucket (a row for each language)."""
     labelled = docs.filter(train_fold(F.col("doc_id")) & F.col("lang").isNotNull() & F.col("text").isNotNull()).select("lang", "text")
-    sizes = {r["lang"]: r["count"] for r in labelled.groupBy("lang").count().collect()}
+    sizes = {r["lang"]: r["count"] for r in labelled.groupBy("lang").count().orderBy(F.desc("count"), "lang").limit(MOST_LANGS).collect()}
     langs = sorted(sizes)
     if not langs:
         return [], np.zeros((0, BUCKETS), np.float32)
-    part = F.create_map(*[x for k in langs for x in (F.lit(k), F.lit(int(min(1.0, per_lang / sizes[k]) * 1_000_000)))])
-    sample = labelled.filter(F.pmod(F.xxhash64("text"), F.lit(1_000_000)) < part[F.col("lang")])
+    part = F.create_map(*[x for k in langs for x in (F.lit(k), F.lit(sample_limit(sizes[k], per_lang)))])
+    sample = labelled.filter(F.pmod(F.xxhash64("text"), F.lit(_RANGE)) < part[F.col("lang")]).dropDuplicates(["lang", "text"])
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         total: dict[str, np.ndarray] = {}
@@ -127,13 +135,14 @@ class MixtureModel:
         top = np.argmax(alone, axis=1)  # a set of one is the likeliest single language
         best, chosen = alone[np.arange(len(rows)), top], np.eye(self.n_langs, dtype=np.float32)[top]
         for k in range(2, self.n_langs + 1):
-            if k > 2 and not (chosen > 0).sum(1).max() >= k - 1:
+            grown = (chosen > 0).sum(1) == k - 1  # sets of k - 1 that won, each document by itself
+            if not grown.any():
                 break
             held = np.where(rank < k, share, 0)
             held = held / held.sum(1, keepdims=True)
             fitted, like = self._em(prob, weight, begin, size, held.astype(np.float32), STEPS // 2)
             like = like - (k - 1) * cost
-            better = like > best
+            better = grown & (like > best)
             best, chosen = np.where(better, like, best), np.where(better[:, None], fitted, chosen)
         out[rows], had[rows] = chosen, True
         return out, had
