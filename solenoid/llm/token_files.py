@@ -1,6 +1,7 @@
 """Token ids in Arrow files of equal-length sequences and masks, read back without copies.
 
-Documents are range-partitioned by id (one shuffle of the text), tokenised in ascending order and written, one file for
+Documents are range-partitioned by id and text hash (one shuffle of the text; many rows of one id, or of none, are dealt
+to several tasks), tokenised in ascending order and written, one file for
 each partition, in the Arrow random-access stream format: record batches of ``ROWS`` rows, each a fixed-size list of
 ``length`` ids and one of ``length`` mask bits (off only in the padding of a file's last sequence). Documents follow
 each other without gaps, so row r of a file holds ids r * length onwards. An index table (Parquet) gives each document's
@@ -262,7 +263,7 @@ def write_tokens(docs: DataFrame, tokenizer: str, folder: str, length: int = LEN
         if out is not None:
             out.close()
 
-    ordered = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").repartitionByRange(parts, "doc_id").sortWithinPartitions("doc_id", F.xxhash64("text"))
+    ordered = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").repartitionByRange(parts, "doc_id", F.xxhash64("text")).sortWithinPartitions("doc_id", F.xxhash64("text"))
     bounded_batches(ordered)
     index = durable(ordered.mapInArrow(write, _INDEX), "token-index")
     before = index.groupBy("part").agg(F.sum("n_tokens").alias("n")).select("part", (F.sum("n").over(Window.orderBy("part")) - F.col("n")).alias("before"))
