@@ -57,6 +57,13 @@ def let(value: Column, body) -> Column:
     return F.get(F.transform(F.array(value), body), F.lit(0))
 
 
+def numbered(rows: DataFrame, n: Column, name: str, chunk: int = 4096) -> DataFrame:
+    """Each row ``n`` times (0 or less: it goes), with a number from 0 in column ``name``; no array exceeds ``chunk`` items
+    by much unless ``n`` exceeds its square."""
+    some = rows.withColumn("_n", n.cast("long")).filter("_n > 0").withColumn("_from", F.explode(F.sequence(F.lit(0).cast("long"), F.expr("_n - 1"), F.lit(chunk).cast("long"))))
+    return some.withColumn(name, F.explode(F.sequence(F.col("_from"), F.least(F.col("_n"), F.col("_from") + chunk) - 1))).drop("_n", "_from")
+
+
 def whole_text(column: str = "text") -> Column:
     return F.coalesce(F.col(column), F.lit(""))
 

@@ -6,8 +6,10 @@ use costs k-1 (convex: first uses are free, repeats dearer, ``REPEATS`` uses at
 quota; the cheapest flow says how many words each pattern gives to each source. Words of a pattern are then dealt to
 documents by a seeded hash: all get the whole uses, and those with the lowest hashes one more until the pattern's words
 are spent, the last one in part. The last document is found from sizes by hash bucket and an order inside the one
-bucket where the spending ends, so no pattern, however large, is sorted as a whole. Equal inputs and seeds give equal
-results. Null text has size 0 and gets nothing; null sources are a source of their own, last in the order.
+bucket where the spending ends, so no pattern, however large, is sorted as a whole; buckets grow in number with the rows.
+Equal inputs and seeds give equal results. Null text has size 0 and gets nothing; null sources are a source of their own,
+last in the order. Of rows that are equal in id and text as many are used as the words need. A very long text is a row
+like any other. Empty table: no rows.
 """
 
 from __future__ import annotations
@@ -17,11 +19,12 @@ import heapq
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from solenoid.llm.common import count_words, documents, durable, whole_text
+from solenoid.llm.common import count_words, documents, durable, numbered, whole_text
 
 REPEATS = 3
 MOST_PATTERNS = 100_000
-BUCKETS = 1024
+#: Rows of a pattern are found by hash buckets, at least so many and one for so many rows.
+BUCKETS, BUCKET_ROWS = 1024, 100_000
 
 
 def capped_targets(sizes: list[int], weights: list[float], most: float = REPEATS) -> list[float]:
@@ -42,7 +45,11 @@ def capped_targets(sizes: list[int], weights: list[float], most: float = REPEATS
 
 
 class _Flow:
-    """Successive cheapest augmenting paths with node potentials; integer capacities, costs of 0 or more."""
+    """Cheapest flow by node potentials; integer capacities, costs of 0 or more.
+
+    All paths of equal cost are filled together, by blocking flows over the edges that the potentials make free, so the
+    searches number as many as the costs of paths, and not as the paths.
+    """
 
     def __init__(self, n: int) -> None:
         self.edges: list[list] = []
@@ -77,14 +84,45 @@ class _Flow:
             for v in range(len(height)):
                 if v not in near:
                     height[v] += near[sink]
-            path, v = [], sink
-            while v != source:
-                path.append(back[v])
-                v = self.edges[back[v] ^ 1][0]
-            push = min(self.edges[e][1] for e in path)
-            for e in path:
-                self.edges[e][1] -= push
-                self.edges[e ^ 1][1] += push
+            while self._fill(source, sink, height):
+                pass
+
+    def _fill(self, source: int, sink: int, height: list[int]) -> bool:
+        """Adds a blocking flow over free edges from level to level; False if the sink is out of reach."""
+        level, line = {source: 0}, [source]
+        for u in line:
+            for e in self.out[u]:
+                v, room, cost = self.edges[e]
+                if room > 0 and v not in level and cost + height[u] == height[v]:
+                    level[v] = level[u] + 1
+                    line.append(v)
+        if sink not in level:
+            return False
+        at, path, u = [0] * len(self.out), [], source
+        while True:
+            if u == sink:
+                push = min(self.edges[e][1] for e in path)
+                for e in path:
+                    self.edges[e][1] -= push
+                    self.edges[e ^ 1][1] += push
+                k = next(i for i, e in enumerate(path) if not self.edges[e][1])
+                u = self.edges[path[k] ^ 1][0]
+                del path[k:]
+                continue
+            while at[u] < len(self.out[u]):
+                e = self.out[u][at[u]]
+                v, room, cost = self.edges[e]
+                if room > 0 and level.get(v) == level[u] + 1 and cost + height[u] == height[v]:
+                    path.append(e)
+                    u = v
+                    break
+                at[u] += 1
+            else:
+                if u == source:
+                    return True
+                e = path.pop()
+                u = self.edges[e ^ 1][0]
+                at[u] += 1
 
 
 def _competing(patterns) -> list[list[tuple]]:
@@ -139,6 +177,8 @@ def _planned(docs: DataFrame, weights, sources: Column | None, repeats: int, see
     """
     spark = docs.sparkSession
     sized = durable(docs.select(*_keys(sources, seed)), "sized")
+    buckets = max(BUCKETS, sized.count() // BUCKET_ROWS)
+    sized = sized.withColumn("bucket", _bucket(buckets))
     by_pattern = sized.groupBy("key").agg(F.first("pattern").alias("pattern"), F.sum("size").alias("size")).limit(MOST_PATTERNS + 1).collect()
     if len(by_pattern) > MOST_PATTERNS:
         raise ValueError(f"more than {MOST_PATTERNS} membership patterns; merge sources first")
@@ -159,7 +199,8 @@ def _planned(docs: DataFrame, weights, sources: Column | None, repeats: int, see
     ahead = placed.groupBy("key", "rest", "bucket").agg(F.sum("size").alias("n")).withColumn("before", F.sum("n").over(Window.partitionBy("key").orderBy("bucket")) - F.col("n"))
     edge = {r.key: (r.bucket, r.before) for r in ahead.filter("before <= rest AND rest < before + n").select("key", "bucket", "before").collect()}
     for p in plan:
-        p["edge"], p["before"] = edge.get(p["key"], (BUCKETS, 0))
+        p["edge"], p["before"] = edge.get(p["key"], (buckets, 0))
+        p["buckets"] = buckets
     return sized, placed.join(_small(spark, plan, "key string, edge int, before long"), "key"), plan
 
 
@@ -168,7 +209,11 @@ def _keys(sources: Column | None, seed: int) -> list[Column]:
     crc = F.crc32(whole_text().cast("binary"))
     order = F.xxhash64(F.col("doc_id"), F.lit(seed))
     key = F.array_join(F.transform(pattern, lambda s: F.coalesce(F.concat(F.length(s), F.lit(":"), s), F.lit("-"))), ",")
-    return [F.col("doc_id"), count_words(whole_text()).alias("size"), pattern.alias("pattern"), key.alias("key"), crc.alias("crc"), order.alias("h"), F.pmod(order, F.lit(BUCKETS)).cast("int").alias("bucket")]
+    return [F.col("doc_id"), count_words(whole_text()).alias("size"), pattern.alias("pattern"), key.alias("key"), crc.alias("crc"), order.alias("h")]
+
+
+def _bucket(buckets: int) -> Column:
+    return F.pmod("h", F.lit(buckets)).cast("int")
 
 
 def _small(spark: SparkSession, rows: list[dict], schema: str) -> DataFrame:
@@ -200,20 +245,25 @@ def mixed_rows(docs: DataFrame, weights=None, sources: Column | None = None, rep
     """The mix itself: rows of ``docs`` with their own columns, each as often as it is used; rows not used go.
 
     A row whose last use is partial is used whole. Decisions reach the rows as one broadcast line for each pattern, so
-    texts are neither shuffled nor copied before they are repeated.
+    texts are neither shuffled nor copied before they are repeated, but for the rows equal in id and text to the last one
+    of their pattern: those are counted, and as many are used as the words need.
     """
     _, ready, plan = _planned(docs, weights, sources, repeats, seed, total)
-    last = ready.filter("bucket = edge").withColumn("need", _ahead_inside()).filter("need > 0")
-    cut = {r.key: r.cut for r in last.groupBy("key").agg(F.max(F.struct("h", "doc_id", "crc")).alias("cut")).collect()}
+    last = ready.filter("bucket = edge").withColumn("need", _ahead_inside()).filter("need > 0 AND size > 0")
+    cut = {r.key: r.cut for r in last.groupBy("key").agg(F.max(F.struct("h", "doc_id", "crc", "size", "need")).alias("cut")).collect()}
     for p in plan:
         c = cut.get(p["key"])
-        p |= {"some": c is not None, "ch": c and c.h, "ci": c and c.doc_id, "cc": c and c.crc}
-    table = _small(docs.sparkSession, plan, "key string, whole long, edge int, some boolean, ch long, ci long, cc long")
-    own = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("_row"), *_keys(sources, seed)).join(table, "key")
-    within = F.col("some") & (F.struct("h", F.col("doc_id").cast("long").alias("doc_id"), "crc") <= F.struct(F.col("ch").alias("h"), F.col("ci").alias("doc_id"), F.col("cc").alias("crc")))
-    more = F.when(F.col("size") == 0, F.lit(0)).when(F.col("bucket") < F.col("edge"), F.lit(1)).when((F.col("bucket") == F.col("edge")) & within, F.lit(1)).otherwise(F.lit(0))
-    uses = F.when(F.col("size") == 0, F.lit(0)).otherwise(F.col("whole") + more)
-    return own.withColumn("_uses", uses.cast("int")).filter("_uses > 0").select("_row", F.explode(F.array_repeat(F.lit(1), F.col("_uses")))).select("_row.*")
+        p |= {"some": c is not None, "ch": c and c.h, "ci": c and c.doc_id, "cc": c and c.crc, "times": -(-c.need // c["size"]) if c else 0}
+    table = _small(docs.sparkSession, plan, "key string, whole long, edge int, buckets int, some boolean, ch long, ci long, cc long, times long")
+    own = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("_row"), *_keys(sources, seed)).join(table, "key").filter("size > 0")
+    here, there = F.struct("h", F.col("doc_id").cast("long").alias("doc_id"), "crc"), F.struct(F.col("ch").alias("h"), F.col("ci").alias("doc_id"), F.col("cc").alias("crc"))
+    own = own.withColumn("bucket", F.pmod("h", "buckets").cast("int")).withColumn("tied", F.col("some") & (here == there))
+    more = F.when(F.col("bucket") < F.col("edge"), F.lit(1)).when((F.col("bucket") == F.col("edge")) & F.col("some") & (here < there), F.lit(1)).otherwise(F.lit(0))
+    clear = own.filter(~F.col("tied")).select("_row", (F.col("whole") + more).alias("uses"))
+    tied = own.filter("tied").groupBy("key", "_row", "whole", "times").agg(F.count("*").alias("n"))
+    ahead = F.coalesce(F.sum("n").over(Window.partitionBy("key").orderBy(F.xxhash64("_row")).rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+    tied = tied.withColumn("ahead", ahead).select("_row", (F.col("whole") * F.col("n") + F.greatest(F.lit(0), F.least(F.col("n"), F.col("times") - F.col("ahead")))).alias("uses"))
+    return numbered(clear.unionByName(tied), F.col("uses"), "_k").select("_row.*")
 
 
 def op5_source_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
