@@ -4,10 +4,13 @@ A row's slot is the first 12 bits of md5(doc_id), so it never changes. Bytes and
 map-side combine: at most ``SLOTS`` rows, whatever the input's size, and this summary alone comes to the driver. Version
 1 of a map deals slots out in turn. ``rebalance`` moves slots from the fullest shard to the emptiest while that brings
 them nearer, so that law ``bytes`` holds (shards near equal in bytes). ``grow`` adds a shard, and slots move only into
-it. Ranks inside a shard need no sort of a shard: a slot's rows are numbered inside the slot, and the slot's offset
-inside its shard comes from the summary.
+it. Maps are stored by version; a run starts from the latest one and adds its own if it edits it. Ranks inside a shard
+need no sort of a shard: equal rows are counted, the distinct ones are numbered inside ``PARTS`` parts of a slot by text
+(one id may hold many rows), and offsets come from the summaries.
 
-Equal rows are each dealt; rows with one id share a slot. A null id hashes as the empty string. Null text has size 1.
+Equal rows are each dealt; rows with one id share a slot. A null id hashes as the empty string. Null text has size 1. A
+very long text weighs what it weighs: its shard takes less of the rest. Rows that tie in id are numbered by the checksum
+of their text. Empty table: no rows.
 """
 
 from __future__ import annotations
@@ -17,9 +20,10 @@ from dataclasses import dataclass, replace
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from solenoid.llm.common import documents, durable, whole_text
+from solenoid.llm.common import documents, durable, numbered, whole_text
+from solenoid.sources.scratch import scratch_path
 
-SLOTS = 4096
+SLOTS, PARTS = 4096, 256
 
 
 def virtual_slot(key: Column) -> Column:
@@ -119,26 +123,47 @@ def slotted(docs: DataFrame) -> DataFrame:
 
 
 def slot_sizes(rows: DataFrame) -> list[tuple[int, int, int]]:
-    """(slot, bytes, rows), at most ``SLOTS`` of them."""
-    return [tuple(r) for r in rows.groupBy("virtual_slot").agg(F.sum("size"), F.count("*")).collect()]
-
-
-def shard(docs: DataFrame, n_shards: int = 8, slot_map: SlotMap | None = None) -> tuple[DataFrame, SlotMap]:
-    """Rows with their shard and gapless ``slot`` inside it, and the map that was used (``slot_map`` rebalanced)."""
-    rows = durable(slotted(docs), "slotted")
+    """(slot, bytes, rows), at most ``SLOTS`` of them; ``rows`` are distinct rows with their number ``n``."""
+    return [tuple(r) for r in rows.groupBy("virtual_slot").agg(F.sum(F.col("size") * F.col("n")), F.sum("n")).collect()]
+
+
+def stored_map(spark: SparkSession, path: str, n_shards: int) -> SlotMap:
+    """The latest map at ``path``; where there is none, slots dealt in turn, stored as version 1."""
+    jpath = spark._jvm.org.apache.hadoop.fs.Path(path)
+    if jpath.getFileSystem(spark._jsparkSession.sessionState().newHadoopConf()).exists(jpath):
+        return SlotMap.load(spark, path)
+    first = SlotMap.dealt(n_shards)
+    first.save(spark, path)
+    return first
+
+
+def shard(docs: DataFrame, n_shards: int = 8, slot_map: SlotMap | None = None, maps: str | None = None) -> tuple[DataFrame, SlotMap]:
+    """Rows with their shard and gapless ``slot`` inside it, and the map that was used: ``slot_map``, or the latest one
+    stored at ``maps``, rebalanced. An edited map is added to ``maps``."""
+    if maps:
+        slot_map = slot_map or stored_map(docs.sparkSession, maps, n_shards)
+    rows = durable(slotted(docs).groupBy("doc_id", "size", "text_crc32", "virtual_slot").agg(F.count("*").alias("n")), "slotted")
     summary = slot_sizes(rows)
-    final = (slot_map or SlotMap.dealt(n_shards)).rebalance({s: b for s, b, _ in summary})
+    given = slot_map or SlotMap.dealt(n_shards)
+    final = given.rebalance({s: b for s, b, _ in summary})
+    if maps and final.version > given.version:
+        final.save(docs.sparkSession, maps)
     ahead, offset = [0] * final.n_shards, [0] * SLOTS
     for s, _, n in sorted(summary):
         offset[s] = ahead[final.shards[s]]
         ahead[final.shards[s]] += n
-    inside = F.row_number().over(Window.partitionBy("virtual_slot").orderBy("doc_id", "text_crc32", "size")) - 1
-    base = F.element_at(F.lit(offset), F.col("virtual_slot") + 1)
-    return rows.select("doc_id", "size", "text_crc32", F.lit("bytes").alias("law"), final.column(F.col("virtual_slot")).alias("shard"), (base + inside).cast("long").alias("slot"), F.lit(None).cast("int").alias("grown_shard"), "virtual_slot", F.lit(final.version).alias("map_version")), final
+    rows = rows.withColumn("part", F.pmod(F.xxhash64("text_crc32", "size"), F.lit(PARTS)).cast("int"))
+    parts = rows.groupBy("virtual_slot", "part").agg(F.sum("n").alias("m"))
+    parts = parts.select("virtual_slot", "part", (F.sum("m").over(Window.partitionBy("virtual_slot").orderBy("part")) - F.col("m")).alias("before"))
+    inside = F.sum("n").over(Window.partitionBy("virtual_slot", "part").orderBy("doc_id", "text_crc32", "size")) - F.col("n")
+    base = F.element_at(F.lit(offset), F.col("virtual_slot") + 1) + F.col("before")
+    placed = rows.withColumn("inside", inside).join(parts, ["virtual_slot", "part"]).withColumn("first", base + F.col("inside"))
+    each = numbered(placed, F.col("n"), "k")
+    return each.select("doc_id", "size", "text_crc32", F.lit("bytes").alias("law"), final.column(F.col("virtual_slot")).alias("shard"), (F.col("first") + F.col("k")).cast("long").alias("slot"), F.lit(None).cast("int").alias("grown_shard"), "virtual_slot", F.lit(final.version).alias("map_version")), final
 
 
 def op6_slot_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return shard(documents(spark, sf_dir))[0]
+    return shard(documents(spark, sf_dir), maps=scratch_path(spark, "slot-maps"))[0]
 
 
 QUERIES = {"op6_slot_sharding": op6_slot_sharding}
