@@ -84,6 +84,39 @@ def test_near_duplicates_in_blocks(spark, monkeypatch):
     assert bag(got) == bag(_classes(rows))
 
 
+@pytest.mark.parametrize("step", [10, 3])
+def test_chains_of_near_copies_are_compared_band_by_band(spark, monkeypatch, step):
+    """Windows that move along one text: a large group of small buckets, which is cheaper by bands than as a whole."""
+    words = prose(21, 1200).split()
+    rows = [(i, " ".join(words[step * i : step * i + 150]), None, None, None) for i in range(70)]
+    monkeypatch.setattr(near_duplicates, "BLOCK", 8)
+    used = []
+    monkeypatch.setattr(near_duplicates, "_units", lambda rows, *a, f=near_duplicates._units: used.append("h" in rows.columns) or f(rows, *a))
+    got = near_duplicates.similarity_join(table(spark, rows, clash=False)).select("doc_id", "class_id", "n_links").collect()
+    assert bag(got) == bag(_classes(rows)) and used == [False, False, True]
+
+
+def test_recall_of_bands_at_the_limit():
+    """Of pairs at a similarity of little over 0.80, 1 in 1000 may be missed: of 1000 pairs, at most 5."""
+    bands, rows = near_duplicates.choose_bands()
+    rng, missed = np.random.default_rng(8), 0
+    for _ in range(1000):
+        n = int(rng.integers(60, 300))
+        edit = int(n * rng.uniform(0.093, 0.111))
+        x = rng.integers(1, 1 << 63, n + edit, dtype=np.uint64)
+        pair = np.concatenate([x[:n], x[edit:]])
+        assert 0.8 <= (n - edit) / (n + edit) < 0.86
+        a, b = near_duplicates.minhash_bands(pair, np.array([0, n, 2 * n]), bands, rows)
+        missed += not (a == b).any()
+    assert missed <= 5
+
+
+def test_of_rows_that_share_id_and_text_one_stays_whatever_the_order(spark):
+    rows = [(1, prose(1, 40), x, y, z) for x, y, z in (("en", "s1", 3), ("de", "s2", 1), ("fr", None, 2), (None, "s9", None))]
+    kept = [[tuple(r)[:5] for r in near_duplicates.keep_one(table(spark, r)).collect()] for r in (rows, rows[::-1], rows[2:] + rows[:2])]
+    assert len(kept[0]) == 1 and kept[0] == kept[1] == kept[2]
+
+
 def test_one_of_each_class_stays(docs):
     kept = near_duplicates.keep_one(docs)
     assert kept.columns == docs.columns
@@ -399,6 +432,102 @@ def test_added_tokens_are_matched_as_by_the_library():
     assert [np.frombuffer(x, encoder.dtype).tolist() for x in encoder.encode(texts)] == want
 
 
+# ---- growth of the small operators
+
+
+def test_many_rows_of_one_id_keep_their_places(spark):
+    """Half of the rows have no id, and many are equal: shards stay gapless, and token files in order."""
+    rows = [(None, prose(i % 40, 5), None, "s", i) for i in range(300)] + [(i, prose(i, 4), None, "s", i) for i in range(100)]
+    got, _ = sharding.shard(table(spark, rows))
+    got = got.toPandas()
+    assert len(got) == 400 and all(sorted(g.slot) == list(range(len(g))) for _, g in got.groupby("shard"))
+    assert Counter(got.text_crc32) == Counter(zlib.crc32(r[1].encode()) for r in rows)
+    index = token_files.write_tokens(table(spark, rows), token_files.default_tokenizer(), scratch_path(spark, "many"), length=64, parts=8)
+    ends = sorted((r.start, r.start + r.n_tokens) for r in index.collect())
+    assert len(ends) == 400 and ends[0][0] == 0 and all(a[1] == b[0] for a, b in zip(ends, ends[1:], strict=False)) and index.select("part").distinct().count() > 1
+
+
+def test_slot_maps_are_stored_and_edited(spark):
+    path = scratch_path(spark, "maps")
+    rows = table(spark, [(i, prose(i, 1 + i % 50), None, "s", i) for i in range(500)])
+    _, one = sharding.shard(rows, maps=path)
+    assert one.version == 2 and sharding.SlotMap.load(spark, path) == one and sharding.SlotMap.load(spark, path, 1) == sharding.SlotMap.dealt(8)
+    _, same = sharding.shard(rows, maps=path)
+    assert same == one
+    _, other = sharding.shard(rows.filter("doc_id % 3 = 0"), maps=path)
+    assert other.version == 3 and sharding.SlotMap.load(spark, path) == other
+
+
+def test_equal_rows_are_used_as_often_as_words_need(spark):
+    rows = [(1, "ten words " * 5, None, "a", 1)] * 100 + [(2, "x " * 1000, None, "b", 1)]
+    mixed = mixing.mixed_rows(table(spark, rows), weights=lambda names: [1.0 if s == "a" else 2.0 for s in names])
+    used = Counter(r.source for r in mixed.select("source").collect())
+    assert used == {"a": 67, "b": 2}  # 667 of 2000 words at 10 a row, 1333 at 1000 a row
+
+
+def test_a_flow_of_many_patterns_ends():
+    import time
+
+    rng = random.Random(4)
+    names = [f"s{i}" for i in range(12)]
+    supplies = {tuple(sorted(rng.sample(names, rng.randint(1, 5)))): rng.randint(1, 10**6) for _ in range(20_000)}
+    total = sum(supplies.values())
+    began = time.perf_counter()
+    got = mixing.route(supplies, dict.fromkeys(names, total // 12))
+    assert time.perf_counter() - began < 120
+    assert all(abs(sum(g.get(s, 0) for g in got.values()) - total // 12) <= 1 for s in names)
+    assert all(sum(g.values()) <= supplies[p] for p, g in got.items())  # no use is repeated where first uses are enough
+
+
+def test_flow_costs_equal_brute_force():
+    """Against all ways to give out a few words: as much as possible, and of those the cheapest."""
+    import itertools
+
+    rng = random.Random(6)
+    for _ in range(60):
+        supplies = {p: rng.randint(0, 2) for p in (("a",), ("a", "b"), ("b", "c"))}
+        quotas = {s: rng.randint(0, 5) for s in "abc"}
+        got = mixing.route(supplies, quotas, 3)
+        pairs = [(p, s) for p in supplies for s in p]
+
+        def cost(used, n):
+            return sum(k * max(0, min(n, used - k * n)) for k in range(3))
+
+        best = None
+        for x in itertools.product(*[range(min(quotas[s], 3 * supplies[p]) + 1) for p, s in pairs]):
+            by_p, by_s = Counter(), Counter()
+            for (p, s), n in zip(pairs, x, strict=True):
+                by_p[p] += n
+                by_s[s] += n
+            if all(by_p[p] <= 3 * supplies[p] for p in supplies) and all(by_s[s] <= quotas[s] for s in quotas):
+                this = (-sum(x), sum(cost(by_p[p], supplies[p]) for p in supplies))
+                best = min(best or this, this)
+        used = {p: sum(got[p].values()) for p in supplies}
+        assert (-sum(used.values()), sum(cost(used[p], supplies[p]) for p in supplies)) == best
+
+
+def test_samples_of_huge_and_odd_labels(spark):
+    assert 0 < languages.sample_limit(10**13, 600) < languages.sample_limit(10**10, 600) < languages.sample_limit(600, 600) == languages._RANGE
+    rows = [(i, prose(i, 40), f"label {i % 7}\n" if i % 2 else None, None, None) for i in range(60)] + [(i, "same words again", "", None, None) for i in range(100, 140)]
+    langs, model = languages.fit(table(spark, rows))
+    assert "" in langs and model.shape == (len(langs), languages.BUCKETS)
+    got = languages.predict(table(spark, rows), langs, model).toPandas()
+    assert len(got) == 100 and set(got.lang_pred) <= set(langs) and got.score.between(0, 1).all()
+
+
+def test_passages_of_over_fifty_words(spark):
+    shared, short = prose(31, 70).replace(".\n", ""), prose(32, 45).replace(".\n", "")  # 280 and 180 bytes
+    texts = [prose(40 + i, 80) + " " + (shared if i % 3 == 0 else short if i % 3 == 1 else "") + " " + prose(90 + i, 50) for i in range(30)] + [None, "", "ä" * 300, "ä" * 300]
+    rows = [(i, x, None, None, None) for i, x in enumerate(texts)]
+    out = repeats.without_repeats_and_passages(table(spark, rows)).toPandas().set_index("doc_id")
+    want = _brute_repeats([(x or "").encode() for x in texts], 400)
+    assert [tuple(out.loc[i, ["n_bytes", "n_removed", "n_spans", "kept_sha256"]]) for i in range(len(texts))] == want
+    assert [int(out.loc[i, "n_passages"]) for i in range(30)] == [int(i % 3 == 0) for i in range(30)]
+    for i in range(30):
+        rest = out.loc[i, "rest"].decode()
+        assert (shared not in rest) and (rest == texts[i]) == (i % 3 != 0)
+
+
 # ---- licenses
 
 
