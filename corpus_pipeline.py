@@ -1,6 +1,8 @@
 """A training corpus from ``documents``: quality rules, near duplicates, benchmark passages, source mix, shards.
 
 Each stage takes what its predecessor kept, written as Parquet, and all but the last return the columns of the table.
+Of an empty table every stage makes an empty one. Nulls in any column, ties, repeated rows and very long texts are met as
+the stages' modules say: null and empty texts go in the first stage, rows of no source are a source of their own.
 """
 
 from __future__ import annotations
@@ -9,6 +11,7 @@ from pyspark.sql import DataFrame, SparkSession
 
 from solenoid.llm import decontamination, mixing, near_duplicates, quality, sharding
 from solenoid.llm.common import documents, durable
+from solenoid.sources.scratch import scratch_path
 
 
 def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -33,7 +36,7 @@ def source_mix(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def slot_sharding(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """The shard and place of every row of the mix."""
-    return sharding.shard(docs)[0]
+    return sharding.shard(docs, maps=scratch_path(spark, "slot-maps"))[0]
 
 
 STAGES = [
