@@ -99,11 +99,14 @@ class Block:
         return self.curl_adjoint(self.momentum(self.curl(x), sigma))
 
     def convection(self, u: np.ndarray, wind: np.ndarray) -> np.ndarray:
-        """Upwind (w . grad) u, the wind taken at the same index; see ``stencils.convection``."""
+        """Upwind (w . grad) u, the wind averaged to the faces of u; see ``stencils.convection``."""
         out = np.zeros_like(u)
         for c in self.grid.components("face"):
             for a in range(self.grid.dim):
                 w = wind[a]
+                if a != c:
+                    w = w + self._next(w, c)
+                    w = (w + self._prev(w, a)) / 4
                 out[c] += np.where(w > 0, w * self._d(u[c], a), w * (self._next(u[c], a) - u[c]))
         return out * self.mask["face"]
 

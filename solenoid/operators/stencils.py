@@ -11,7 +11,7 @@ from __future__ import annotations
 
 from dataclasses import dataclass
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from solenoid.operators.grid import INDEX, Grid
@@ -203,16 +203,31 @@ def mass(u: DataFrame, weights: DataFrame | None = None) -> DataFrame:
     return u.join(weights, ["comp", *INDEX], "left").select("comp", *INDEX, (F.col("val") * F.coalesce("w", F.lit(1.0))).alias("val"))
 
 
+def wind_at_faces(wind: DataFrame, grid: Grid) -> DataFrame:
+    """(comp, i, j, k, w0, w1, w2): the wind at every face. Along the face's own axis it stands there; its other
+    components are the mean of the four faces around, those on walls with 0."""
+
+    def place(c: int, a: int, sc: int, sa: int) -> Column:
+        shift = [(-sc if x == c else sa if x == a else 0) for x in range(3)]
+        return F.struct(F.lit(c).alias("comp"), *[(F.col(x) + s).cast("int").alias(x) for x, s in zip(INDEX, shift, strict=True)], (F.col("val") * (1.0 if a == c else 0.25)).alias("v"))
+
+    parts = None
+    for a in grid.components("face"):
+        to = F.array(*[place(c, a, sc, sa) for c in grid.components("face") for sc in ((0,) if c == a else (0, 1)) for sa in ((0,) if c == a else (0, 1))])
+        one = wind.filter(F.col("comp") == a).select(F.explode(to).alias("t")).select("t.*", F.lit(a).alias("axis"))
+        parts = one if parts is None else parts.unionAll(one)
+    return parts.filter(grid.inside("face")).groupBy("comp", *INDEX).agg(*[F.sum(F.when(F.col("axis") == a, F.col("v"))).alias(f"w{a}") for a in range(3)])
+
+
 def convection(u: DataFrame, wind: DataFrame, grid: Grid, scheme: str = "central") -> DataFrame:
-    """(w . grad) u with undivided differences; the wind's own component at the same index and axis carries u.
+    """(w . grad) u with undivided differences; the wind is averaged to the faces of u (``wind_at_faces``).
 
     ``central``: w (u[m+1] - u[m-1]) / 2; ``upwind``: w (u[m] - u[m-1]) for w > 0, else w (u[m+1] - u[m]). Values beyond
-    walls are 0. Only the wind's component along u's own axis at u's face is exact in place; the others are taken at the
-    same index (first order), which the tests state.
+    walls are 0.
     """
-    w = wind.groupBy(*INDEX).agg(*[F.sum(F.when(F.col("comp") == a, F.col("val"))).alias(f"w{a}") for a in range(3)])
+    w = wind_at_faces(wind, grid)
     to = F.array(*[F.struct(F.col("comp").alias("comp"), *[(F.col(x) - s).cast("int").alias(x) for x, s in zip(INDEX, _unit(a, s), strict=True)], F.lit(a).alias("axis"), F.lit(s).alias("side"), F.col("val").alias("v")) for a in range(grid.dim) for s in (-1, 0, 1)])
-    near = u.select(F.explode(to).alias("t")).select("t.*").filter(grid.inside("face")).join(w, list(INDEX), "left")
+    near = u.select(F.explode(to).alias("t")).select("t.*").filter(grid.inside("face")).join(w, ["comp", *INDEX], "left")
     speed = F.coalesce(F.when(F.col("axis") == 0, F.col("w0")).when(F.col("axis") == 1, F.col("w1")).otherwise(F.col("w2")), F.lit(0.0))
     if scheme == "central":
         weight = speed * F.col("side") / 2

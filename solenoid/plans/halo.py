@@ -119,14 +119,16 @@ def reduced_blocks(blocks: DataFrame, plan: PartitionPlan, sigma: float) -> Data
 class SpectralBlocks:
     """The two solves by sine and cosine transforms: blocks regroup into pencils along each axis in turn.
 
-    Five regroupings (x, y, z and back, with the scaling between the two z transforms), no inner products.
+    Five regroupings (x, y, z and back, with the scaling between the two z transforms), no inner products. With
+    ``pressure`` the one solve of the pressure's Laplacian: a single component, cosine transforms along every axis.
     """
 
-    def __init__(self, plan: PartitionPlan, sigma: float) -> None:
+    def __init__(self, plan: PartitionPlan, sigma: float, pressure: bool = False) -> None:
         self.plan, self.sigma, self.report = plan, sigma, {"inner_ls": 1, "inner_shift": 1}
+        self.pressure = pressure
 
     def _pencil(self, blocks: DataFrame, axis: int, forward: bool, scale: bool) -> DataFrame:
-        plan, sigma = self.plan, self.sigma
+        plan, sigma, pressure = self.plan, self.sigma, self.pressure
         grid: Grid = plan.grid
         px, py, pz = plan.parts
         at = [F.floor(F.col("block_id") / (py * pz)), F.floor(F.col("block_id") / pz) % py, F.col("block_id") % pz]
@@ -139,8 +141,8 @@ class SpectralBlocks:
             x = np.concatenate(parts, axis=axis + 1)
             lo = boxes[0][0]
             out = np.zeros_like(x)
-            for c in range(3):
-                v, lam = modes(grid.shape[axis], axis == c)
+            for c in range(1 if pressure else 3):
+                v, lam = modes(grid.shape[axis], pressure or axis == c)
                 m = len(lam)
                 y = np.moveaxis(x[c], axis, 0)[:m]
                 if forward:
@@ -150,11 +152,11 @@ class SpectralBlocks:
                     rest = []
                     for a, s in zip([a for a in range(3) if a != axis], sizes, strict=True):
                         full = np.zeros(grid.shape[a])
-                        own = modes(grid.shape[a], a == c)[1]
+                        own = modes(grid.shape[a], pressure or a == c)[1]
                         full[: len(own)] = own
                         rest.append(full[lo[a] : lo[a] + s])
                     total = lam[:, None, None] + rest[0][None, :, None] + rest[1][None, None, :]
-                    y = np.divide(y, total * (total + sigma), out=np.zeros_like(y), where=total > 0)
+                    y = np.divide(y, total if pressure else total * (total + sigma), out=np.zeros_like(y), where=total > 1e-12)
                 if not forward or scale:
                     y = np.tensordot(v, y, (1, 0))
                 np.moveaxis(out[c], axis, 0)[:m] = y
@@ -181,6 +183,31 @@ def solve_blocks(b: DataFrame, plan: PartitionPlan, sigma: float, tol: float = 1
     return pcg(lambda v: reduced_blocks(v, plan, sigma), space.settle(b), pre, tol, max_iter, space=space)
 
 
+def velocity_blocks(x: DataFrame, plan: PartitionPlan) -> DataFrame:
+    """u = P x with one exchange of width 1."""
+    return block_stencil(x, plan, lambda b, v: b.curl(v))
+
+
+def pressure_blocks(f: DataFrame, u: DataFrame, plan: PartitionPlan, sigma: float) -> DataFrame:
+    """The pressure whose gradient is nearest to f - A u, with zero mean: the divergence of what is left (two exchanges),
+    and one solve by cosine transforms over regrouped pencils."""
+    space = BlockSpace()
+    left = block_stencil(f, plan, lambda b, v: b.divergence(v))
+    taken = block_stencil(u, plan, lambda b, v: b.divergence(b.momentum(v, sigma)), 2)
+    return SpectralBlocks(plan, sigma, pressure=True)(space.settle(space.combine((1.0, left), (-1.0, taken))))
+
+
+def solve_stokes_blocks(force: DataFrame, plan: PartitionPlan, sigma: float, **options) -> tuple[DataFrame, list[dict]]:
+    """(entity, comp, i, j, k, val) as ``solver.solve_stokes`` gives it, with every vector in blocks, and the trace."""
+    space = BlockSpace()
+    f = space.settle(to_blocks(force, plan))
+    x, trace = solve_blocks(block_stencil(f, plan, lambda b, v: b.curl_adjoint(v)), plan, sigma, **options)
+    u = space.settle(velocity_blocks(x, plan))
+    p = pressure_blocks(f, u, plan, sigma)
+    faces, cells = (to_long(v, plan, e).withColumn("entity", F.lit(e)) for v, e in ((u, "face"), (p, "cell")))
+    return faces.unionByName(cells).select("entity", "comp", "i", "j", "k", "val"), trace
+
+
 def two_cg_blocks(plan: PartitionPlan, sigma: float, tol: float = 1e-2) -> TwoCG:
     """The inexact preconditioner on blocks: each inner step is one exchange of width 1."""
     op = lambda shift: lambda v: block_stencil(v, plan, lambda b, x: b.solenoidal(x, shift))

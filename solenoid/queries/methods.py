@@ -86,17 +86,20 @@ def _convection_sql(scheme: str) -> str:
                     continue
                 at = [f"{x} - {s}" if b == a else x for b, x in enumerate("ijk")]
                 where = " AND ".join(f"{e} BETWEEN 0 AND {n - 1}" for e, n in zip(at, ext, strict=True))
-                parts.append(f"SELECT f.comp, f.i, f.j, f.k, ({weight}) * f.val AS val FROM (SELECT comp, {at[0]} AS i, {at[1]} AS j, {at[2]} AS k, val FROM face WHERE comp = {c} AND {where}) f JOIN wind USING (i, j, k)")
+                parts.append(f"SELECT f.comp, f.i, f.j, f.k, ({weight}) * f.val AS val FROM (SELECT comp, {at[0]} AS i, {at[1]} AS j, {at[2]} AS k, val FROM face WHERE comp = {c} AND {where}) f JOIN wind USING (comp, i, j, k)")
     return f"SELECT comp, i, j, k, sum(val) AS val FROM ({' UNION ALL '.join(parts)}) GROUP BY comp, i, j, k"
 
 
-_WIND = "wind AS (SELECT i, j, k, coalesce(sum(val) FILTER (WHERE comp = 0), 0) AS w0, coalesce(sum(val) FILTER (WHERE comp = 1), 0) AS w1, coalesce(sum(val) FILTER (WHERE comp = 2), 0) AS w2 FROM face GROUP BY i, j, k)"
+# the wind at a face: its own component there, the mean of the four faces around for the others (0 on walls)
+_AROUND = "f.comp <> a.a AND x.comp = a.a AND " + " AND ".join(f"x.{n} - f.{n} BETWEEN CASE {d} WHEN a.a THEN -1 ELSE 0 END AND CASE {d} WHEN f.comp THEN 1 ELSE 0 END" for d, n in enumerate("ijk"))
+_WIND = f"""wind AS (SELECT comp, i, j, k, sum(v) FILTER (WHERE a = 0) AS w0, sum(v) FILTER (WHERE a = 1) AS w1, sum(v) FILTER (WHERE a = 2) AS w2 FROM (
+  SELECT comp, i, j, k, comp AS a, val AS v FROM face UNION ALL SELECT f.comp, f.i, f.j, f.k, a.a, sum(x.val) / 4 FROM face f, (VALUES (0), (1), (2)) AS a(a), face x WHERE {_AROUND} GROUP BY ALL) GROUP BY ALL)"""
 for _scheme in ("central", "upwind"):
 
-    @book.query(f"m03_convection_{_scheme}", _sql(_convection_sql(_scheme), FACE, _WIND, value="round(2 * val)::BIGINT"))
+    @book.query(f"m03_convection_{_scheme}", _sql(_convection_sql(_scheme), FACE, _WIND, value="round(8 * val)::BIGINT"))
     def m03(spark: SparkSession, sf_dir: str, scheme: str = _scheme) -> DataFrame:
         u = _field(spark, sf_dir, "face")
-        return st.convection(u, u, G, scheme).select("comp", "i", "j", "k", F.round(2 * F.col("val")).cast("long").alias("val"))
+        return st.convection(u, u, G, scheme).select("comp", "i", "j", "k", F.round(8 * F.col("val")).cast("long").alias("val"))
 
 
 @book.query("m04_mass_product", _sql("SELECT comp, i, j, k, val * (1 + (i + j + k) % 3) AS val FROM face", FACE))

@@ -11,7 +11,7 @@ from pathlib import Path
 
 from pyspark.sql import DataFrame, SparkSession
 
-MODULES: tuple[str, ...] = ("methods", "experiments", "relational", "streams")
+MODULES: tuple[str, ...] = ("methods", "known", "experiments", "relational", "streams")
 
 
 def _modules() -> list:
