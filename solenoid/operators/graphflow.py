@@ -7,6 +7,7 @@ gradient; the potential solves the graph Laplacian, one constant free in each co
 from __future__ import annotations
 
 from collections.abc import Iterator
+from itertools import count
 
 import numpy as np
 import pandas as pd
@@ -32,19 +33,27 @@ def net_outflow(edges: DataFrame) -> DataFrame:
     return ends.select("e.*").groupBy("id").agg(F.sum("val").alias("val"))
 
 
-def laplacian(x: DataFrame, edges: DataFrame) -> DataFrame:
-    """Weighted graph Laplacian of (id, val); weights in ``w``."""
+def degrees(edges: DataFrame) -> DataFrame:
+    """(id, deg): the weight of each vertex's edges."""
+    return both_ways(edges).groupBy(F.col("src").alias("id")).agg(F.sum("w").alias("deg"))
+
+
+def laplacian(x: DataFrame, edges: DataFrame, degree: DataFrame | None = None) -> DataFrame:
+    """Weighted graph Laplacian of (id, val); weights in ``w``. ``degree``: ``degrees(edges)``, where it is at hand."""
     two = both_ways(edges).join(x.select(F.col("id").alias("dst"), "val"), "dst")
     pulled = two.groupBy(F.col("src").alias("id")).agg((-F.sum(F.col("w") * F.col("val"))).alias("val"))
-    degree = both_ways(edges).groupBy(F.col("src").alias("id")).agg(F.sum("w").alias("deg"))
-    own = x.join(degree, "id").select("id", (F.col("deg") * F.col("val")).alias("val"))
+    own = x.join(degrees(edges) if degree is None else degree, "id").select("id", (F.col("deg") * F.col("val")).alias("val"))
     return pulled.unionByName(own).groupBy("id").agg(F.sum("val").alias("val"))
 
 
 def potential(edges: DataFrame, tol: float = 1e-12, max_iter: int = 200) -> tuple[DataFrame, list[dict]]:
-    """(id, val) with zero mean in a connected graph, by conjugate gradients on tables."""
-    b = durable(net_outflow(edges), "outflow")
-    x, trace = cg(lambda v: laplacian(v, edges), b, tol, max_iter, space=ID)
+    """(id, val) with zero mean in a connected graph, by conjugate gradients on tables.
+
+    Edges and degrees are written once, so that no step makes them anew from where they come from.
+    """
+    edges = durable(edges.select("src", "dst", "w", "net"), "edges")
+    degree, b = durable(degrees(edges), "degrees"), durable(net_outflow(edges), "outflow")
+    x, trace = cg(lambda v: laplacian(v, edges, degree), b, tol, max_iter, space=ID)
     return x.crossJoin(F.broadcast(x.agg(F.avg("val").alias("_m")))).select("id", (F.col("val") - F.col("_m")).alias("val")), trace
 
 
@@ -71,19 +80,23 @@ def components(edges: DataFrame, max_rounds: int = 100) -> DataFrame:
     raise ValueError("components need more rounds")
 
 
-def bfs_tree(edges: DataFrame, max_depth: int = 200) -> DataFrame:
-    """(id, parent, depth) of a breadth-first forest rooted at each component's least vertex; parents are the least."""
+def bfs_tree(edges: DataFrame) -> DataFrame:
+    """(id, parent, depth) of a breadth-first forest rooted at each component's least vertex; parents are the least.
+
+    A round for each level; edges and levels are written tables.
+    """
+    edges = durable(edges.select("src", "dst", F.lit(1.0).alias("w")), "edges")
     roots = components(edges).filter("id = root").select("id", F.lit(None).cast("long").alias("parent"), F.lit(0).alias("depth"))
     two = both_ways(edges).select(F.col("src").cast("long").alias("src"), F.col("dst").cast("long").alias("dst"))
     tree = durable(roots.select(F.col("id").cast("long").alias("id"), "parent", "depth"), "tree")
-    for depth in range(1, max_depth):
+    for depth in count(1):
         front = tree.filter(F.col("depth") == depth - 1).select(F.col("id").alias("src"))
         found = two.join(front, "src").join(tree.select(F.col("id").alias("dst")), "dst", "left_anti").groupBy(F.col("dst").alias("id")).agg(F.min("src").alias("parent")).withColumn("depth", F.lit(depth))
         new = durable(found, "front")
         if not new.limit(1).count():
             return tree
         tree = durable(tree.unionByName(new), "tree")
-    raise ValueError("the tree is deeper than allowed")
+    raise AssertionError
 
 
 def cycle_basis(edges: DataFrame, kind: str = "fundamental") -> DataFrame:
@@ -92,7 +105,7 @@ def cycle_basis(edges: DataFrame, kind: str = "fundamental") -> DataFrame:
     ``fundamental``: a chord of the breadth-first tree and the tree paths from its ends, which cancel above their meeting
     point. ``triangle``: all triangles a < b < c, the shortest cycles, as local as a graph allows.
     """
-    e = edges.select(F.col("src").cast("long").alias("src"), F.col("dst").cast("long").alias("dst"))
+    e = durable(edges.select(F.col("src").cast("long").alias("src"), F.col("dst").cast("long").alias("dst")), "edges")
     if kind == "triangle":
         ab, bc, ac = (e.select(F.col("src").alias(x), F.col("dst").alias(y)) for x, y in (("a", "b"), ("b", "c"), ("a", "c")))
         t = ab.join(bc, "b").join(ac, ["a", "c"]).withColumn("cycle", F.concat_ws("-", "a", "b", "c"))
@@ -106,33 +119,49 @@ def cycle_basis(edges: DataFrame, kind: str = "fundamental") -> DataFrame:
     out = chords.select(cycle, "src", "dst", F.lit(1).alias("sign"))
     walk = chords.select(cycle, F.col("dst").alias("at"), F.lit(1).alias("way")).unionByName(chords.select(cycle, F.col("src").alias("at"), F.lit(-1).alias("way")))
     for _ in range(tree.agg(F.max("depth")).first()[0] or 0):
-        step = walk.join(up, "at")
+        step = durable(walk.join(up, "at"), "walk")
         out = out.unionByName(step.select("cycle", F.least("at", "parent").alias("src"), F.greatest("at", "parent").alias("dst"), (F.col("way") * F.when(F.col("at") < F.col("parent"), 1).otherwise(-1)).alias("sign")))
         walk = step.select("cycle", F.col("parent").alias("at"), "way")
     return out.groupBy("cycle", "src", "dst").agg(F.sum("sign").cast("int").alias("sign")).filter("sign <> 0")
 
 
-def partition_mesh(vertices: DataFrame, edges: DataFrame, p: int, method: str = "bfs_grow", rounds: int = 20) -> DataFrame:
+def equal_runs(vertices: DataFrame, p: int, *order: str) -> DataFrame:
+    """(id, part): p runs of the order whose sizes differ by one at most, longer ones first, as ``ntile`` deals them.
+
+    Ranks come from a range exchange, places inside its partitions and the partitions' sizes: no task sees all rows.
+    """
+    rows = vertices.select("id", *[c for c in order if c != "id"]).repartitionByRange(*order).sortWithinPartitions(*order)
+    placed = F.monotonically_increasing_id()
+    rows = durable(rows.select("id", F.shiftrightunsigned(placed, 33).alias("at"), placed.bitwiseAND(F.lit((1 << 33) - 1)).alias("k")), "ranked")
+    sizes = rows.groupBy("at").agg(F.count("*").alias("n")).select("at", (F.sum("n").over(Window.orderBy("at")) - F.col("n")).alias("ahead"), F.sum("n").over(Window.partitionBy(F.lit(0))).alias("total"))
+    rank, low, more = F.col("ahead") + F.col("k"), F.expr(f"total div {p}"), F.expr(f"total % {p}")
+    wide = more * (low + 1)
+    part = F.when(rank < wide, F.floor(rank / (low + 1))).otherwise(more + F.floor((rank - wide) / F.greatest(low, F.lit(1))))
+    return rows.join(F.broadcast(sizes), "at").select("id", part.cast("int").alias("part"))
+
+
+def partition_mesh(vertices: DataFrame, edges: DataFrame, p: int, method: str = "bfs_grow", votes: int = 4) -> DataFrame:
     """(id, part). ``given``: column ``part`` of the vertices; ``coordinate``: equal runs of the order of column ``pos``;
-    ``bfs_grow``: p seeds spread by hash grow over edges round by round, the least part first; ``label_prop``: vertices
-    take their neighbours' commonest part, starting from equal runs of the ids."""
+    ``bfs_grow``: p seeds spread by hash grow over edges round by round, the least part first, until nothing is left to
+    reach (vertices that no seed reaches go by hash); ``label_prop``: vertices take their neighbours' commonest part,
+    ``votes`` times, starting from equal runs of the ids."""
     if method == "given":
         return vertices.select("id", "part")
     if method == "coordinate":
-        return vertices.select("id", (F.ntile(p).over(Window.orderBy("pos", "id")) - 1).alias("part"))
-    two = both_ways(edges)
+        return equal_runs(vertices, p, "pos", "id")
+    two = durable(both_ways(edges.withColumn("w", F.lit(1.0))).select("src", "dst"), "arcs")
     if method == "label_prop":
-        now = durable(vertices.select("id", (F.ntile(p).over(Window.orderBy("id")) - 1).alias("part")), "parts")
-        for _ in range(min(rounds, 4)):
-            votes = two.join(now.select(F.col("id").alias("dst"), "part"), "dst").groupBy(F.col("src").alias("id"), "part").agg(F.count("*").alias("n"))
-            best = votes.groupBy("id").agg(F.max(F.struct("n", (-F.col("part")).alias("m"))).alias("b")).select("id", (-F.col("b.m")).alias("new"))
+        now = durable(equal_runs(vertices, p, "id"), "parts")
+        for _ in range(votes):
+            cast = two.join(now.select(F.col("id").alias("dst"), "part"), "dst").groupBy(F.col("src").alias("id"), "part").agg(F.count("*").alias("n"))
+            best = cast.groupBy("id").agg(F.max(F.struct("n", (-F.col("part")).alias("m"))).alias("b")).select("id", (-F.col("b.m")).alias("new"))
             now = durable(now.join(best, "id", "left").select("id", F.coalesce("new", "part").alias("part")), "parts")
         return now
     if method != "bfs_grow":
         raise ValueError(f"unknown method {method}")
     seeds = vertices.select("id").orderBy(F.xxhash64("id"), "id").limit(p).select("id", (F.row_number().over(Window.orderBy("id")) - 1).alias("part"))
     now = durable(seeds, "parts")
-    for _ in range(rounds):
+    while True:
         found = two.join(now.select(F.col("id").alias("src"), "part"), "src").join(now.select(F.col("id").alias("dst")), "dst", "left_anti").groupBy(F.col("dst").alias("id")).agg(F.min("part").alias("part"))
         new = durable(found, "parts")
         if not new.limit(1).count():

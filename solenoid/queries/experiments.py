@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import os
 import time
 
 import numpy as np
@@ -46,7 +45,7 @@ def summary(trace: DataFrame) -> DataFrame:
 
 @book.query("b01_unpreconditioned")
 def b01(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return summary(sweep(spark, None, [8, 16], list(SIGMAS), ["none"])).select("n", "sigma", "iterations")
+    return summary(sweep(spark, None, [8, 16, 32], list(SIGMAS), ["none"])).select("n", "sigma", "iterations")
 
 
 _GRAD_FORCE = f"WITH {LAT}, m AS (SELECT sum(qty) / 64.0 AS a FROM lat) SELECT i, j, k, round(CASE WHEN abs(qty - a) < 5e-7 THEN 0 ELSE qty - a END, 4) + 0.0 AS p FROM lat, m"
@@ -148,7 +147,7 @@ def b10(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def _trace(spark: SparkSession, sf_dir: str | None = None) -> DataFrame:
-    return sweep(spark, sf_dir, [8], [1e-3, 1e-1, 1.0], ["cg"])
+    return sweep(spark, sf_dir, [8, 16], list(SIGMAS), ["cg", "none"])
 
 
 @book.query("q01_outer_iterations")
@@ -179,7 +178,7 @@ def q05(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 @book.query("q06_wall_time")
 def q06(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return _trace(spark, sf_dir).groupBy("n", "sigma").agg(F.max("ms").alias("ms"))
+    return _trace(spark, sf_dir).groupBy("n", "sigma", "precond").agg(F.max("ms").alias("ms"))
 
 
 _SPEED = f"SELECT n, p, seconds, round(first_value(seconds) OVER (PARTITION BY n ORDER BY p) / seconds, 6) AS speedup, round(first_value(seconds) OVER (PARTITION BY n ORDER BY p) / seconds / p, 6) AS efficiency FROM {published_sql('times')}"
@@ -247,8 +246,8 @@ def w01(spark: SparkSession, sf_dir: str, n: int = 8, lid: str = "orders") -> Da
 
 
 @book.query("w02_sweep")
-def w02(spark: SparkSession, sf_dir: str, ns: tuple = (8, 16), sigmas: tuple = SIGMAS, preconds: tuple = ("cg", "none")) -> DataFrame:
-    """Iterations over grid size, sigma and preconditioning for the lid cavity (n = 32 as well in bench.py)."""
+def w02(spark: SparkSession, sf_dir: str, ns: tuple = (8, 16, 32), sigmas: tuple = SIGMAS, preconds: tuple = ("cg", "none")) -> DataFrame:
+    """Iterations over grid size, sigma and preconditioning for the lid cavity: all thirty published problems."""
     return summary(sweep(spark, None, list(ns), list(sigmas), list(preconds)))
 
 
@@ -275,29 +274,34 @@ def w04(spark: SparkSession, sf_dir: str) -> DataFrame:
 def scaling(spark: SparkSession, n: int, counts: list[int], sigma: float = 1e3) -> DataFrame:
     """(n, p, grid, seconds, iterations): one solve on blocks for each processor grid, with as many blocks as processors.
 
-    On one machine blocks beyond its cores share them, so only the counts up to the cores measure a speed-up.
+    On one machine blocks beyond its cores share them, so only the counts up to the cores measure a speed-up. The right
+    side is made before the clock starts. The preconditioner is the spectral one: two inner CG solves cost a job a step.
     """
     g, rows = Grid.cube(n), []
     f = w.lid_forcing(1.0, g, spark)
     for p in counts:
         plan = PartitionPlan.blocks(g, p)
-        b = halo.to_blocks(st.curl_adjoint(g).apply(f), plan)
+        b = halo.BlockSpace().settle(halo.to_blocks(st.curl_adjoint(g).apply(f), plan))
         began = time.perf_counter()
         _, trace = halo.solve_blocks(b, plan, sigma)
         rows.append((n, p, "x".join(map(str, plan.parts)), time.perf_counter() - began, trace[-1]["it"]))
     return spark.createDataFrame(rows, "n int, p int, grid string, seconds double, iterations int")
 
 
+def _curve(times: DataFrame) -> DataFrame:
+    return times.join(ms.speedup(times).drop("seconds"), ["n", "p"])
+
+
 @book.query("w05_scaling")
-def w05(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Small here (n = 16, p = 1 and 4); bench.py runs n = 64."""
-    return scaling(spark, 16, [1, 4])
+def w05(spark: SparkSession, sf_dir: str, counts: tuple = (1, 2, 4, 8)) -> DataFrame:
+    """n = 64 on 1 to 8 blocks, with speed-up and efficiency; further processor counts are a parameter."""
+    return _curve(scaling(spark, 64, list(counts)))
 
 
 @book.query("w06_scaling_large")
-def w06(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """n = 128 only where SOLENOID_LARGE is set, else n = 32."""
-    return scaling(spark, 128 if os.environ.get("SOLENOID_LARGE") else 32, [8])
+def w06(spark: SparkSession, sf_dir: str, counts: tuple = (8,)) -> DataFrame:
+    """n = 128 on eight blocks."""
+    return _curve(scaling(spark, 128, list(counts)))
 
 
 @book.query("w07_speedup_curve", _SPEED)
@@ -305,6 +309,14 @@ def w07(spark: SparkSession, sf_dir: str) -> DataFrame:
     return q07(spark, sf_dir)
 
 
+@book.query("w07_speedup_measured")
+def w07_own(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The curve of our own times beside the published one of as many processors, n = 32 here against 64 there."""
+    own = _curve(scaling(spark, 32, [1, 2, 4])).select("p", "seconds", "speedup", "efficiency")
+    other = ms.speedup(published(spark, "times").filter("n = 64")).select("p", F.col("speedup").alias("published_speedup"), F.col("efficiency").alias("published_efficiency"))
+    return own.join(other, "p")
+
+
 @book.query("w08_partition_cut", f"WITH {LAT}, x AS (SELECT i // 2 AS bi, j // 2 AS bj, k // 2 AS bk, i, j, k, cnt FROM lat) SELECT 'block' AS plan, count(*)::BIGINT AS parts, max(n)::BIGINT AS most_rows, 96::BIGINT AS halo_values FROM (SELECT bi, bj, bk, sum(cnt) AS n FROM x GROUP BY ALL) UNION ALL SELECT 'slab', count(*)::BIGINT, max(n)::BIGINT, 96::BIGINT FROM (SELECT i, sum(cnt) AS n FROM x GROUP BY i)")
 def w08(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Rows of lineitem by owner, and what an exchange sends, for 8 blocks and for 4 slabs of a 4-cube."""

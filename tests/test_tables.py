@@ -27,6 +27,7 @@ FAMILIES = [
     "m01_grid_spaces", "m03_convection_upwind", "m08_saddle_product", "m12_basis_coo", "m13_cycle_basis_triangle", "m15_reduced_product", "m17_cg_three_steps", "m21_pressure_cgls", "m22_curlcurl_plus_graddiv",
     "m24_precond_inner_cg", "m28_two_stage_product", "m32_mesh_by_subdomain", "m41_planar_solenoidal_laplacian", "b02_direct_saddle", "b04_qr_nullspace", "q07_speedup", "q08_communication", "q09_invariance", "w08_partition_cut",
     "w10_trade_pressure", "w12_turn_potential", "w13_link_components", "w15_vector_kernels", "p06_linear_ids", "j11_as_of_join", "j12_neighbour_self_join", "a07_grouping_sets", "n08_time_range_frame", "k08_shared_faces", "f09_modes",
+    "m18_pcg_known", "m19_gmres_convection_known", "m20_velocity_on_blocks", "m36_steps_known", "m38_solve_blocks_known", "b03_saddle_krylov_known", "b10_jacobi_known", "m31_partition_coordinate",
     "t01_tumbling_forcing", "t03_session_bursts", "t04_late_rows", "t06_mesh_state", "t08_stream_stream_join", "u02_compensated_sum", "u07_stencil_in_sql", "s03_field_partitioned_by_component", "s07_restart_generation",
 ]
 
@@ -147,6 +148,25 @@ def test_graph_split_and_cycles(spark):
         assert not any(flow.values())
 
 
+@pytest.mark.parametrize(("n", "p"), [(1, 3), (7, 7), (23, 5), (200, 16)])
+def test_equal_runs_are_ntiles(spark, n, p):
+    rng = np.random.default_rng(n)
+    rows = pd.DataFrame({"id": np.arange(n), "pos": rng.integers(0, 6, n)})
+    got = gf.equal_runs(spark.createDataFrame(rows), p, "pos", "id").toPandas().set_index("id").part
+    order = rows.sort_values(["pos", "id"]).id.to_numpy()
+    want = np.concatenate([np.full(len(x), k) for k, x in enumerate(np.array_split(np.arange(n), p))])
+    assert got[order].tolist() == want.tolist()
+
+
+def test_long_paths_have_trees_and_cycles(spark):
+    """A ring of 60: thirty levels, one cycle of all edges; and a path split into runs."""
+    ring = spark.createDataFrame([(i, i + 1, 1.0, 1) for i in range(59)] + [(0, 59, 1.0, 1)], "src long, dst long, w double, net long")
+    tree = gf.bfs_tree(ring).toPandas()
+    assert len(tree) == 60 and tree.depth.max() == 30
+    cycle = gf.cycle_basis(ring).toPandas()
+    assert len(cycle) == 60 and cycle.cycle.nunique() == 1
+
+
 @pytest.mark.parametrize("method", ["bfs_grow", "label_prop"])
 def test_partitions_place_every_vertex_once(spark, method):
     edges = spark.createDataFrame([(i, i + 1, 1.0) for i in range(11)], "src long, dst long, w double")
@@ -188,7 +208,7 @@ def test_pruned_scan_reads_only_its_columns(spark, sf_dir):
 
 
 def test_sweep_shapes(spark, sf_dir):
-    out = registry.queries()["w02_sweep"](spark, sf_dir).toPandas()
+    out = registry.queries()["w02_sweep"](spark, sf_dir, (8, 16)).toPandas()
     wide = out.pivot_table(index=["precond", "n"], columns="sigma", values="iterations")
     assert (wide.loc["cg"] * 3 < wide.loc["none"]).all().all()
     assert (out.div_max < 1e-12).all()
