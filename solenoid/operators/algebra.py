@@ -118,7 +118,8 @@ class BlockSpace:
         for k, v in enumerate(vectors):
             one = v.select("block_id", F.col("vals").alias(f"_v{k}"))
             out = one if out is None else out.join(one, "block_id")
-        got = out.agg(*[F.sum(array_dot(F.col(f"_v{place(x)}"), F.col(f"_v{place(y)}"))) for x, y in pairs]).first()
+        rows = out.select(F.inline(F.arrays_zip(*[f"_v{k}" for k in range(len(vectors))])))  # generated code, unlike lambdas
+        got = rows.agg(*[F.sum(F.col(f"_v{place(x)}") * F.col(f"_v{place(y)}")) for x, y in pairs]).first()
         return [float(g or 0.0) for g in got]
 
     def zero_like(self, x: DataFrame) -> DataFrame:
