@@ -300,8 +300,8 @@ def w05(spark: SparkSession, sf_dir: str, counts: tuple = (1, 2, 4, 8)) -> DataF
 
 @book.query("w06_scaling_large")
 def w06(spark: SparkSession, sf_dir: str, counts: tuple = (8,)) -> DataFrame:
-    """n = 128 on eight blocks."""
-    return _curve(scaling(spark, 128, list(counts)))
+    """n = 128 on eight blocks (no speed-up: one block is not timed)."""
+    return scaling(spark, 128, list(counts))
 
 
 @book.query("w07_speedup_curve", _SPEED)
