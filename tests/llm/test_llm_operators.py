@@ -709,6 +709,27 @@ def test_quality_measures(docs):
     assert bag(got) == bag([(r[0], *_measures(r[1])) for r in ROWS])
 
 
+@pytest.mark.parametrize(
+    "text",
+    [
+        "Wszyscy ludzie rodzą się wolni i równi w swojej godności i w swoich prawach. Są oni obdarzeni rozumem i sumieniem i powinni postępować wobec innych w duchu braterstwa.",
+        "Все люди рождаются свободными и равными в своем достоинстве и правах. Они наделены разумом и совестью и должны поступать в отношении друг друга в духе братства.",
+        "सभी मनुष्यों को गौरव और अधिकारों के मामले में जन्मजात स्वतन्त्रता और समानता प्राप्त है। उन्हें बुद्धि और अन्तरात्मा की देन प्राप्त है और परस्पर उन्हें भाईचारे के भाव से बर्ताव करना चाहिए।",
+        "Bütün insanlar hür, haysiyet ve haklar bakımından eşit doğarlar. Akıl ve vicdana sahiptirler ve birbirlerine karşı kardeşlik zihniyeti ile hareket etmelidirler. Herkes bu hak ve hürriyetlerden istifade eder.",
+        "\n".join(f"第{i}回の会議では新しい計画について長い時間をかけて話し合いが行われました。" for i in range(25)),
+        "ყველა ადამიანი იბადება თავისუფალი და თანასწორი თავისი ღირსებითა და უფლებებით. მათ მინიჭებული აქვთ გონება და სინდისი და ერთმანეთის მიმართ უნდა იქცეოდნენ ძმობის სულისკვეთებით.",
+    ],
+)
+def test_clean_texts_of_other_languages_stay(spark, text):
+    (row,) = quality.judged(table(spark, [(1, text, None, None, None)])).collect()
+    assert row.kept and not row.failed, row
+
+
+def test_words_of_no_language_go(spark):
+    (row,) = quality.judged(table(spark, [(1, " ".join(f"gl{a}rm{b}x" for a in "bcdfk" for b in "mnpqt"), None, None, None)])).collect()
+    assert row.failed == ["stop_words"]
+
+
 def test_quality_keeps_rows_whole(docs):
     kept = quality.keep_good(docs)
     assert kept.columns == docs.columns
