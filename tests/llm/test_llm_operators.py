@@ -631,6 +631,50 @@ def test_license_labels_without_stems(spark):
     assert {list(want)[r.doc_id]: ",".join(sorted({h.label for h in r.hits})) for r in got} == want
 
 
+def _detections(text, rules):
+    """All rules on all words, then suppression pair by pair."""
+    words = [x for x in re.split(r"[\x00-\x2F\x3A-\x60\x7B-\x7F]+", (text or "").translate(ASCII_LOWER)) if x]
+    line = "".join(f" {w}" for w in words) + " "
+    hits = []
+    for r, pattern in rules:
+        for m in pattern.finditer(line):
+            start = line.count(" ", 0, m.start())
+            hits.append((start, start + m.group().count(" "), r.label, r.priority, r.base))
+    left = []
+    for a in hits:
+        covered = [b for b in hits if not b[4] and b[0] <= a[0] and b[1] >= a[1] and (b[3] > a[3] or (b[3] == a[3] and b[1] - b[0] > a[1] - a[0]))]
+        if a[4] or not covered:
+            left.append(a)
+    return sorted(left)
+
+
+def test_license_scan_equals_brute_force(spark):
+    """Each rule alone and among others, without gates, keywords or Spark."""
+    rules, rng = licenses.signatures(), random.Random(8)
+    compiled = [(r, re.compile(f" (?:{r.pattern})(?= )")) for r in rules]
+    each = [_phrases(r.pattern) for r in rules]
+    texts = [f"so {x}, as said" for phrases in each for x in {phrases[0], phrases[-1], rng.choice(phrases)}]
+    for _ in range(300):
+        some = [rng.choice(rng.choice(each)) for _ in range(rng.randint(2, 7))]
+        texts.append(rng.choice([" ", "\n * ", ". ", " and the "]).join(x.upper() if rng.random() < 0.3 else x for x in some))
+    texts += [r[1] for r in ROWS]
+    got = licenses.scan(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")).collect()
+    assert len(got) == len(texts)
+    for r in got:
+        assert sorted((h.start, h.stop, h.label, h.priority, h.base) for h in r.hits) == _detections(texts[r.doc_id], compiled), texts[r.doc_id]
+
+
+def test_license_phrases_written_one_by_one(spark):
+    want = {
+        "You may not use this file except in compliance with the License.": "apache-2.0", "Neither the name of X nor the names of its\n * contributors may be used to endorse or promote products": "bsd-3-clause",
+        "http://creativecommons.org/licenses/by-nc-sa/4.0/": "cc-by-nc-sa", "https://creativecommons.org/publicdomain/zero/1.0": "cc0", "Contains public sector information: Open Government Licence v3.0": "ogl",
+        "No part of this book may be reproduced": "all-rights-reserved", "For non-commercial use only": "non-commercial", "© 2021 A. Writer": "copyright", "DO WHAT THE FUCK YOU WANT TO PUBLIC LICENSE": "wtfpl",
+        "The Software shall be used for Good, not Evil.": "json", "an ocean, a service and some software": "", "If a copy of the MPL was not distributed with this file": "mpl-2.0",
+    }
+    got = licenses.scan(table(spark, [(i, x, None, None, None) for i, x in enumerate(want)])).collect()
+    assert {list(want)[r.doc_id]: ",".join(sorted({h.label for h in r.hits})) for r in got} == want
+
+
 # ---- decontamination
 
 
