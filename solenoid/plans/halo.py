@@ -21,6 +21,7 @@ from solenoid.operators.kernels import Block
 from solenoid.operators.krylov import TwoCG, pcg
 from solenoid.operators.precond import modes
 from solenoid.plans.partition import PartitionPlan
+from solenoid.sources.scratch import durable
 
 BLOCK = "block_id long, vals array<double>"
 
@@ -208,6 +209,32 @@ def solve_stokes_blocks(force: DataFrame, plan: PartitionPlan, sigma: float, **o
     return faces.unionByName(cells).select("entity", "comp", "i", "j", "k", "val"), trace
 
 
+def time_steps_blocks(force: DataFrame, plan: PartitionPlan, sigma: float, reynolds: float | None = None, **options) -> DataFrame:
+    """(step, comp, i, j, k, val) as ``solver.time_steps`` gives it, with every vector in blocks.
+
+    Forces are stored once, ordered by step, so that a step reads its own part; a step is one block solve, and its
+    velocity is stored, so that a lost executor costs no step before it. With ``reynolds`` convection by the old velocity
+    enters the right side, weighted by h R: one exchange of width 1. Only the steps' numbers come to the driver, one for
+    each solve; rows without a step are left out.
+    """
+    space, grid = BlockSpace(), plan.grid
+    given = force.filter("step IS NOT NULL").select(F.col("step").cast("int").alias("step"), "comp", "i", "j", "k", F.col("val").cast("double").alias("val"))
+    given = durable(given.repartitionByRange("step", "comp", "i", "j", "k").sortWithinPartitions("step"), "forces")
+    u, out = None, given.limit(0)
+    for (step,) in sorted(given.select("step").distinct().collect()):
+        right = to_blocks(given.filter(F.col("step") == step), plan)
+        if u is not None:
+            right = space.combine((1.0, right), (sigma, u))
+            if reynolds is not None:
+                right = space.combine((1.0, right), (-grid.h * reynolds, block_stencil(u, plan, lambda b, v: b.convection(v, v))))
+        right = space.settle(right)
+        x, _ = solve_blocks(block_stencil(right, plan, lambda b, v: b.curl_adjoint(v)), plan, sigma, **options)
+        u = space.settle(velocity_blocks(x, plan))
+        space.release(right, x)
+        out = out.unionByName(to_long(u, plan, "face").select(F.lit(step).alias("step"), "*"))
+    return out
+
+
 def two_cg_blocks(plan: PartitionPlan, sigma: float, tol: float = 1e-2) -> TwoCG:
     """The inexact preconditioner on blocks: each inner step is one exchange of width 1."""
     op = lambda shift: lambda v: block_stencil(v, plan, lambda b, x: b.solenoidal(x, shift))

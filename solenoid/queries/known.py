@@ -100,16 +100,41 @@ def b03_known(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _integral(_in_one_task(balanced_force(spark, sf_dir), work, "entity string, " + FIELD))
 
 
-@book.query("m36_steps_known", f"{_BOTH} SELECT s AS step, {KEY}, round(val * (2 * s + 1))::BIGINT AS val FROM edge_1, (VALUES (0), (1), (2)) AS t(s)")
-def m36_known(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Three implicit steps from rest whose forces make the velocity 1, 3 and 5 times the chosen one."""
+STEPS_SQL = f"{_BOTH} SELECT s AS step, {KEY}, round(val * (2 * s + 1))::BIGINT AS val FROM edge_1, (VALUES (0), (1), (2)) AS t(s)"
+
+
+def _step_forces(spark: SparkSession, sf_dir: str, drag: DataFrame | None = None) -> DataFrame:
+    """Forces of three implicit steps from rest that make the velocity 1, 3 and 5 times the chosen one; ``drag`` is the
+    convection of the chosen velocity by itself, where steps take it off."""
     u, a = chosen_velocity(spark, sf_dir), st.momentum(GRID, SIGMA).apply(chosen_velocity(spark, sf_dir))
     p = st.gradient(GRID).apply(_field(spark, sf_dir, "cell"))
     force = None
     for s in range(3):
-        one = linear_comb([(2.0 * s + 1, a), (1.0, p), (-SIGMA * (2 * s - 1) if s else 0.0, u)]).withColumn("step", F.lit(s))
+        before = 2.0 * s - 1 if s else 0.0
+        parts = [(2.0 * s + 1, a), (1.0, p), (-SIGMA * before, u), *([(before**2, drag)] if drag is not None else [])]
+        one = linear_comb(parts).withColumn("step", F.lit(s))
         force = one if force is None else force.unionByName(one)
-    return time_steps(force, GRID, SIGMA, outer_tol=1e-12, precond="exact").select("step", "comp", "i", "j", "k", F.round("val").cast("long").alias("val"))
+    return force
+
+
+def _whole(steps: DataFrame) -> DataFrame:
+    return steps.select("step", "comp", "i", "j", "k", F.round("val").cast("long").alias("val"))
+
+
+@book.query("m36_steps_known", STEPS_SQL)
+def m36_known(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Three implicit steps in one task."""
+    return _whole(time_steps(_step_forces(spark, sf_dir), GRID, SIGMA, outer_tol=1e-12, precond="exact"))
+
+
+@book.query("m36_split_steps_on_blocks", STEPS_SQL)
+def m36_blocks(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Three split steps with convection, every vector in blocks."""
+    u = chosen_velocity(spark, sf_dir)
+    weight = 1 / (4 * (u.agg(F.max(F.abs("val"))).first()[0] or 1.0))
+    drag = st.convection(u, u, GRID, "upwind").withColumn("val", weight * F.col("val"))
+    plan = PartitionPlan.blocks(GRID, 4)
+    return _whole(halo.time_steps_blocks(_step_forces(spark, sf_dir, drag), plan, SIGMA, weight / GRID.h, tol=1e-12))
 
 
 def _on_blocks(name: str, parts: int, precond: str | None) -> None:

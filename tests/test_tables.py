@@ -27,7 +27,7 @@ FAMILIES = [
     "m01_grid_spaces", "m03_convection_upwind", "m08_saddle_product", "m12_basis_coo", "m13_cycle_basis_triangle", "m15_reduced_product", "m17_cg_three_steps", "m21_pressure_cgls", "m22_curlcurl_plus_graddiv",
     "m24_precond_inner_cg", "m28_two_stage_product", "m32_mesh_by_subdomain", "m41_planar_solenoidal_laplacian", "b02_direct_saddle", "b04_qr_nullspace", "q07_speedup", "q08_communication", "q09_invariance", "w08_partition_cut",
     "w10_trade_pressure", "w12_turn_potential", "w13_link_components", "w15_vector_kernels", "p06_linear_ids", "j11_as_of_join", "j12_neighbour_self_join", "a07_grouping_sets", "n08_time_range_frame", "k08_shared_faces", "f09_modes",
-    "m18_pcg_known", "m19_gmres_convection_known", "m20_velocity_on_blocks", "m36_steps_known", "m38_solve_blocks_known", "b03_saddle_krylov_known", "b10_jacobi_known", "m31_partition_coordinate",
+    "m18_pcg_known", "m19_gmres_convection_known", "m20_velocity_on_blocks", "m36_steps_known", "m36_split_steps_on_blocks", "m38_solve_blocks_known", "b03_saddle_krylov_known", "b10_jacobi_known", "m31_partition_coordinate",
     "t01_tumbling_forcing", "t03_session_bursts", "t04_late_rows", "t06_mesh_state", "t08_stream_stream_join", "u02_compensated_sum", "u07_stencil_in_sql", "s03_field_partitioned_by_component", "s07_restart_generation",
 ]
 
@@ -285,3 +285,9 @@ def test_the_rest_stands_without_the_training_data_operators(tmp_path, gone):
     code = "import __spark_entry__ as e; q, o = e.queries(), e.oracle_sql(); assert 'm38_solve_stokes' in q and set(o) <= set(q); print(sorted(k for k in q if k.startswith('op') or k == 'pipeline'))"
     done = subprocess.run([sys.executable, "-c", code], cwd=copy, env=os.environ | {"PYTHONPATH": str(copy)}, capture_output=True, text=True)
     assert done.returncode == 0 and done.stdout.strip() == "[]", done.stderr
+
+
+def test_block_steps_without_a_step_give_no_rows(spark):
+    force = spark.createDataFrame([(None, 0, 0, 0, 0, 1.0)], "step int, comp int, i int, j int, k int, val double")
+    out = halo.time_steps_blocks(force, PartitionPlan.blocks(Grid.cube(4), 2), 0.5)
+    assert out.columns == ["step", "comp", "i", "j", "k", "val"] and out.count() == 0
